@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 BYTES, ROWS = 8 << 20, 4096
 
 #: The white space of the public splitting pattern (the Unicode White_Space set).
-WHITE_SPACE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
+WHITE_SPACE = "\t\n\x0b\x0c\r \x85\xa0                　"
 
 #: A unit is the white space before a word and the word, or white space at the end of the text.
 #: Where a non-space meets a space the public pattern always starts a new match, so units can be
@@ -120,3 +120,18 @@ class Units:
                 del known[u]
         if len(known) > self.most:
             known.clear()
+
+
+def split_units(units: list[str], split: Callable[[str], list[str]]) -> tuple[list[str], list[str], list[int]]:
+    """Pieces of units by a splitting pattern: the units in the order taken, all their pieces, and
+    the place after the last piece of each unit. Units that start with white space and end without
+    follow one another as in a text, so one pass splits them all."""
+    flags = [u[0] in WHITE_SPACE and u[-1] not in WHITE_SPACE for u in units]
+    plain = [u for u, f in zip(units, flags) if f]
+    order = plain + [u for u, f in zip(units, flags) if not f]
+    pieces = split("".join(plain))
+    for u in order[len(plain) :]:
+        pieces += split(u)
+    unit_ends = np.cumsum(np.fromiter(map(len, order), np.int64, len(order)))
+    piece_ends = np.cumsum(np.fromiter(map(len, pieces), np.int64, len(pieces)))
+    return order, pieces, (np.searchsorted(piece_ends, unit_ends) + 1).tolist()

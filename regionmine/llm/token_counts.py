@@ -206,14 +206,12 @@ class Counter:
             self.machine.forget()
         if len(self.pieces) > 100_000:
             self.pieces.clear()
-        out = []
-        for u in units:
-            if self.special and self.special.search(u):
-                n = len(self.special.findall(u)) + sum(self._pieces(self.split(part)) for part in self.special.split(u) if part)
-            else:
-                n = self._pieces(self.split(u))
-            out.append(n)
-        return out
+        odd = [u for u in units if self.special.search(u)] if self.special else []
+        solved = {u: len(self.special.findall(u)) + sum(self._pieces(self.split(part)) for part in self.special.split(u) if part) for u in odd}
+        order, pieces, ends = common.split_units([u for u in units if u not in solved], self.split)
+        counts = list(map(self._piece, pieces))
+        solved.update(zip(order, (sum(counts[a:b]) for a, b in zip([0, *ends], ends))))
+        return list(map(solved.__getitem__, units))
 
     def count(self, texts: list[str]) -> Iterator[int]:
         for counts in self.units.of(texts):

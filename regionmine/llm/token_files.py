@@ -19,16 +19,19 @@ hold are exceptions. The last block is filled up with its own minimum.
 
 from __future__ import annotations
 
+import os
 import struct
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common
+from .token_counts import byte_letters
 
 MAGIC = b"PFR1"
 BLOCK = 128
@@ -115,40 +118,78 @@ class Segment:
         return out.ravel()[first - lo * self.block : last - lo * self.block]
 
 
-def library_encoder(path: str) -> Callable[[], common.Units]:
-    """Ids by unit of text, from the tokenizers library, once per Python worker."""
-    held: list[common.Units] = []
+class LibraryEncoder:
+    """Ids by unit of text from the tokenizers library (32-bit integers, packed).
+
+    A byte-level BPE file encodes each match of its splitting pattern by itself, so a distinct
+    match goes through the library's model once while remembered, as a word already split and
+    written in the vocabulary's letters. Units that hold an added special string go through the
+    whole library pipeline.
+    """
+
+    def __init__(self, path: str, pattern: str, most: int = 500_000) -> None:
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
+        from tokenizers import Tokenizer
+
+        self.full = Tokenizer.from_file(path)
+        self.special = [t.content for t in self.full.get_added_tokens_decoder().values()]
+        self.words = Tokenizer(self.full.model)  # the model alone
+        self.mark = self.special[0] if self.special else "<end>"
+        self.words.add_special_tokens([self.mark])
+        self.mark_id = self.words.token_to_id(self.mark)
+        self.letters = {b: c for c, b in byte_letters().items()}
+        self.split = regex.compile(pattern).findall
+        self.known: dict[str, bytes] = {}
+        self.most = most
+        self.units = common.Units(self._solve, most=120_000)
+
+    def _encode_words(self, words: list[str]) -> list[bytes]:
+        out: list[bytes] = []
+        for at in range(0, len(words), 20_000):
+            row: list[str] = []
+            for w in words[at : at + 20_000]:
+                row += (w.encode().decode("latin-1").translate(self.letters), self.mark)
+            ids = np.array(self.words.encode_batch_fast([row], is_pretokenized=True, add_special_tokens=False)[0].ids, "<u4")
+            ends = (4 * np.nonzero(ids == self.mark_id)[0]).tolist()
+            raw = ids.tobytes()
+            out += [raw[a:b] for a, b in zip([0, *(e + 4 for e in ends)], ends)]
+        return out
+
+    def _solve(self, units: list[str]) -> list[bytes]:
+        odd = [u for u in units if any(x in u for x in self.special)] if self.special else []
+        solved = {u: np.array(e.ids, "<u4").tobytes() for u, e in zip(odd, self.full.encode_batch_fast(odd, add_special_tokens=False))}
+        order, pieces, ends = common.split_units([u for u in units if u not in solved], self.split)
+        known = self.known
+        if len(known) > self.most:
+            known.clear()
+        new = list(set(pieces) - known.keys())
+        known.update(zip(new, self._encode_words(new)))
+        parts = list(map(known.__getitem__, pieces))
+        solved.update(zip(order, (b"".join(parts[a:b]) for a, b in zip([0, *ends], ends))))
+        for p in new:
+            if len(p) > 64:
+                del known[p]
+        return list(map(solved.__getitem__, units))
+
+
+def library_encoder(path: str, pattern: str) -> Callable[[], common.Units]:
+    """The encoder, once per Python worker."""
+    held: list[LibraryEncoder] = []
 
     def make() -> common.Units:
         if not held:
-            import os
-
-            os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
-            from tokenizers import Tokenizer
-
-            tokenizer = Tokenizer.from_file(path)
-
-            def solve(units: list[str]) -> list[bytes]:
-                out: list[bytes] = []
-                for at in range(0, len(units), 4096):
-                    ids = [e.ids for e in tokenizer.encode_batch_fast(units[at : at + 4096], add_special_tokens=False)]
-                    raw = np.fromiter((i for x in ids for i in x), "<u4").tobytes()
-                    ends = np.cumsum([4 * len(x) for x in ids]).tolist()
-                    out += [raw[a:b] for a, b in zip([0, *ends], ends)]
-                return out
-
-            held.append(common.Units(solve))
-        return held[0]
+            held.append(LibraryEncoder(path, pattern))
+        return held[0].units
 
     return make
 
 
-def write(docs: DataFrame, folder: str, path: str, end_id: int = 2, files: int | None = None) -> None:
+def write(docs: DataFrame, folder: str, path: str, pattern: str, end_id: int = 2, files: int | None = None) -> None:
     """Encode every whole text (null: empty), append the end id, and write segments in ascending
     doc_id order. The texts are dealt by ranges of doc_id, so a file is one range; a rerun task
     writes the same file again."""
     files = files or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    encoder = library_encoder(path)
+    encoder = library_encoder(path, pattern)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import gc
