@@ -135,3 +135,9 @@ def split_units(units: list[str], split: Callable[[str], list[str]]) -> tuple[li
     unit_ends = np.cumsum(np.fromiter(map(len, order), np.int64, len(order)))
     piece_ends = np.cumsum(np.fromiter(map(len, pieces), np.int64, len(pieces)))
     return order, pieces, (np.searchsorted(piece_ends, unit_ends) + 1).tolist()
+
+
+def bound(value, use: Callable):
+    """``use`` of a column evaluated once: a lambda that names an outer expression would evaluate
+    it again for each element."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))

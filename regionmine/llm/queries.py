@@ -6,7 +6,7 @@ from regionmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, common, line_rules, secrets, sharding, simhash, token_counts, token_files
+from . import bpe, common, decontaminate, line_rules, quality, secrets, sharding, simhash, token_counts, token_files
 
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -20,6 +20,11 @@ def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(common.table(spark, sf_dir, "documents"), VOCABULARY, _tokenizer_assets.PATTERN)
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = common.table(spark, sf_dir, "documents")
+    return quality.score(docs, quality.fit(docs, common.table(spark, sf_dir, "labels")))
+
+
 def op4_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     folder = common.shared_path(spark, "token-files")
     token_files.write(common.table(spark, sf_dir, "documents"), folder, VOCABULARY, _tokenizer_assets.PATTERN, end_id=2)
@@ -48,8 +53,12 @@ def op8_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "n_links")
 
 
+def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.judge(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "benchmark"))
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_byte_bpe, op2_token_counts, op4_token_files, op5_feistel_shards, op6_secret_spans, op7_line_rules, op8_simhash_groups)}
+    return {f.__name__: f for f in (op1_byte_bpe, op2_token_counts, op3_quality, op4_token_files, op5_feistel_shards, op6_secret_spans, op7_line_rules, op8_simhash_groups, op10_decontamination)}
 
 
 def oracle_sql() -> dict[str, str]:
