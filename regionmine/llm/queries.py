@@ -6,9 +6,10 @@ from regionmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, common, decontaminate, line_rules, quality, secrets, sharding, simhash, token_counts, token_files
+from . import bpe, common, decontaminate, line_rules, quality, secrets, sharding, simhash, substrings, token_counts, token_files
 
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
+PATTERN = _tokenizer_assets.PATTERN
 VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
 
 
@@ -53,12 +54,17 @@ def op8_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "n_links")
 
 
+def op9_repeated_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cut = substrings.remove_repeats(common.table(spark, sf_dir, "documents"), mode="all")
+    return cut.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.judge(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "benchmark"))
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_byte_bpe, op2_token_counts, op3_quality, op4_token_files, op5_feistel_shards, op6_secret_spans, op7_line_rules, op8_simhash_groups, op10_decontamination)}
+    return {f.__name__: f for f in (op1_byte_bpe, op2_token_counts, op3_quality, op4_token_files, op5_feistel_shards, op6_secret_spans, op7_line_rules, op8_simhash_groups, op9_repeated_substrings, op10_decontamination)}
 
 
 def oracle_sql() -> dict[str, str]:
