@@ -108,6 +108,12 @@ def _before(last, phase, s, t, rest, kind):
     a, b, c, d = ((s, t, s, t), (0, s, s, t), (s, t, t, rows - 1), (0, s, t, rows - 1))[phase]
     options = ((0,), (0, 1), (0, 2), (0, 1, 2, 3))[phase]
     part = last[list(options), a : b + 1, c : d + 1]
-    hit = part == rest if kind == "i" else np.abs(part - rest) <= 1e-9 * max(1.0, abs(rest))
+    if kind == "i":
+        hit = part == rest
+    else:  # sums of floats: the nearest value, or the start if nothing is nearer than that
+        off = np.abs(part - rest)
+        if phase in (0, 3) and abs(rest) <= off.min():
+            return None
+        hit = off == off.min()
     k, i, j = (int(x) for x in np.argwhere(hit)[0])
     return options[k], a + i, c + j, part[k, i, j]

@@ -135,7 +135,7 @@ def oracle_sql() -> dict[str, str]:
         "histogram_qty": f"with {bucketed('lineitem', {'bx': 'l_quantity'}, 8, f'({TRIANGLE}) as c')} select bx as b, count(*) as n, count(*) filter (where c) as h from b group by 1",
         "grid_qty_price": GRID, "grid_merged": GRID,
         "grid_pairs_gsets": _pairs(),
-        "grid_pairs_dense": f"select replace(task, '=>r', '') as task, bx, by, n, h from ({_pairs()}) where task like '%=>r'",
+        "grid_pairs_dense": f"select replace(task, '=>r', '') as task, bx, \"by\", n, h from ({_pairs()}) where task like '%=>r'",
         "grid_numeric_part": f"with {bucketed('part', {'bx': 'p_partkey', 'by_': 'p_size'}, 6, 'round(p_retailprice * 10) as y')} select bx, by_ as by, count(*) as n, sum(y) as sy, sum(y * y) as syy from b group by 1, 2",
         "bucket_join": f"with {bucketed('lineitem', {'bx': 'l_quantity'}, 8, '1 as one')} select bx as b, count(*) as n from b group by 1",
         "grid_pivot": f"with {QTY} select by_ as by, " + ", ".join(f"sum(n) filter (where bx = {i}) as c{i}" for i in range(8)) + " from g group by 1",
