@@ -13,7 +13,6 @@ from ..operators import mine
 from ..operators.grid import dense
 
 
-@F.pandas_udf("int")
 def bucket_of(value: pd.Series, cuts: pd.Series) -> pd.Series:
     """Number of cuts at or below the value; null for null and NaN."""
     import numpy as np
@@ -21,12 +20,10 @@ def bucket_of(value: pd.Series, cuts: pd.Series) -> pd.Series:
     return pd.Series([None if pd.isna(v) else int(np.searchsorted(np.asarray(c), v, side="right")) for v, c in zip(value, cuts)], dtype="Int32")
 
 
-@F.pandas_udf("boolean")
 def in_region(bx: pd.Series, by: pd.Series, intervals: pd.Series) -> pd.Series:
     return pd.Series([any(i["bx"] == x and i["lo"] <= y <= i["hi"] for i in cells) for x, y, cells in zip(bx, by, intervals)])
 
 
-@F.pandas_udf("bigint")
 def max_gain_range(b: pd.Series, n: pd.Series, h: pd.Series, p: pd.Series, q: pd.Series) -> int:
     """Largest q*h - p*n of a run of buckets (an aggregate; buckets in any order)."""
     order = b.argsort()
@@ -88,10 +85,10 @@ class BestSplit(_ByTask):
 
 
 def register(spark: SparkSession) -> None:
-    """bucket_of, in_region, max_gain_range; and over TABLE(grid) PARTITION BY task: max_gain_region(p, q, cls), hull_regions(cls), best_split(kind, cls)."""
-    spark.udf.register("bucket_of", bucket_of)
-    spark.udf.register("in_region", in_region)
-    spark.udf.register("max_gain_range", max_gain_range)
+    """bucket_of, in_region, max_gain_range; and over TABLE(grid) PARTITION BY (task): max_gain_region(p, q, cls), hull_regions(cls), best_split(kind, cls)."""
+    spark.udf.register("bucket_of", F.pandas_udf(bucket_of, "int"))
+    spark.udf.register("in_region", F.pandas_udf(in_region, "boolean"))
+    spark.udf.register("max_gain_range", F.pandas_udf(max_gain_range, "bigint"))
     spark.udtf.register("max_gain_region", F.udtf(MaxGainRegion, returnType="task string, intervals array<struct<bx:int,lo:int,hi:int>>, n bigint, h bigint, gain bigint"))
     spark.udtf.register("hull_regions", F.udtf(HullRegions, returnType="task string, rank int, n bigint, h bigint"))
     spark.udtf.register("best_split", F.udtf(BestSplit, returnType="task string, impurity double, n bigint, h bigint"))

@@ -90,7 +90,7 @@ class Tree:
 
 def load(spark: SparkSession, path: str) -> Tree:
     x = json.loads(spark.read.text(path, wholetext=True).first()[0])
-    return Tree([Node(**n) for n in x["nodes"]], x["cuts"], x["numeric"])
+    return Tree([Node(**n | {"intervals": [tuple(i) for i in n["intervals"]]}) for n in x["nodes"]], x["cuts"], x["numeric"])
 
 
 def fit(df: DataFrame, attrs: list[str], target, split: str = "region", cls: str = "orthoconvex", impurity: str = "entropy", side: str = "both", strategy: str = "bound",
