@@ -149,7 +149,9 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
 
 def keep_one(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE) -> DataFrame:
     """The documents, one of each near-duplicate group: the one with the smallest doc_id (of rows
-    that repeat a doc_id, one)."""
-    groups = near_duplicate_groups(docs, radius, size)
+    that repeat a doc_id, one). Rows without a doc_id can't be told apart; they stay."""
+    known = docs.where(F.col("doc_id").isNotNull())
+    groups = near_duplicate_groups(known, radius, size)
     kept = groups.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(kept, docs["doc_id"] == kept["kept_id"], "left_semi").dropDuplicates(["doc_id"])
+    one = known.join(kept, known["doc_id"] == kept["kept_id"], "left_semi").dropDuplicates(["doc_id"])
+    return one.unionByName(docs.where(F.col("doc_id").isNull()))
