@@ -69,6 +69,28 @@ def portions(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         at = to
 
 
+class Scratch:
+    """Written tables of one operator that end before its result does. ``free`` removes some, or
+    all, and lets Spark drop the shuffle files of what is no longer referenced; only call it when
+    nothing that is still to run reads them."""
+
+    def __init__(self, spark: SparkSession) -> None:
+        self.spark, self.paths = spark, {}
+
+    def written(self, df: DataFrame, name: str) -> DataFrame:
+        self.paths[name] = path = shared_path(self.spark, name)
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def free(self, *names: str) -> None:
+        jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
+        for name in names or tuple(self.paths):
+            path = jvm.org.apache.hadoop.fs.Path(self.paths.pop(name))
+            path.getFileSystem(conf).delete(path, True)
+        gc.collect()
+        jvm.System.gc()
+
+
 def arrow_map(df: DataFrame, make: Callable[[], Callable[[dict[str, list]], dict[str, list]]], schema: str) -> DataFrame:
     """mapInArrow by columns: ``make()`` runs once per task and returns a function from a dict of
     Python lists (see ``portions``) to a dict of columns named as in ``schema``."""

@@ -6,7 +6,7 @@ from regionmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, common, decontaminate, line_rules, quality, secrets, sharding, simhash, substrings, token_counts, token_files
+from . import bpe, common, decontaminate, line_rules, oracles, quality, secrets, sharding, simhash, substrings, token_counts, token_files
 
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 PATTERN = _tokenizer_assets.PATTERN
@@ -60,7 +60,8 @@ def op9_repeated_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return decontaminate.judge(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "benchmark"))
+    judged = decontaminate.judge(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "benchmark"))
+    return judged.withColumn("item_ids", F.array_join(F.sort_array(F.col("item_ids").cast("array<string>")), ","))
 
 
 def queries() -> dict:
@@ -68,4 +69,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op10_decontamination": oracles.LEAKS}

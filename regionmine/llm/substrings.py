@@ -30,8 +30,8 @@ from pyspark.sql import functions as F
 from . import common
 
 LENGTH, GRAM = 200, 48
-#: Distinct contexts of one gram that are gathered; more are counted window by window.
-GATHERED = 2048
+#: Distinct contexts of one gram that are gathered (about 2 MB); more are counted window by window.
+GATHERED = 6144
 BUCKET_BYTES = 1 << 20
 
 _BASES = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
@@ -176,7 +176,7 @@ def repeated_spans(docs: DataFrame, mode: str = "all", length: int = LENGTH, gra
     each other in "all"; in "later" they stand at one place and are kept or cut alike."""
     if mode not in ("all", "later"):
         raise ValueError(f"mode is all or later, not {mode}")
-    rows = common.text_of(docs)
+    rows, scratch = common.text_of(docs), common.Scratch(docs.sparkSession)
 
     def find():
         def work(part):
@@ -191,19 +191,21 @@ def repeated_spans(docs: DataFrame, mode: str = "all", length: int = LENGTH, gra
 
         return work
 
-    found = common.written(common.arrow_map(rows, find, "gram long, context long, doc_id long, tag int, place int, first int, last int"), "anchors")
-    at = F.struct("doc_id", "tag", "place", "first", "last")
-    classes = found.groupBy("gram", "context").agg(F.count("*").alias("times"), F.min(at).alias("rep"))
+    found = scratch.written(common.arrow_map(rows, find, "gram long, context long, doc_id long, tag int, place int, first int, last int"), "anchors")
     repeated = found.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram")
-    classes = common.written(classes.join(repeated, "gram", "left_semi"), "contexts")
+    shared = scratch.written(found.join(repeated, "gram", "left_semi"), "shared-anchors")
+    del found, repeated
+    scratch.free("anchors")
+    at = F.struct("doc_id", "tag", "place", "first", "last")
+    classes = scratch.written(shared.groupBy("gram", "context").agg(F.count("*").alias("times"), F.min(at).alias("rep")), "contexts")
     per_gram = classes.groupBy("gram").agg(F.count("*").alias("contexts")).where("contexts > 1")
     # inside copies: the context itself is repeated
-    inside = found.join(classes.where("times > 1"), ["gram", "context"])
+    inside = shared.join(classes.where("times > 1"), ["gram", "context"])
     if mode == "later":
         inside = inside.where(F.struct("doc_id", "tag", "place") != F.struct("rep.doc_id", "rep.tag", "rep.place"))
     inside = inside.select("doc_id", "tag", F.col("first").alias("start"), (F.col("last") + length).alias("end"))
     # at the ends of copies: the gram is repeated, with other contexts
-    edges = common.written(classes.join(per_gram, "gram").select("gram", "contexts", "times", "rep.*"), "edges")
+    edges = scratch.written(classes.join(per_gram, "gram").select("gram", "contexts", "times", "rep.*"), "edges")
     marks = edges.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("gram", "contexts", "times", "place", "first", "last")).alias("marks"))
     tagged = rows.withColumn("doc_id", F.coalesce("doc_id", F.lit(-1))).withColumn("tag", (F.crc32(F.col("text").cast("binary")) - (1 << 31)).cast("int")).join(marks, ["doc_id", "tag"]).dropDuplicates(["doc_id", "tag"])
 
@@ -221,7 +223,9 @@ def repeated_spans(docs: DataFrame, mode: str = "all", length: int = LENGTH, gra
         return work
 
     schema = "gram long, contexts long, times long, doc_id long, tag int, first int, last int, begin int, context binary"
-    contexts = common.written(common.arrow_map(tagged.select("doc_id", "tag", "text", "marks"), cut, schema), "edge-contexts")
+    contexts = scratch.written(common.arrow_map(tagged.select("doc_id", "tag", "text", "marks"), cut, schema), "edge-contexts")
+    del edges, marks, tagged
+    scratch.free("edges")
     few = contexts.where(F.col("contexts") <= gathered)
     size = few.agg(F.sum(F.length("context"))).first()[0] or 0
     buckets = max(1, size // BUCKET_BYTES)
@@ -235,7 +239,10 @@ def repeated_spans(docs: DataFrame, mode: str = "all", length: int = LENGTH, gra
     if mode == "later":
         many = many.where(F.struct("doc_id", "tag", "start") != F.col("head"))
     many = many.select("doc_id", "tag", "start", (F.col("start") + length).alias("end"))
-    return inside.unionByName(solved).unionByName(many)
+    spans = common.written(inside.unionByName(solved).unionByName(many), "spans")
+    del shared, classes, contexts, few, solved, heads, many, inside
+    scratch.free()
+    return spans
 
 
 def remove_repeats(docs: DataFrame, mode: str = "all", length: int = LENGTH, gram: int = GRAM) -> DataFrame:
