@@ -17,10 +17,15 @@ def _numeric(c: str) -> Column:
 
 
 def value_starts(df: DataFrame, attr: str) -> DataFrame:
+    """See ``_value_starts``; the kept counts stay until the session ends or clears its cache."""
+    return _value_starts(df, attr)[0]
+
+
+def _value_starts(df: DataFrame, attr: str) -> tuple[DataFrame, DataFrame]:
     """v, n, before: distinct values, their counts, and the rows with smaller values.
 
     A value histogram, ranges of which are summed each in its task; only the totals of ranges are
-    added up in one place. No task sorts all values.
+    added up in one place. No task sorts all values. The second frame is the kept one, to be freed.
     """
     hist = df.select(_numeric(attr).alias("v")).where("v is not null").groupBy("v").agg(F.count("*").alias("n"))
     parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -33,7 +38,7 @@ def value_starts(df: DataFrame, attr: str) -> DataFrame:
         before += totals.get(k, 0)
     own = F.coalesce(F.sum("n").over(W.partitionBy("part").orderBy("v").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     start = F.get(F.lit(base or [0]).cast("array<bigint>"), F.col("part"))
-    return ranged.select("v", "n", (own + start).alias("before"))
+    return ranged.select("v", "n", (own + start).alias("before")), ranged
 
 
 def make_cuts(df: DataFrame, attrs: list[str], n: int, method: str = "exact", error: float = 0.001, fraction: float = 0.01, given: dict | None = None, seed: int = 7) -> dict[str, list[float]]:
@@ -57,10 +62,11 @@ def make_cuts(df: DataFrame, attrs: list[str], n: int, method: str = "exact", er
         raise ValueError(f"method is one of {METHODS}, not {method}")
     out = {}
     for a in attrs:
-        starts = value_starts(df, a)
-        total = df.where(_numeric(a).isNotNull()).count()
+        starts, held = _value_starts(df, a)
+        total = held.agg(F.sum("n")).first()[0] or 0
         bucket = F.floor(F.col("before") * n / F.lit(max(total, 1))).cast("int")
         firsts = starts.select(bucket.alias("b"), "v").groupBy("b").agg(F.min("v").alias("v")).orderBy("b").collect()  # at most n rows
+        held.unpersist()
         out[a] = [r["v"] for r in firsts if r["b"] > 0]
     return out
 
