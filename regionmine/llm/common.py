@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import re
 import tempfile
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -87,8 +88,10 @@ class Scratch:
         for name in names or tuple(self.paths):
             path = jvm.org.apache.hadoop.fs.Path(self.paths.pop(name))
             path.getFileSystem(conf).delete(path, True)
-        gc.collect()
-        jvm.System.gc()
+        for _ in range(2):  # plans go first, then the shuffles that they held
+            gc.collect()
+            jvm.System.gc()
+            time.sleep(0.5)
 
 
 def arrow_map(df: DataFrame, make: Callable[[], Callable[[dict[str, list]], dict[str, list]]], schema: str) -> DataFrame:
