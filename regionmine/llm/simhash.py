@@ -97,21 +97,22 @@ def links(points: DataFrame, radius: int = RADIUS, groups: int | None = None) ->
     stored = base.select("fp", "t", F.posexplode(cell).alias("g", "cell"))
     probing = stored
     if slack:
-        # neighbour cells: steps of one coordinate, repeated; a step moves a unary count by one
-        def ring(cell_col, g_col):
+        # neighbour cells: steps of one coordinate of the group; a step moves a unary count by one
+        def ring(c, segments):
             steps = []
-            for s in range(32):
-                lo, hi = F.lit(_signed(1 << 2 * s)), F.lit(_signed(2 << 2 * s))
-                both = lo.bitwiseOR(hi)
-                c = cell_col.bitwiseAND(both)
-                up = F.when(c == 0, cell_col.bitwiseOR(lo)).when(c == lo, cell_col.bitwiseOR(hi))
-                down = F.when(c == both, cell_col.bitwiseXOR(hi)).when(c == lo, cell_col.bitwiseXOR(lo))
-                mine = F.element_at(F.array(*map(F.lit, cut)), g_col + 1).bitwiseAND(lo) != 0
-                steps += [F.when(mine, up), F.when(mine, down)]
-            return F.filter(F.array(cell_col, *steps), lambda x: x.isNotNull())
-
-        for _ in range(slack):
-            probing = probing.select("fp", "t", "g", F.explode(ring(F.col("cell"), F.col("g"))).alias("cell")).distinct()
+            for k in segments:
+                lo, hi = F.lit(_signed(1 << 2 * int(k))), F.lit(_signed(2 << 2 * int(k)))
+                one = c.bitwiseAND(lo.bitwiseOR(hi))
+                steps += [F.when(one == 0, c.bitwiseOR(lo)).when(one == lo, c.bitwiseOR(hi)), F.when(one == lo, c.bitwiseXOR(lo)).when(one != 0, c.bitwiseXOR(hi))]
+            return F.array_compact(F.array(c, *steps))
+
+        around = F.lit(None).cast("array<bigint>")
+        for g, segments in enumerate(np.array_split(np.arange(32), groups)):
+            around = F.when(F.col("g") == g, ring(F.col("cell"), segments)).otherwise(around)
+        for k in range(slack):
+            probing = probing.select("fp", "t", "g", F.explode(around).alias("cell"))
+            if k:  # the first ring holds no cell twice
+                probing = probing.distinct()
     a = probing.select(F.col("fp").alias("a"), F.col("t").alias("ta"), "g", "cell")
     b = stored.select(F.col("fp").alias("b"), F.col("t").alias("tb"), F.col("g").alias("h"), F.col("cell").alias("cell_b"))
     apart = F.col("ta").bitwiseXOR(F.col("tb"))
@@ -147,11 +148,11 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
     return prints.join(classes, "fp").select("doc_id", "fp", "component_id", "n_links")
 
 
-def keep_one(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE) -> DataFrame:
+def keep_one(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE, groups: int | None = None) -> DataFrame:
     """The documents, one of each near-duplicate group: the one with the smallest doc_id (of rows
     that repeat a doc_id, one). Rows without a doc_id can't be told apart; they stay."""
     known = docs.where(F.col("doc_id").isNotNull())
-    groups = near_duplicate_groups(known, radius, size)
-    kept = groups.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("kept_id")).distinct()
+    found = near_duplicate_groups(known, radius, size, groups)
+    kept = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("kept_id")).distinct()
     one = known.join(kept, known["doc_id"] == kept["kept_id"], "left_semi").dropDuplicates(["doc_id"])
     return one.unionByName(docs.where(F.col("doc_id").isNull()))

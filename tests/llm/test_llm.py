@@ -290,15 +290,15 @@ def test_simhash_query(spark, sf, texts):
     assert all(got[d]["fingerprint"] == f"{x:016x}" and got[d]["component_id"] == want[d] for d, x in prints)
 
 
-@pytest.mark.parametrize("groups", [5, 3, 2])
-def test_links_are_complete(spark, groups):
+@pytest.mark.parametrize("radius, groups", [(4, 5), (4, 3), (4, 2), (7, 4)])
+def test_links_are_complete(spark, radius, groups):
     rng = random.Random(8)
     base = [rng.getrandbits(64) for _ in range(30)]
-    near = {x ^ sum(1 << b for b in rng.sample(range(64), rng.randint(0, 6))) for x in base for _ in range(6)} | {0, (1 << 64) - 1}
+    near = {x ^ sum(1 << b for b in rng.sample(range(64), rng.randint(0, 8))) for x in base for _ in range(6)} | {0, (1 << 64) - 1}
     signed = [x - (1 << 64) if x >> 63 else x for x in near]
     df = spark.createDataFrame([(x,) for x in signed], "fp long")
-    got = [(r["a"], r["b"]) for r in rows(simhash.links(df, 4, groups))]
-    want = {(a, b) for a in signed for b in signed if a < b and ((a ^ b) & (1 << 64) - 1).bit_count() <= 4}
+    got = [(r["a"], r["b"]) for r in rows(simhash.links(df, radius, groups))]
+    want = {(a, b) for a in signed for b in signed if a < b and ((a ^ b) & (1 << 64) - 1).bit_count() <= radius}
     assert len(got) == len(set(got)) and set(got) == want
 
 
@@ -405,7 +405,7 @@ def test_pipeline(spark, sf, texts):
             assert kept.columns == docs.columns or set(kept.columns) == set(docs.columns)
         if name == "near-duplicates":
             prints = [(d, brute_fingerprint(t, 5)) for d, t in sorted(before.items())]
-            assert set(after) == set(brute_components(prints, 4).values())
+            assert set(after) == set(brute_components(prints, corpus_pipeline.RADIUS).values())
         if name == "secret scans":
             assert set(after) == set(before) and not any(base_spans(r["text"]) for r in after.values())
     final = rows(corpus_pipeline.run(spark, sf))
