@@ -127,7 +127,7 @@ class Units:
     of the batch at hand are held; units over ``longest`` characters leave after their batch.
     """
 
-    def __init__(self, solve: Callable[[list[str]], list], most: int = 250_000, longest: int = 64) -> None:
+    def __init__(self, solve: Callable[[list[str]], list], most: int = 500_000, longest: int = 64) -> None:
         self.solve, self.most, self.longest = solve, most, longest
         self.known: dict[str, object] = {}
 

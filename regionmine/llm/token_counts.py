@@ -204,7 +204,7 @@ class Counter:
     def _solve(self, units: list[str]) -> list[int]:
         if len(self.machine.states) > self.machine.most_states:
             self.machine.forget()
-        if len(self.pieces) > 100_000:
+        if len(self.pieces) > 300_000:
             self.pieces.clear()
         odd = [u for u in units if self.special.search(u)] if self.special else []
         solved = {u: len(self.special.findall(u)) + sum(self._pieces(self.split(part)) for part in self.special.split(u) if part) for u in odd}

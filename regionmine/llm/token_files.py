@@ -127,7 +127,7 @@ class LibraryEncoder:
     whole library pipeline.
     """
 
-    def __init__(self, path: str, pattern: str, most: int = 500_000) -> None:
+    def __init__(self, path: str, pattern: str, most: int = 800_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
