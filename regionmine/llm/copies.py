@@ -1,0 +1,190 @@
+"""Near copies by exact shingle similarity: groups of documents whose sets of five-word shingles
+reach Jaccard similarity 0.8, and chains of such.
+
+Candidates are complete. Sets of a and b shingles that are 0.8 similar differ in at most
+(a + b) / 9 shingles. Hash values are cut into more ranges than that, so the two sets agree in
+some whole range; a range and its content make a cell, and equality of cells finds every pair.
+The number of ranges goes by size class; classes grow by a quarter, so partners lie in the same
+class or the next, and each set is laid out for its own class and the one above. A few spare
+ranges let sets skip their empty ranges, in which unlike sets agree.
+
+No cell is paired with itself at once: first each set is compared with the smallest of its cell,
+then only members that this has not brought together. A large group of copies so takes as many
+comparisons as it has cells. Pairs whose sketches (parities of the counts of shingles in 512 buckets) differ in more
+buckets than the sets may differ in shingles are dropped first, which loses none; then every
+linked pair is verified on the shingles' 64-bit hashes.
+"""
+
+from __future__ import annotations
+
+from functools import lru_cache
+
+import numpy as np
+import xxhash
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
+from . import common
+from .components import smallest_reachable
+
+SEED = 42
+SHINGLE = 5
+#: Similarity 4/5 as the share 4/9 of both sizes that the common shingles must reach.
+COMMON, SIZES = 9, 4
+#: 64-bit words of a sketch, and of the wider one that long texts take before their sets meet.
+WORDS, WIDE = 8, 128
+#: Most documents with a partner in sight whose ids are broadcast (under a MB); more are joined by a shuffle.
+SHIPPED = 50_000
+
+
+def shingle_set(text: str, size: int = SHINGLE) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the runs of ``size`` lower-cased (A-Z only) words; a
+    shorter text is one run, a text without words has none."""
+    words = text.encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return np.zeros(0, np.uint64)
+    line = b" ".join(words)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-1] + 1))
+    width = min(size, len(words))
+    digest = xxhash.xxh64_intdigest
+    spans = zip(starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist())
+    return np.unique(np.fromiter((digest(line[a:b], SEED) for a, b in spans), np.uint64, len(words) - width + 1))
+
+
+def node_of(hashes: np.ndarray) -> int:
+    """One number for a set of shingles: equal sets are one node."""
+    return xxhash.xxh64_intdigest(hashes.tobytes(), SEED + 1)
+
+
+@lru_cache(None)
+def class_tops(most: int) -> tuple[int, ...]:
+    """Largest sizes of the classes, each at least 5/4 of the one before; the last is over ``most``."""
+    tops = [1]
+    while tops[-1] <= 2 * most:
+        tops.append(-(-5 * tops[-1] // 4))
+    return tuple(tops)
+
+
+@lru_cache(None)
+def layout(level: int, top: int) -> tuple[int, int, np.ndarray]:
+    """Ranges of a class, how many of them are spare, and a random number for each range."""
+    differ = 2 * top // 9
+    spare, n = 0, 0.8 * top
+    for _ in range(20):
+        m = differ + 1 + spare
+        empty = m * np.exp(-n / m)
+        spare = min(int(empty + 3.5 * np.sqrt(empty)), differ // 2)
+    m = differ + 1 + spare
+    salt = np.fromiter((xxhash.xxh64_intdigest(f"{level} {k}", SEED + 2) for k in range(m)), np.uint64, m)
+    return m, spare, salt
+
+
+def cells(hashes: np.ndarray) -> np.ndarray:
+    """The cells of a set in the layouts of its class and the next."""
+    tops = class_tops(1 << int(len(hashes)).bit_length())
+    own = int(np.searchsorted(tops, len(hashes)))
+    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(hashes, dtype=np.uint64)))
+    out = []
+    for level in (own, own + 1):
+        if 2 * tops[level] < 9:
+            continue  # only equal sets are similar
+        m, spare, salt = layout(level, tops[level])
+        ranges = ((hashes >> np.uint64(32)) * np.uint64(m) >> np.uint64(32)).astype(np.int64)
+        edge = np.concatenate(([0], np.cumsum(np.bincount(ranges, minlength=m))))
+        content = total[edge[1:]] - total[edge[:-1]] + salt
+        full = edge[1:] > edge[:-1]
+        # similar sets agree in more ranges than are spare; who has few empty ones can skip them
+        out.append(content[full] if m - full.sum() <= spare else content)
+    return np.concatenate(out) if out else np.zeros(0, np.uint64)
+
+
+def sketch(hashes: np.ndarray, words: int = WORDS) -> np.ndarray:
+    """Parities of the counts of hashes in words * 64 buckets (a power of two): sets of k different
+    shingles have sketches that differ in at most k bits."""
+    odd = np.bincount((hashes & np.uint64(words * 64 - 1)).astype(np.int64), minlength=words * 64) & 1
+    return np.packbits(odd.astype(bool), bitorder="little").view(np.uint64)
+
+
+def _each(docs: DataFrame, size: int, schema: str, **made) -> DataFrame:
+    """doc_id, node, n (size of the set) and what ``made`` makes of the set of each row's text."""
+
+    def make():
+        def work(rows):
+            sets = [shingle_set(t, size) for t in rows["text"]]
+            out = {k: [f(s).view(np.int64) for s in sets] for k, f in made.items()}
+            nodes = np.array([node_of(s) for s in sets], np.uint64).view(np.int64)
+            return out | {"doc_id": rows["doc_id"], "node": nodes, "n": [len(s) for s in sets]}
+
+        return work
+
+    return common.arrow_map(common.text_of(docs), make, f"doc_id long, node long, n long{schema}")
+
+
+def _sides(pairs: DataFrame, nodes: DataFrame, *columns: str) -> DataFrame:
+    """The pairs (a, b) with columns of both nodes, named with _a and _b."""
+    for side in ("a", "b"):
+        pairs = pairs.join(nodes.select(F.col("node").alias(side), *[F.col(c).alias(f"{c}_{side}") for c in columns]), side)
+    return pairs
+
+
+def possible(words: int = WORDS):
+    """Whether sizes and sketches allow a pair with columns n and sketch, named with _a and _b, to
+    be similar. As a join condition it keeps other pairs from being made at all."""
+    apart = sum((F.bit_count(F.col("sketch_a")[k].bitwiseXOR(F.col("sketch_b")[k])) for k in range(words)), F.lit(0))
+    sized = (5 * F.col("n_a") >= 4 * F.col("n_b")) & (5 * F.col("n_b") >= 4 * F.col("n_a"))
+    return sized & (9 * apart <= F.col("n_a") + F.col("n_b"))
+
+
+def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, scratch: common.Scratch, name: str) -> DataFrame:
+    """Those of the pairs whose sets are 0.8 similar; their texts are cut into shingles again."""
+    used = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    wanted = scratch.written(nodes.join(used, "node", "left_semi").select(F.col("first_id").alias("wanted_id")).distinct(), f"wanted-{name}")
+    found = F.broadcast(wanted) if wanted.count() <= SHIPPED else wanted
+    texts = docs.join(found, docs["doc_id"] == wanted["wanted_id"], "left_semi")
+    sets = _each(texts, size, ", sh array<long>, sketch array<long>", sh=np.asarray, sketch=lambda s: sketch(s, WIDE))
+    sets = scratch.written(sets.select("node", "n", "sh", "sketch").dropDuplicates(["node"]), f"sets-{name}")
+    pairs = scratch.written(_sides(pairs, sets, "n", "sketch").where(possible(WIDE)).select("a", "b"), f"near-{name}")
+    both = F.size(F.array_intersect("sh_a", "sh_b"))
+    return _sides(pairs, sets, "n", "sh").where(COMMON * both >= SIZES * (F.col("n_a") + F.col("n_b"))).select("a", "b")
+
+
+def similar_links(docs: DataFrame, size: int = SHINGLE) -> tuple[DataFrame, DataFrame]:
+    """(node, first_id: the smallest doc_id of each node; verified links a, b of nodes). The links
+    join all nodes that similar pairs join; pairs that are joined already are not listed."""
+    scratch = common.Scratch(docs.sparkSession)
+    rows = _each(docs, size, ", sketch array<long>", sketch=sketch)
+    nodes = common.written(rows.groupBy("node").agg(F.min("doc_id").alias("first_id"), F.first("n").alias("n"), F.first("sketch").alias("sketch")), "nodes")
+    # shingles are hashed again where they are needed: they take more room than the texts
+    each = _each(docs, size, ", cells array<long>", cells=cells).select("node", F.explode("cells").alias("cell"))
+    cell = Window.partitionBy("cell")
+    met = each.select("cell", "node", F.min("node").over(cell).alias("least"), F.max("node").over(cell).alias("most"))
+    met = scratch.written(met.where("least < most").select("cell", "node", "least").distinct(), "cells")
+    star = met.where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b")).distinct()
+    star = scratch.written(_sides(star, nodes, "n", "sketch").where(possible()).select("a", "b"), "star")
+    star = common.written(verified(star, docs, nodes, size, scratch, "star"), "links")
+    roots = smallest_reachable(star.select(F.col("a").alias("u"), F.col("b").alias("v")))
+    labelled = met.join(roots.select("node", "root"), "node", "left").select("cell", "node", "least", F.coalesce("root", "node").alias("root"))
+    labels = labelled.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("cell")
+    # the smallest of a cell has met all others
+    unlike = labelled.join(labels, "cell").where("node <> least").join(nodes, "node")
+    unlike = scratch.written(unlike.select("cell", "node", "root", "n", "sketch"), "unlike")
+    x, y = (unlike.select("cell", F.col("node").alias(e), *[F.col(c).alias(f"{c}_{e}") for c in ("root", "n", "sketch")]) for e in "ab")
+    y = y.withColumnRenamed("cell", "cell_b")
+    apart = (F.col("cell") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b"))
+    rest = scratch.written(x.join(y, apart & possible()).select("a", "b").distinct(), "rest")
+    more = common.written(verified(rest, docs, nodes, size, scratch, "rest"), "links")
+    scratch.free()
+    return nodes, star.unionByName(more)
+
+
+def keep_one(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
+    """The documents, one of each group of near copies: the one with the smallest doc_id (of rows
+    that repeat a doc_id, one). Rows without a doc_id can't be told apart; they stay."""
+    known = docs.where(F.col("doc_id").isNotNull())
+    nodes, links = similar_links(known, size)
+    roots = smallest_reachable(links.select(F.col("a").alias("u"), F.col("b").alias("v")))
+    grouped = nodes.join(roots, "node", "left").groupBy(F.coalesce("root", "node").alias("root"))
+    kept = grouped.agg(F.min("first_id").alias("kept_id")).select("kept_id").distinct()
+    one = known.join(kept, known["doc_id"] == kept["kept_id"], "left_semi").dropDuplicates(["doc_id"])
+    return one.unionByName(docs.where(F.col("doc_id").isNull()))

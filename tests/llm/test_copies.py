@@ -1,0 +1,97 @@
+"""Near copies against brute force over all pairs."""
+
+import random
+
+import numpy as np
+from pyspark.sql import functions as F
+
+import corpus_pipeline
+from regionmine.llm import copies, simhash
+
+
+def shingles(text, size=5):
+    words = (text or "").encode().lower().split()
+    return {tuple(words[i : i + size]) for i in range(max(1, len(words) - size + 1))} if words else set()
+
+
+def alike(x, y):
+    return x == y or 5 * len(x & y) >= 4 * len(x | y)
+
+
+def brute_kept(texts):
+    """Smallest doc_id of each group of 0.8 similar texts."""
+    sets, root = {d: shingles(t) for d, t in texts.items()}, {d: d for d in texts}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    order = sorted(texts)
+    for i, a in enumerate(order):
+        for b in order[i + 1 :]:
+            if alike(sets[a], sets[b]):
+                p, q = sorted((find(a), find(b)))
+                root[q] = p
+    return {find(d) for d in texts}
+
+
+def edited(rng, words, n):
+    out = list(words)
+    for at in rng.sample(range(len(out)), n):
+        out[at] = f"new{rng.randrange(10**6)}"
+    return out
+
+
+def family(seed, bases=12, each=7):
+    rng = random.Random(seed)
+    out = []
+    for _ in range(bases):
+        words = [f"w{rng.randrange(5000)}" for _ in range(rng.choice([6, 9, 15, 30, 60, 120, 300]))]
+        out += [" ".join(edited(rng, words, rng.randint(0, 1 + len(words) // 30))) for _ in range(each)]
+        out.append(" ".join(words[: rng.randint(len(words) // 2, len(words))]))
+    rng.shuffle(out)
+    return {i: t for i, t in enumerate(out)} | {900: "", 901: None, 902: "one", 903: "One", 904: "one two"}
+
+
+def test_cells_of_similar_sets_meet():
+    rng = np.random.default_rng(1)
+    met = 0
+    for _ in range(4000):
+        n = int(rng.choice([4, 5, 6, 8, 9, 10, 13, 25, 40, 80, 150, 300, 700]))
+        a, q = rng.integers(0, 1 << 63, n).astype(np.uint64) * 2, int(rng.integers(0, n // 4 + 1))
+        gone = int(rng.integers(0, n // 5 + 1))
+        b = np.concatenate((a[gone:], rng.integers(0, 1 << 63, q).astype(np.uint64) * 2 + 1))
+        if 9 * (n - gone) >= 4 * (n + len(b)) and gone + q:
+            assert set(copies.cells(np.sort(a)).tolist()) & set(copies.cells(np.sort(b)).tolist())
+            met += 1
+    assert met > 1000
+
+
+def test_stage_keeps_one_of_each_similar_group(spark, sf):
+    """Pairs over 0.8 go however far their fingerprints lie apart; pairs below it stay however near."""
+    texts = family(2)
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    pairs = [(simhash.fingerprint(texts[a], 5) ^ simhash.fingerprint(texts[b], 5)).bit_count() for a in range(96) for b in range(a) if 5 * len(shingles(texts[a]) & shingles(texts[b])) >= 4 * len(shingles(texts[a]) | shingles(texts[b]))]
+    assert max(pairs) > 7
+    kept = [r["doc_id"] for r in corpus_pipeline.one_of_each_group(spark, df, sf).collect()]
+    assert len(kept) == len(set(kept)) and set(kept) == brute_kept(texts)
+
+
+def test_stage_on_whole_table(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    got = {r["doc_id"] for r in corpus_pipeline.one_of_each_group(spark, docs, sf).collect()}
+    assert got == brute_kept({r["doc_id"]: r["text"] for r in docs.collect()})
+
+
+def test_large_groups_and_odd_rows(spark):
+    rng = random.Random(3)
+    words = [f"w{i}" for i in range(200)]
+    many = [(i, " ".join(edited(rng, words, 1))) for i in range(300)] + [(None, "no id"), (None, "no id"), (7, "another text of a repeated id"), (400, None)]
+    df = spark.createDataFrame(many, "doc_id long, text string").withColumn("node", F.lit("extra"))
+    kept = copies.keep_one(df)
+    assert kept.columns == df.columns
+    assert sorted(str(r["doc_id"]) for r in kept.collect()) == ["0", "400", "7", "None", "None"]
+    _, links = copies.similar_links(df.where("doc_id is not null"))
+    assert links.count() < 6000  # all pairs are 44,850
+    assert copies.keep_one(df.limit(0)).count() == 0
