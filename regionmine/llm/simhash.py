@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import common
+from . import common, copies
 from .components import smallest_reachable
 
 SEED = 42
@@ -148,11 +148,7 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
     return prints.join(classes, "fp").select("doc_id", "fp", "component_id", "n_links")
 
 
-def keep_one(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE, groups: int | None = None) -> DataFrame:
-    """The documents, one of each near-duplicate group: the one with the smallest doc_id (of rows
-    that repeat a doc_id, one). Rows without a doc_id can't be told apart; they stay."""
-    known = docs.where(F.col("doc_id").isNotNull())
-    found = near_duplicate_groups(known, radius, size, groups)
-    kept = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("kept_id")).distinct()
-    one = known.join(kept, known["doc_id"] == kept["kept_id"], "left_semi").dropDuplicates(["doc_id"])
-    return one.unionByName(docs.where(F.col("doc_id").isNull()))
+def keep_one(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
+    """The documents, one of each group of near copies. Fingerprints alone would join texts under
+    the similarity, so groups are those of ``copies``, verified on the shingles."""
+    return copies.keep_one(docs, size)

@@ -95,3 +95,12 @@ def test_large_groups_and_odd_rows(spark):
     _, links = copies.similar_links(df.where("doc_id is not null"))
     assert links.count() < 6000  # all pairs are 44,850
     assert copies.keep_one(df.limit(0)).count() == 0
+
+
+def test_near_fingerprints_of_unlike_texts_stay(spark):
+    """One shingle has nearly all votes: fingerprints agree, the sets of shingles do not."""
+    a, b = "a " * 400, "a " * 400 + "e f g h i j k l m n o p"
+    x, y = simhash.fingerprint(a), simhash.fingerprint(b)
+    assert (x ^ y).bit_count() <= simhash.RADIUS and not alike(shingles(a, 4), shingles(b, 4))
+    df = spark.createDataFrame([(1, a), (2, b), (3, a)], "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in simhash.keep_one(df).collect()) == [1, 2]
