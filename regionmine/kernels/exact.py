@@ -83,6 +83,31 @@ def pareto(n: np.ndarray, h: np.ndarray) -> set[tuple[int, int]]:
     return set(out.items())
 
 
+def widest_undominated(n: np.ndarray, h: np.ndarray, theta) -> tuple[int, int] | None:
+    """Exact stamp of the widest region, by stamps alone: for each last interval only those that no
+    other beats in both tuples and gain are kept, as all extensions add the same to both. The work
+    goes by the number of such stamps, not of tuples."""
+    n, h, t = np.asarray(n), np.asarray(h), fraction(theta)
+    spans = [(s, e) for s in range(n.shape[1]) for e in range(s, n.shape[1])]
+    best, last = None, {}
+    for c in range(n.shape[0]):
+        now = {}
+        for s, e in spans:
+            a, b = int(n[c, s : e + 1].sum()), int(h[c, s : e + 1].sum())
+            found = {(a, b)} | {(k + a, v + b) for (x, y), held in last.items() if x <= e and s <= y for k, v in held}
+            kept, top = [], None
+            for k, v in sorted(found, reverse=True):
+                g = t.denominator * v - t.numerator * k
+                if top is None or g > top:
+                    kept.append((k, v))
+                    top = g
+                if k > 0 and g >= 0 and (best is None or (k, v) > best):
+                    best = (k, v)
+            now[(s, e)] = kept
+        last = now
+    return best
+
+
 def solve(n, h, objective: str, theta=None, least: int | None = None) -> tuple[int, int] | None:
     """Exact stamp of the widest (theta) or purest (least support) region; None if none qualifies."""
     best = frontier(np.asarray(n), np.asarray(h))

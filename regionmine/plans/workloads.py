@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import features, measures
-from ..kernels import hull, splits
+from ..kernels import exact, hull, splits
 from ..kernels.core import fraction, gain, stamp
 from ..operators import baselines, grid, mine, tree
 from ..operators.bucketing import make_cuts
@@ -223,12 +223,16 @@ def w17(spark, d):
 
 
 def approximation_gap(spark, d):
-    """How far hull answers fall short of exact ones, on a small real grid."""
-    c = load(spark, d, "customer").where("c_custkey < 150")  # the pseudo-polynomial solver needs few tuples
+    """How far hull answers fall short of exact ones, over all customers on a small grid."""
+    c = load(spark, d, "customer")
     g = grid.build(c, "c_acctbal", "c_nationkey", {"c": F.col("c_mktsegment") == "BUILDING"}, make_cuts(c, ["c_acctbal", "c_nationkey"], 4))
     theta = "1/4"
-    exact = mine.exact_stamps(g, "widest", theta=theta).select("task", F.col("n").alias("exact_n"))
-    return mine.regions(g, "widest", theta=theta).join(exact, "task").select("task", "n", "exact_n", F.round(1 - F.col("n") / F.col("exact_n"), 6).alias("gap"))
+
+    def solve(task, n, h):
+        return [(task, (exact.widest_undominated(n, h, theta) or (None,))[0])]
+
+    best = mine.solve_all(g, solve, "task string, exact_n bigint")
+    return mine.regions(g, "widest", theta=theta).join(best, "task").select("task", "n", "exact_n", F.round(1 - F.col("n") / F.col("exact_n"), 6).alias("gap"))
 
 
 def stability_under_sampling(spark, d):
