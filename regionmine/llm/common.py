@@ -5,14 +5,15 @@ from __future__ import annotations
 import gc
 import re
 import tempfile
-import time
+import threading
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes and rows handed to Python at a time; bound what a worker holds besides its input batch.
@@ -32,28 +33,79 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or where that is unset
-    (local tests) a folder of our own, which is also set as the checkpoint folder."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Where that is unset, a local
+    session (tests) gets a folder of its own, which is also set as the checkpoint folder; a cluster
+    session gets an error, since a folder of one machine would lose rows."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         held = spark.sparkContext.getCheckpointDir()
         if held is None:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
             held = spark.sparkContext.getCheckpointDir()
         root = held
     return root.rstrip("/")
 
 
+#: Tables that this thread has written and not discarded, by path in order.
+_held = threading.local()
+#: Spark removes the shuffle files of a query when it ends, if this is set; a stage that is retried
+#: meanwhile writes them again.
+_CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def shared_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    _held.paths = [*getattr(_held, "paths", ()), path]
+    return path
 
 
 def written(df: DataFrame, name: str) -> DataFrame:
-    """The same rows from a table written to the shared folder: cuts lineage, survives executors."""
+    """The same rows from a table written to the shared folder: cuts lineage, survives executors.
+    The shuffle files of the query that writes it go as soon as it ends."""
     spark = df.sparkSession
     path = shared_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    before = spark.conf.get(_CLEAN, None)
+    spark.conf.set(_CLEAN, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(_CLEAN) if before is None else spark.conf.set(_CLEAN, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.shared_path = path
+    return out
+
+
+def marker() -> int:
+    """A place in this thread's list of written tables, for ``discard``."""
+    return len(getattr(_held, "paths", ()))
+
+
+def discard(spark: SparkSession, since: int, *keep: DataFrame) -> None:
+    """Delete the tables written since the marker, but for those of ``keep`` (results of ``written``).
+    Only call it when nothing that is still to run reads them."""
+    kept = {k.shared_path for k in keep}
+    paths = getattr(_held, "paths", [])
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    for path in paths[since:]:
+        if path not in kept:
+            where = jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(conf).delete(where, True)
+    _held.paths = paths[:since] + [p for p in paths[since:] if p in kept]
+
+
+def text_key(text: Column) -> tuple[Column, Column]:
+    """Two 64-bit hashes that tell texts apart."""
+    return F.xxhash64(text).alias("k1"), F.xxhash64(F.lit(1), text, F.length(text)).alias("k2")
+
+
+def unused(df: DataFrame, name: str) -> str:
+    """A column name that the table does not have, whatever its case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
 
 
 def portions(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
@@ -70,28 +122,17 @@ def portions(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         at = to
 
 
-class Scratch:
-    """Written tables of one operator that end before its result does. ``free`` removes some, or
-    all, and lets Spark drop the shuffle files of what is no longer referenced; only call it when
-    nothing that is still to run reads them."""
-
-    def __init__(self, spark: SparkSession) -> None:
-        self.spark, self.paths = spark, {}
-
-    def written(self, df: DataFrame, name: str) -> DataFrame:
-        self.paths[name] = path = shared_path(self.spark, name)
-        df.write.parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
-
-    def free(self, *names: str) -> None:
-        jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
-        for name in names or tuple(self.paths):
-            path = jvm.org.apache.hadoop.fs.Path(self.paths.pop(name))
-            path.getFileSystem(conf).delete(path, True)
-        for _ in range(2):  # plans go first, then the shuffles that they held
-            gc.collect()
-            jvm.System.gc()
-            time.sleep(0.5)
+@contextmanager
+def collector_off() -> Iterator[None]:
+    """Operators make many small objects and no cycles; the worker, which other tasks use after
+    this one, gets its collector back."""
+    was = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if was:
+            gc.enable()
 
 
 def arrow_map(df: DataFrame, make: Callable[[], Callable[[dict[str, list]], dict[str, list]]], schema: str) -> DataFrame:
@@ -103,14 +144,14 @@ def arrow_map(df: DataFrame, make: Callable[[], Callable[[dict[str, list]], dict
     target = to_arrow_schema(_parse_datatype_string(schema))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        gc.disable()  # workers make many small objects and no cycles
-        work = make()
-        for batch in batches:
-            for part in portions(batch):
-                out = work({n: c.to_pylist() for n, c in zip(part.schema.names, part.columns)})
-                yield pa.RecordBatch.from_arrays(
-                    [c if isinstance(c := out[f.name], pa.Array) else pa.array(c, f.type) for f in target], schema=target
-                )
+        with collector_off():
+            work = make()
+            for batch in batches:
+                for part in portions(batch):
+                    out = work({n: c.to_pylist() for n, c in zip(part.schema.names, part.columns)})
+                    yield pa.RecordBatch.from_arrays(
+                        [c if isinstance(c := out[f.name], pa.Array) else pa.array(c, f.type) for f in target], schema=target
+                    )
 
     return df.mapInArrow(run, schema)
 

@@ -4,47 +4,97 @@ A fingerprint is 64 bits. It is cut into 32 segments of two bits; the bit count
 (0, 1 or 2) is one coordinate. The Manhattan distance of two such points never exceeds the
 Hamming distance of the fingerprints, so a range join over the points finds every linked pair.
 Counts are kept in unary ("00", "01", "11"), packed in one long: then the Manhattan distance is
-the bit count of an exclusive or. The grid: coordinates fall into groups, and of points within
-distance r at least one of g groups differs by at most r // g; with more groups than r that is
-equality in the group, a cell. Pairs that meet in a cell pass the lower bound, then the exact
-distance.
+the bit count of an exclusive or.
+
+The grid: coordinates are dealt to blocks. Points within distance r differ in at most r of the
+blocks, so they agree in all others: for each choice of r blocks to leave out there is a table
+whose cells are the coordinates of the other blocks. More blocks mean more tables and much
+narrower cells; ``choose_blocks`` weighs the rows of the tables against the pairs that meet.
+
+Equal fingerprints are one node from the start, so exact copies never meet in pairs. Of groups
+only the classes are wanted, so a cell's nodes are first compared with its smallest and its
+largest; only members that this has not brought together meet one another (``connected``).
+
+``keep_one`` removes near copies of 0.8 Jaccard similarity over five-word shingles. Such pairs
+lie 10 of 64 bits apart, too far for a complete search in 64 bits; there the fingerprint has
+four words of 64 bits, the cells are the bits of one-bit segments chosen at random for each of
+many tables, and links are verified exactly on the shingles (see ``similar_links``).
 
-Equal fingerprints are one node from the start, so exact copies never meet in pairs.
 Null text counts as empty; texts without words have fingerprint zero and link like others.
 """
 
 from __future__ import annotations
 
+import math
+from collections.abc import Callable
+from itertools import combinations
+
 import numpy as np
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from . import common, copies
+from . import common
 from .components import smallest_reachable
 
 SEED = 42
 RADIUS = 4
 SHINGLE = 4
 
+#: Of ``keep_one``: words a shingle; similarity 4/5 as the share 4/9 of both sizes that is common.
+SIMILAR_SHINGLE = 5
+COMMON, SIZES = 9, 4
+#: Words of its fingerprint, share of bits by which a pair of similarity 0.8 differs on average
+#: (the angle whose cosine is 8/9, over pi), and the share of such pairs that must share a cell.
+WORDS, APART, RECALL = 4, math.acos(8 / 9) / math.pi, 0.95
+#: Bits that a similar pair differs by in one word and in all words, at most: means plus 3.5
+#: standard deviations; of unlike pairs one in some hundreds passes the first, none the second.
+WORD_RADIUS = round(64 * APART + 3.5 * math.sqrt(64 * APART * (1 - APART)))
+WIDE_RADIUS = round(64 * WORDS * APART + 3.5 * math.sqrt(64 * WORDS * APART * (1 - APART)))
+#: Most ids (16 bytes each) that are broadcast; more are joined by a shuffle.
+SHIPPED = 50_000
 
-def fingerprint(text: str, size: int = SHINGLE, block: int = 1 << 16) -> int:
-    """64-bit SimHash of the lower-cased (A-Z only) words, shingles counted with repeats."""
+
+def shingle_hashes(text: str, size: int) -> np.ndarray:
+    """XXH64 of the runs of ``size`` lower-cased (A-Z only) words, in order, with repeats; a
+    shorter text is one run, a text without words has none."""
     words = text.encode("utf-8", "surrogatepass").lower().split()
     if not words:
-        return 0
+        return np.zeros(0, np.uint64)
     line = b" ".join(words)
     ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
     starts = np.concatenate(([0], ends[:-1] + 1))
     width = min(size, len(words))
-    lo, hi = starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist()
-    digest, n = xxhash.xxh64_intdigest, len(lo)
+    digest = xxhash.xxh64_intdigest
+    spans = zip(starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist())
+    return np.fromiter((digest(line[a:b], SEED) for a, b in spans), np.uint64, len(words) - width + 1)
+
+
+def majority(hashes: np.ndarray, block: int = 1 << 16) -> int:
+    """64 bits, each set if it is set in over half of the hashes."""
     votes = np.zeros(64, np.int64)
-    for at in range(0, n, block):
-        part = np.fromiter((digest(line[a:b], SEED) for a, b in zip(lo[at : at + block], hi[at : at + block])), np.uint64, min(block, n - at))
-        votes += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    bits = np.packbits(2 * votes > n, bitorder="little")
-    return int(bits.view("<u8")[0])
+    for at in range(0, len(hashes), block):
+        part = np.ascontiguousarray(hashes[at : at + block]).view(np.uint8).reshape(-1, 8)
+        votes += np.unpackbits(part, axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * votes > len(hashes), bitorder="little").view("<u8")[0])
+
+
+def fingerprint(text: str, size: int = SHINGLE) -> int:
+    """64-bit SimHash of the lower-cased (A-Z only) words, shingles counted with repeats."""
+    return majority(shingle_hashes(text, size))
+
+
+def wide_fingerprint(hashes: np.ndarray, words: int = WORDS) -> list[int]:
+    """``words`` SimHashes of 64 bits; all but the first mix the hashes anew."""
+    out = []
+    for k in range(words):
+        h = hashes
+        if k:
+            h = (h ^ (h >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15 + 2 * k)
+            h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+            h = h ^ (h >> np.uint64(32))
+        out.append(majority(h))
+    return out
 
 
 def fingerprints(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
@@ -62,7 +112,7 @@ def fingerprints(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
 HALF = 0x5555555555555555
 
 
-def unary_counts(fp: str = "fp"):
+def unary_counts(fp: str = "fp") -> Column:
     """The point of a fingerprint: 32 two-bit counts in unary, packed in one long."""
     x, half = F.col(fp), F.lit(HALF)
     high = F.shiftrightunsigned(x, 1)
@@ -74,81 +124,207 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def masks(groups: int) -> list[int]:
-    """The coordinates dealt to groups as long masks, as evenly as they go."""
-    return [_signed(sum(3 << 2 * int(s) for s in part)) for part in np.array_split(np.arange(32), groups)]
+def choose_blocks(n: int, radius: int = RADIUS) -> int:
+    """Blocks of coordinates by the number of points: least sum of the rows of all tables and a
+    twentieth of the pairs that meet by chance (two coordinates agree in 3 of 8 cases)."""
+
+    def cost(blocks: int) -> float:
+        tables, kept = math.comb(blocks, radius), 32 * (blocks - radius) / blocks
+        return tables * (n + n * n / 40 * 0.375**kept)
+
+    return min(range(radius + 1, radius + 7), key=cost)
+
 
+def tables(blocks: int, radius: int = RADIUS) -> list[int]:
+    """Masks over the packed coordinates, one a table: all blocks but ``radius`` of them."""
+    parts = [sum(3 << 2 * int(s) for s in part) for part in np.array_split(np.arange(32), blocks)]
+    return [_signed(sum(x)) for x in combinations(parts, blocks - radius)]
 
-def choose_groups(n: int, radius: int) -> int:
-    """Grid of the range join by the number of points. One more group than the radius means cells
-    must be equal, without neighbours; past some million points fewer, wider groups with a ring
-    of neighbour cells leave fewer candidates."""
-    return radius + 1 if n < 4_000_000 else max(2, -(-(radius + 1) // 2))
 
+def cells(points: DataFrame, masks: list[int], point: str = "fp") -> DataFrame:
+    """node, cell (of the table and the coordinates that it keeps) for every point and table."""
+    t = unary_counts(point)
+    each = F.array(*[F.xxhash64(F.lit(k), t.bitwiseAND(F.lit(m))) for k, m in enumerate(masks)])
+    return points.select(F.col(point).alias("node"), F.explode(each).alias("cell"))
 
-def links(points: DataFrame, radius: int = RADIUS, groups: int | None = None) -> DataFrame:
+
+def _linked(radius: int) -> Callable[[Column, Column], Column]:
+    """Whether two fingerprints link: the embedding's lower bound, then the exact distance."""
+
+    def near(a: Column, b: Column) -> Column:
+        def point(x: Column) -> Column:
+            high, half = F.shiftrightunsigned(x, 1), F.lit(HALF)
+            return x.bitwiseOR(high).bitwiseAND(half).bitwiseOR(F.shiftleft(x.bitwiseAND(high).bitwiseAND(half), 1))
+
+        return (F.bit_count(point(a).bitwiseXOR(point(b))) <= radius) & (F.bit_count(a.bitwiseXOR(b)) <= radius)
+
+    return near
+
+
+def links(points: DataFrame, radius: int = RADIUS, blocks: int | None = None) -> DataFrame:
     """All pairs a < b of distinct fingerprints at most ``radius`` bits apart (column ``fp`` in;
     ``a``, ``b`` out, each pair once)."""
-    if groups is None:
-        groups = choose_groups(points.count(), radius)
-    cut, slack = masks(groups), radius // groups
-    base = points.select("fp", unary_counts().alias("t"))
-    cell = F.array(*[F.col("t").bitwiseAND(F.lit(m)) for m in cut])
-    stored = base.select("fp", "t", F.posexplode(cell).alias("g", "cell"))
-    probing = stored
-    if slack:
-        # neighbour cells: steps of one coordinate of the group; a step moves a unary count by one
-        def ring(c, segments):
-            steps = []
-            for k in segments:
-                lo, hi = F.lit(_signed(1 << 2 * int(k))), F.lit(_signed(2 << 2 * int(k)))
-                one = c.bitwiseAND(lo.bitwiseOR(hi))
-                steps += [F.when(one == 0, c.bitwiseOR(lo)).when(one == lo, c.bitwiseOR(hi)), F.when(one == lo, c.bitwiseXOR(lo)).when(one != 0, c.bitwiseXOR(hi))]
-            return F.array_compact(F.array(c, *steps))
-
-        around = F.lit(None).cast("array<bigint>")
-        for g, segments in enumerate(np.array_split(np.arange(32), groups)):
-            around = F.when(F.col("g") == g, ring(F.col("cell"), segments)).otherwise(around)
-        for k in range(slack):
-            probing = probing.select("fp", "t", "g", F.explode(around).alias("cell"))
-            if k:  # the first ring holds no cell twice
-                probing = probing.distinct()
-    a = probing.select(F.col("fp").alias("a"), F.col("t").alias("ta"), "g", "cell")
-    b = stored.select(F.col("fp").alias("b"), F.col("t").alias("tb"), F.col("g").alias("h"), F.col("cell").alias("cell_b"))
-    apart = F.col("ta").bitwiseXOR(F.col("tb"))
-    near = [F.bit_count(apart.bitwiseAND(F.lit(m))) <= slack for m in cut]
-    first = F.lit(groups - 1)
-    for g in reversed(range(groups - 1)):
-        first = F.when(near[g], F.lit(g)).otherwise(first)
-    met = (F.col("g") == F.col("h")) & (F.col("cell") == F.col("cell_b")) & (F.col("a") < F.col("b"))
-    bound = F.bit_count(apart) <= radius
-    exact = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
-    return a.join(b, met & bound & exact & (F.col("g") == first)).select("a", "b")
-
-
-def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE, groups: int | None = None) -> DataFrame:
-    """doc_id, fp, component_id, n_links: one row per document.
-
-    component_id is the smallest doc_id reachable over links, itself included; n_links counts the
-    other fingerprints linked to this one. Repeated doc_ids keep their rows; an empty table gives
-    an empty result.
+    laid = cells(points, tables(blocks or choose_blocks(points.count(), radius), radius))
+    a, b = laid.select(F.col("node").alias("a"), "cell"), laid.select(F.col("node").alias("b"), F.col("cell").alias("other"))
+    met = (F.col("cell") == F.col("other")) & (F.col("a") < F.col("b"))
+    return a.join(b, met & _linked(radius)(F.col("a"), F.col("b"))).select("a", "b").distinct()
+
+
+def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+    """Links u, v of nodes that join all nodes which near pairs of a cell join.
+
+    ``laid`` has cell, node and mark, what ``near`` compares; ``verify`` keeps the true ones of
+    pairs a, b. First every node meets the smallest and the largest of its cells; then only the
+    nodes of a cell that are not connected by that meet one another. So a group of copies takes
+    about two comparisons a node and cell, and no pair of different components is left out. Sides
+    of joins are written tables: a cell with very many nodes can be split between tasks.
+    """
+    start = common.marker()
+    pivot = lambda f: f(F.struct("node", "mark"))
+    ends = laid.groupBy("cell").agg(pivot(F.min).alias("least"), pivot(F.max).alias("most")).where("least.node < most.node")
+    ends = common.written(ends.select(F.col("cell").alias("shared"), "least", "most"), "cells")
+    met = common.written(laid.join(ends, laid["cell"] == ends["shared"]).select("cell", "node", "mark", "least", "most"), "met")
+    star = met.select(F.explode(F.array("least", "most")).alias("p"), "node", "mark").where(F.col("p.node") != F.col("node"))
+    star = star.where(near(F.col("p.mark"), F.col("mark"))).select(F.least("p.node", "node").alias("a"), F.greatest("p.node", "node").alias("b")).distinct()
+    star = common.written(verify(common.written(star, "near")) if verify else star, "links")
+    edges = star.select(F.col("a").alias("u"), F.col("b").alias("v"))
+    roots = common.written(smallest_reachable(edges), "roots")
+    inner = met.where((F.col("node") != F.col("least.node")) & (F.col("node") != F.col("most.node"))).select("cell", "node", "mark")
+    inner = inner.join(roots.withColumnRenamed("node", "known"), F.col("node") == F.col("known"), "left").select("cell", "node", "mark", F.coalesce("root", "node").alias("root"))
+    inner = common.written(inner, "inner")
+    mixed = inner.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
+    mixed = common.written(mixed.select(F.col("cell").alias("shared")), "mixed")
+    inner = inner.join(mixed, inner["cell"] == mixed["shared"], "left_semi")
+    x, y = (inner.select(F.col("cell").alias(f"cell_{s}"), F.col("node").alias(s), F.col("mark").alias(f"mark_{s}"), F.col("root").alias(f"root_{s}")) for s in "ab")
+    unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b"))
+    rest = x.join(y, unlike & near(F.col("mark_a"), F.col("mark_b"))).select("a", "b").distinct()
+    rest = common.written(verify(common.written(rest, "near")) if verify else rest, "links")
+    common.discard(laid.sparkSession, start, star, rest)
+    return edges.unionByName(rest.select(F.col("a").alias("u"), F.col("b").alias("v")))
+
+
+def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE, blocks: int | None = None) -> DataFrame:
+    """doc_id, fp, component_id: one row per document.
+
+    component_id is the smallest doc_id reachable over links, itself included. Repeated doc_ids
+    keep their rows; rows without a doc_id link like others (a class of such rows only has a null
+    component_id); an empty table gives an empty result.
     """
     prints = common.written(fingerprints(docs, size), "fingerprints")
     nodes = common.written(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
-    pairs = common.written(links(nodes.select("fp"), radius, groups), "links")
-    a, b = nodes.select(F.col("fp").alias("a"), F.col("least").alias("u")), nodes.select(F.col("fp").alias("b"), F.col("least").alias("v"))
-    edges = pairs.join(a, "a").join(b, "b").select("u", "v")
-    roots = smallest_reachable(edges)
-    degree = pairs.select(F.explode(F.array("a", "b")).alias("fp")).groupBy("fp").agg(F.count("*").alias("n_links"))
-    classes = (
-        nodes.join(roots, nodes["least"] == roots["node"], "left")
-        .join(degree, "fp", "left")
-        .select("fp", F.coalesce("root", "least").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
-    )
-    return prints.join(classes, "fp").select("doc_id", "fp", "component_id", "n_links")
-
-
-def keep_one(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
-    """The documents, one of each group of near copies. Fingerprints alone would join texts under
-    the similarity, so groups are those of ``copies``, verified on the shingles."""
-    return copies.keep_one(docs, size)
+    laid = cells(nodes, tables(blocks or choose_blocks(nodes.count(), radius), radius)).withColumn("mark", F.col("node"))
+    roots = common.written(smallest_reachable(connected(laid, _linked(radius))), "roots")
+    classed = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root"), "least")
+    ids = common.written(classed.groupBy("root").agg(F.min("least").alias("component_id")), "classes")
+    classed = common.written(classed.select("fp", "root").join(ids, "root").select(F.col("fp").alias("class_fp"), "component_id"), "components")
+    return prints.join(classed, prints["fp"] == classed["class_fp"]).select("doc_id", "fp", "component_id")
+
+
+def chosen_bits(n: int, words: int = WORDS, recall: float = RECALL) -> list[list[int]]:
+    """One-bit segments of each table of the wide fingerprint: as many bits as tell n points apart,
+    and so many tables that a pair of similarity 0.8 shares a cell with probability ``recall``."""
+    width = max(10, math.ceil(math.log2(max(n, 2))))
+    count = math.ceil(math.log(1 - recall) / math.log(1 - (1 - APART) ** width))
+    rng = np.random.default_rng(SEED)
+    return [sorted(rng.choice(64 * words, width, replace=False).tolist()) for _ in range(count)]
+
+
+def _bits_of(words: str, bits: list[int]) -> list[Column]:
+    """The words of a fingerprint, masked to the bits."""
+    of = {}
+    for b in bits:
+        of[b // 64] = of.get(b // 64, 0) | 1 << b % 64
+    return [F.col(words)[k].bitwiseAND(F.lit(_signed(m))) for k, m in sorted(of.items())]
+
+
+def shingle_sets(docs: DataFrame, size: int) -> DataFrame:
+    """node, n, sh: each distinct set of shingles (sorted hashes) once."""
+
+    def make():
+        def work(rows):
+            sets = [np.unique(shingle_hashes(t, size)) for t in rows["text"]]
+            return {"node": [node_of(s) for s in sets], "n": [len(s) for s in sets], "sh": [s.view(np.int64) for s in sets]}
+
+        return work
+
+    return common.arrow_map(common.text_of(docs), make, "node long, n long, sh array<long>").dropDuplicates(["node"])
+
+
+def node_of(hashes: np.ndarray) -> int:
+    """One signed number for a set of shingles: equal sets are one node."""
+    return _signed(xxhash.xxh64_intdigest(hashes.tobytes(), SEED + 1))
+
+
+def similar_rows(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
+    """doc_id, k1, k2 (hashes of the text), node (of the set of shingles), words (fingerprint)."""
+    keyed = common.text_of(docs, *common.text_key(F.coalesce(F.col("text"), F.lit(""))))
+
+    def make():
+        def work(rows):
+            out = {c: rows[c] for c in ("doc_id", "k1", "k2")} | {"node": [], "words": []}
+            for t in rows["text"]:
+                h = shingle_hashes(t, size)
+                out["node"].append(node_of(np.unique(h)))
+                out["words"].append([_signed(w) for w in wide_fingerprint(h)])
+            return out
+
+        return work
+
+    return common.arrow_map(keyed, make, "doc_id long, k1 long, k2 long, node long, words array<long>")
+
+
+def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
+    """Links u, v that join the nodes of ``similar_rows`` whose sets of shingles are 0.8 similar.
+
+    Candidates share a cell of some table and lie within WORD_RADIUS in the first word and
+    WIDE_RADIUS in all; each is then verified on the shingles. A pair of just 0.8 shares a cell
+    with probability RECALL, more similar ones with more; copies often meet through others.
+    """
+    nodes = common.written(rows.groupBy("node").agg(F.first("words").alias("words"), F.min("doc_id").alias("first_id")), "nodes")
+    each = [F.xxhash64(F.lit(k), *_bits_of("words", bits)) for k, bits in enumerate(chosen_bits(nodes.count()))]
+    laid = nodes.select("node", F.explode(F.array(*each)).alias("cell"), F.col("words")[0].alias("mark"))
+
+    def sides(pairs: DataFrame, of: DataFrame, *columns: str) -> DataFrame:
+        for s in "ab":
+            pairs = pairs.join(of.select(F.col("node").alias(s), *[F.col(c).alias(f"{c}_{s}") for c in columns]), s)
+        return pairs
+
+    def verify(pairs: DataFrame) -> DataFrame:
+        apart = sum((F.bit_count(F.col("words_a")[k].bitwiseXOR(F.col("words_b")[k])) for k in range(WORDS)), F.lit(0))
+        pairs = common.written(sides(pairs, nodes, "words").where(apart <= WIDE_RADIUS).select("a", "b"), "candidates")
+        used = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+        wanted = common.written(nodes.join(used, "node", "left_semi").select(F.col("first_id").alias("wanted_id")).distinct(), "wanted")
+        found = F.broadcast(wanted) if wanted.count() <= SHIPPED else wanted
+        sets = common.written(shingle_sets(docs.join(found, docs["doc_id"].cast("long") == wanted["wanted_id"], "left_semi"), size), "sets")
+        sized = (5 * F.col("n_a") >= 4 * F.col("n_b")) & (5 * F.col("n_b") >= 4 * F.col("n_a"))
+        pairs = common.written(sides(pairs, sets, "n").where(sized).select("a", "b"), "sized")
+        both = F.size(F.array_intersect("sh_a", "sh_b"))
+        return sides(pairs, sets, "n", "sh").where(COMMON * both >= SIZES * (F.col("n_a") + F.col("n_b"))).select("a", "b")
+
+    return connected(laid, lambda a, b: F.bit_count(a.bitwiseXOR(b)) <= WORD_RADIUS, verify)
+
+
+def keep_one(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
+    """The documents, one of each group of near copies: the row with the smallest doc_id. Of equal
+    rows one stays; rows that share a doc_id but not the text are told apart by hashes of the text.
+    Rows without a doc_id all stay."""
+    known = docs.where(F.col("doc_id").isNotNull())
+    rows = common.written(similar_rows(known, size), "similar-rows")
+    roots = common.written(smallest_reachable(similar_links(known, rows, size)), "roots")
+    held = rows.groupBy("node", "doc_id", "k1", "k2").agg(F.count("*").alias("times"))
+    held = held.join(roots.withColumnRenamed("node", "known"), F.col("node") == F.col("known"), "left")
+    first = F.min(F.struct("doc_id", "k1", "k2", "times")).alias("one")
+    kept = held.groupBy(F.coalesce("root", "node").alias("root")).agg(first)
+    kept = common.written(kept.select(F.col("one.doc_id").alias("kept_id"), F.col("one.k1").alias("kept_1"), F.col("one.k2").alias("kept_2"), (F.col("one.times") > 1).alias("repeats")), "kept")
+    k1, k2 = common.text_key(F.coalesce(docs["text"], F.lit("")))
+
+    def chosen(which: DataFrame) -> DataFrame:
+        same = (known["doc_id"].cast("long") == which["kept_id"]) & (k1 == which["kept_1"]) & (k2 == which["kept_2"])
+        return known.join(which, same, "left_semi")
+
+    alone = chosen(kept.where("not repeats"))
+    # rows that agree in doc_id and text: whichever comes first, other columns and all
+    key = common.unused(docs, "text_key")
+    repeated = chosen(kept.where("repeats")).withColumn(key, F.struct(*common.text_key(F.coalesce(F.col("text"), F.lit(""))))).dropDuplicates(["doc_id", key]).drop(key)
+    return alone.unionByName(repeated).unionByName(docs.where(F.col("doc_id").isNull()))
+
