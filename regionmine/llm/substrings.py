@@ -10,18 +10,18 @@ places. The windows of one anchor lie in its context, the bytes within a window'
 with equal contexts are counted by hash alone: there every window is repeated, and this covers
 the inside of copies. Only anchors that share the gram but not the context, at the ends of copies,
 need bytes: their distinct contexts are dealt into buckets by gram, and a bucket's contexts, end to
-end, get the ranks of all suffixes truncated at L (prefix doubling), in suffix order. There the
-run of suffixes that share L bytes holds the smaller positions before and after each one, so the
-longest previous factor of a window reaches L exactly if it is not the least of its run.
+end, are sorted as suffixes (prefix doubling, truncated at L). There the longest previous factor
+of a window is its longer common prefix with the nearest windows before and after it in suffix
+order that have a smaller position (``previous_factors``); it is repeated earlier exactly if this
+reaches L. The same with larger positions tells whether it is repeated later, for "all".
 
 A gram with very many distinct contexts is not gathered: its windows are hashed one by one and
-counted with map-side sums, an exact way that splits by content.
+counted with map-side sums, an exact way that splits by content. What a join needs of a group is
+written first, so both sides are plain tables and Spark can split the partition of a hot gram.
 """
 
 from __future__ import annotations
 
-import zlib
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -123,15 +123,56 @@ def truncated_ranks(data: np.ndarray, length: int) -> np.ndarray:
     return rank
 
 
-def previous_factor_reaches(rank: np.ndarray, order: np.ndarray) -> np.ndarray:
-    """Whether each suffix shares its truncated length with one of smaller ``order``: it does
-    unless it has the smallest order of its run of equal ranks. Suffixes of equal order are the
-    same occurrence."""
-    by = np.lexsort((order, rank))
-    fresh = np.concatenate(([True], rank[by][1:] != rank[by][:-1])) if len(by) else np.zeros(0, bool)
-    least = order[by][np.maximum.accumulate(np.where(fresh, np.arange(len(by)), 0))]
+def _reaching_back(place: np.ndarray, lcp: np.ndarray, levels: int) -> np.ndarray:
+    """For each entry its common prefix with the nearest entry before it of smaller place (0 if
+    none): blocks of entries with larger places are stepped over by powers of two, least common
+    prefix on the way."""
+    n = len(place)
+    smallest, shared = [place], [lcp]
+    for k in range(levels):
+        step = 1 << k
+        for held in (smallest, shared):
+            x = held[-1].copy()
+            np.minimum(x[step:], held[-1][:-step], out=x[step:])
+            held.append(x)
+    at, prefix = np.arange(n) - 1, lcp.copy()
+    for k in reversed(range(levels + 1)):
+        here = np.maximum(at, 0)
+        over = (at - (1 << k) >= -1) & (smallest[k][here] > place) & (prefix > 0)
+        prefix[over] = np.minimum(prefix[over], shared[k][here[over]])
+        at[over] -= 1 << k
+    prefix[(at < 0) | (place[np.maximum(at, 0)] >= place)] = 0
+    return prefix
+
+
+def previous_factors(place: np.ndarray, lcp: np.ndarray) -> np.ndarray:
+    """Longest previous factor of each suffix. ``place`` holds the suffixes' positions in suffix
+    order, ``lcp`` each one's common prefix with the one before it: the longer prefix shared with
+    the nearest smaller position on either side."""
+    if not len(place):
+        return np.zeros(0, np.int64)
+    # no block needs to span more than a stretch of suffixes with anything in common
+    edges = np.nonzero(np.concatenate((lcp <= 0, [True])))[0]
+    levels = int(np.diff(np.concatenate(([0], edges))).max()).bit_length()
+    back = lcp.copy()
+    back[0] = 0
+    ahead = np.concatenate((lcp[1:], [0]))[::-1]
+    return np.maximum(_reaching_back(place, back, levels), _reaching_back(place[::-1], ahead.copy(), levels)[::-1])
+
+
+def repeated_starts(rank: np.ndarray, place: np.ndarray, length: int, all_copies: bool) -> np.ndarray:
+    """Whether each window is repeated at a smaller place, or at any other one. ``rank`` is that of
+    its bytes in truncated suffix order: windows of one rank share ``length`` bytes, and no more
+    are asked for; others share less."""
+    order = np.argsort(rank, kind="stable")
+    same = np.concatenate(([False], rank[order][1:] == rank[order][:-1])) if len(rank) else np.zeros(0, bool)
+    used = same | np.concatenate((same[1:], [False])) if len(rank) else same
+    order, lcp = order[used], np.where(same[used], length, 0)
+    reach = previous_factors(place[order], lcp)
+    if all_copies:
+        reach = np.maximum(reach, previous_factors(-place[order], lcp))
     out = np.zeros(len(rank), bool)
-    out[by] = order[by] > least
+    out[order] = reach >= length
     return out
 
 
@@ -149,65 +190,74 @@ def _solve_bucket(length: int, all_copies: bool):
     def solve(table: pa.Table) -> pa.Table:
         t = {n: table.column(n).combine_chunks() for n in table.schema.names}
         texts = t["context"].to_pylist()
-        first, last, begin, times = (t[c].to_numpy(zero_copy_only=False).astype(np.int64) for c in ("first", "last", "begin", "times"))
+        first, last, begin = (t[c].to_numpy(zero_copy_only=False).astype(np.int64) for c in ("first", "last", "begin"))
         base = np.concatenate(([0], np.cumsum([len(x) for x in texts])))[:-1]
         rank = truncated_ranks(np.frombuffer(b"".join(texts), np.uint8), length)
         count = last - first + 1
         owner = np.repeat(np.arange(len(texts)), count)
         offset = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
         starts = first[owner] + offset
-        r = rank[base[owner] + starts - begin[owner]]
-        if all_copies:
-            flags = (np.bincount(r, weights=times[owner]) >= 2)[r] if len(r) else np.zeros(0, bool)
-        else:
-            doc, tag, place = (t[c].to_numpy(zero_copy_only=False).astype(np.int64) for c in ("doc_id", "tag", "first"))
-            order = np.empty(len(texts), np.int64)
-            order[np.lexsort((place, tag, doc))] = np.arange(len(texts))
-            flags = previous_factor_reaches(r, order[owner])
+        doc, tag, place = (t[c].to_numpy(zero_copy_only=False).astype(np.int64) for c in ("doc_id", "tag", "first"))
+        order = np.empty(len(texts), np.int64)
+        order[np.lexsort((place, tag, doc))] = np.arange(len(texts))
+        flags = repeated_starts(rank[base[owner] + starts - begin[owner]], order[owner] << 32 | starts, length, all_copies)
         o, a, b = _flagged_spans(starts, flags, owner)
         return pa.table({"doc_id": t["doc_id"].take(pa.array(o)), "tag": t["tag"].take(pa.array(o)), "start": pa.array(a, pa.int32()), "end": pa.array(b + length, pa.int32())})
 
     return solve
 
 
+#: Set in the tag of rows without a doc_id, whose doc_id is 0 here.
+_NO_ID = 1 << 62
+
+
+def _rows(docs: DataFrame) -> DataFrame:
+    """doc_id (0 for null), tag (of the text, and of whether there is a doc_id), text."""
+    tag = F.shiftrightunsigned(F.xxhash64("text"), 2)
+    tag = F.when(F.col("doc_id").isNull(), tag.bitwiseOR(F.lit(_NO_ID))).otherwise(tag)
+    return common.text_of(docs).select(F.coalesce("doc_id", F.lit(0)).alias("doc_id"), tag.alias("tag"), "text")
+
+
 def repeated_spans(docs: DataFrame, mode: str = "all", length: int = LENGTH, gram: int = GRAM, gathered: int = GATHERED) -> DataFrame:
     """doc_id, tag, start, end: byte spans that repeated windows cover, overlapping as they come.
-    ``tag`` tells texts of one doc_id apart. Rows with equal doc_id and text count as copies of
-    each other in "all"; in "later" they stand at one place and are kept or cut alike."""
+    ``tag`` tells texts of one doc_id apart, and rows without a doc_id (0 here) from others. Rows
+    with equal doc_id and text count as copies of each other in "all"; in "later" they stand at one
+    place and are kept or cut alike."""
     if mode not in ("all", "later"):
         raise ValueError(f"mode is all or later, not {mode}")
-    rows, scratch = common.text_of(docs), common.Scratch(docs.sparkSession)
+    rows, since = _rows(docs), common.marker()
+    spark = docs.sparkSession
 
     def find():
         def work(part):
             out = {c: [] for c in ("gram", "context", "doc_id", "tag", "place", "first", "last")}
-            for doc, text in zip(part["doc_id"], part["text"]):
-                raw = text.encode()
-                place, first, last, g, c = anchors(np.frombuffer(raw, np.uint8), length, gram)
+            for doc, tag, text in zip(part["doc_id"], part["tag"], part["text"]):
+                place, first, last, g, c = anchors(np.frombuffer(text.encode(), np.uint8), length, gram)
                 m = len(place)
-                for name, x in zip(out, (g, c, np.full(m, -1 if doc is None else doc), np.full(m, zlib.crc32(raw) - (1 << 31)), place, first, last)):
+                for name, x in zip(out, (g, c, np.full(m, doc), np.full(m, tag), place, first, last)):
                     out[name].append(x)
-            return {n: pa.array(np.concatenate(x).astype(np.int64 if n in ("gram", "context", "doc_id") else np.int32) if x else []).cast(pa.int64() if n in ("gram", "context", "doc_id") else pa.int32()) for n, x in out.items()}
+            kind = lambda n: np.int64 if n in ("gram", "context", "doc_id", "tag") else np.int32
+            return {n: pa.array(np.concatenate(x).astype(kind(n)) if x else np.zeros(0, kind(n))) for n, x in out.items()}
 
         return work
 
-    found = scratch.written(common.arrow_map(rows, find, "gram long, context long, doc_id long, tag int, place int, first int, last int"), "anchors")
-    repeated = found.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram")
-    shared = scratch.written(found.join(repeated, "gram", "left_semi"), "shared-anchors")
-    del found, repeated
-    scratch.free("anchors")
+    found = common.written(common.arrow_map(rows, find, "gram long, context long, doc_id long, tag long, place int, first int, last int"), "anchors")
+    repeated = common.written(found.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram"), "repeated-grams")
+    shared = common.written(found.join(repeated, "gram", "left_semi"), "shared-anchors")
+    common.discard(spark, since, shared)
     at = F.struct("doc_id", "tag", "place", "first", "last")
-    classes = scratch.written(shared.groupBy("gram", "context").agg(F.count("*").alias("times"), F.min(at).alias("rep")), "contexts")
-    per_gram = classes.groupBy("gram").agg(F.count("*").alias("contexts")).where("contexts > 1")
+    classes = common.written(shared.groupBy("gram", "context").agg(F.count("*").alias("times"), F.min(at).alias("rep")), "contexts")
+    per_gram = common.written(classes.groupBy("gram").agg(F.count("*").alias("contexts")).where("contexts > 1"), "grams")
     # inside copies: the context itself is repeated
     inside = shared.join(classes.where("times > 1"), ["gram", "context"])
     if mode == "later":
         inside = inside.where(F.struct("doc_id", "tag", "place") != F.struct("rep.doc_id", "rep.tag", "rep.place"))
-    inside = inside.select("doc_id", "tag", F.col("first").alias("start"), (F.col("last") + length).alias("end"))
+    inside = common.written(inside.select("doc_id", "tag", F.col("first").alias("start"), (F.col("last") + length).alias("end")), "inside")
     # at the ends of copies: the gram is repeated, with other contexts
-    edges = scratch.written(classes.join(per_gram, "gram").select("gram", "contexts", "times", "rep.*"), "edges")
+    edges = common.written(classes.join(per_gram, "gram").select("gram", "contexts", "times", "rep.*"), "edges")
+    common.discard(spark, since, inside, edges)
     marks = edges.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("gram", "contexts", "times", "place", "first", "last")).alias("marks"))
-    tagged = rows.withColumn("doc_id", F.coalesce("doc_id", F.lit(-1))).withColumn("tag", (F.crc32(F.col("text").cast("binary")) - (1 << 31)).cast("int")).join(marks, ["doc_id", "tag"]).dropDuplicates(["doc_id", "tag"])
+    tagged = rows.join(marks, ["doc_id", "tag"]).dropDuplicates(["doc_id", "tag"])
 
     def cut():
         def work(part):
@@ -222,34 +272,32 @@ def repeated_spans(docs: DataFrame, mode: str = "all", length: int = LENGTH, gra
 
         return work
 
-    schema = "gram long, contexts long, times long, doc_id long, tag int, first int, last int, begin int, context binary"
-    contexts = scratch.written(common.arrow_map(tagged.select("doc_id", "tag", "text", "marks"), cut, schema), "edge-contexts")
-    del edges, marks, tagged
-    scratch.free("edges")
+    schema = "gram long, contexts long, times long, doc_id long, tag long, first int, last int, begin int, context binary"
+    contexts = common.written(common.arrow_map(tagged.select("doc_id", "tag", "text", "marks"), cut, schema), "edge-contexts")
+    common.discard(spark, since, inside, contexts)
     few = contexts.where(F.col("contexts") <= gathered)
     size = few.agg(F.sum(F.length("context"))).first()[0] or 0
     buckets = max(1, size // BUCKET_BYTES)
-    solved = few.groupBy(F.pmod("gram", F.lit(buckets)).alias("bucket")).applyInArrow(_solve_bucket(length, mode == "all"), "doc_id long, tag int, start int, end int")
+    solved = few.groupBy(F.pmod("gram", F.lit(buckets)).alias("bucket")).applyInArrow(_solve_bucket(length, mode == "all"), "doc_id long, tag long, start int, end int")
     # a gram with very many contexts: window by window
     many = contexts.where(F.col("contexts") > gathered).select("doc_id", "tag", "times", "begin", "context", F.explode(F.sequence("first", "last")).alias("start"))
     window = F.substring(F.col("context"), F.col("start") - F.col("begin") + 1, F.lit(length))
     many = many.select("doc_id", "tag", "times", "start", F.xxhash64(window).alias("w"), F.crc32(window).alias("v"))
-    heads = many.groupBy("w", "v").agg(F.sum("times").alias("n"), F.min(F.struct("doc_id", "tag", "start")).alias("head"))
-    many = many.join(heads.where("n > 1"), ["w", "v"])
+    heads = many.groupBy("w", "v").agg(F.sum("times").alias("n"), F.min(F.struct("doc_id", "tag", "start")).alias("head")).where("n > 1")
+    many = many.join(common.written(heads, "heads"), ["w", "v"])
     if mode == "later":
         many = many.where(F.struct("doc_id", "tag", "start") != F.col("head"))
     many = many.select("doc_id", "tag", "start", (F.col("start") + length).alias("end"))
     spans = common.written(inside.unionByName(solved).unionByName(many), "spans")
-    del shared, classes, contexts, few, solved, heads, many, inside
-    scratch.free()
+    common.discard(spark, since, spans)
     return spans
 
 
 def remove_repeats(docs: DataFrame, mode: str = "all", length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept (the bytes that remain, end to end): one row per
-    row of ``docs``. Null text is empty; a null doc_id counts as -1."""
+    row of ``docs``. Null text is empty; a null doc_id stays null and is a document of its own text."""
     spans = repeated_spans(docs, mode, length, gram).groupBy("doc_id", "tag").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    rows = common.text_of(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(-1))).withColumn("tag", (F.crc32(F.col("text").cast("binary")) - (1 << 31)).cast("int"))
+    rows = _rows(docs).join(common.written(spans, "spans-by-text"), ["doc_id", "tag"], "left")
 
     def make():
         def work(part):
@@ -269,4 +317,5 @@ def remove_repeats(docs: DataFrame, mode: str = "all", length: int = LENGTH, gra
 
         return work
 
-    return common.arrow_map(rows.join(spans, ["doc_id", "tag"], "left").select("doc_id", "text", "spans"), make, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
+    doc_id = F.when(F.col("tag").bitwiseAND(F.lit(_NO_ID)) == 0, F.col("doc_id")).alias("doc_id")
+    return common.arrow_map(rows.select(doc_id, "text", "spans"), make, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
