@@ -2,29 +2,41 @@
 weighted-shingle similarity. DataFrame functions only.
 
 Texts are lower-cased and cut into words at anything but letters and digits; shingles are five
-words. A window can only reach the similarity if it shares a shingle with the item, so windows are
-laid where a document's shingle equals an item's: such that the two lie over each other, as many
-words long as the item, moved inside the document. The 64-bit SimHash of a window (each shingle
-weighs as often as it occurs) is cut into radius + 1 blocks; two fingerprints within the radius
-agree in one block at least, so an equality join on (block, bits) finds all of them. Pairs within
-the radius are then verified: the weighted Jaccard similarity of their shingles.
-
-Items of fewer than five words hold no shingle and match nothing, like null and empty texts.
+words. A window is as many shingles as an item has (a shorter document is one window). Windows of
+every size at every place of every document would be thousands a document, so those that cannot
+reach the similarity are left out first, without loss: of w and m shingles at least 4 (w + m) / 9
+must be in common, so a window needs that many shingles that occur in benchmark items of its size.
+No item is looked up there; that is left to the fingerprints.
+
+Every remaining window gets a 64-bit SimHash (each shingle weighs as often as it occurs). It is cut
+into BLOCKS blocks; two fingerprints at most RADIUS bits apart differ by at most REACH bits in one
+block at least. Items are laid out under all blocks within REACH of their own, so an equality join
+on (size, block, bits) finds all of them. Pairs within the radius are then verified by the weighted
+Jaccard similarity of their shingles. A window of similarity just 0.8 lies within the radius with
+a probability of about 0.95, more similar ones with more, copies always.
+
+Results go by text (two 64-bit hashes), not by doc_id: repeated or null doc_ids are judged by
+their own texts, and equal texts are judged once. Items of fewer than five words hold no shingle
+and match nothing, like null and empty texts.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import common
 
 SHINGLE = 5
-RADIUS = 20
 SIMILARITY = 0.8
-#: Most shingles of a benchmark, and most documents with a window, whose rows are broadcast (a
-#: few MB); more are joined by a shuffle.
-SHIPPED = 50_000
+BLOCKS, REACH = 5, 2
+#: The largest distance at which one block is sure to differ by REACH or less.
+RADIUS = BLOCKS * (REACH + 1) - 1
+#: Most rows of fixed width (under 40 bytes each) that are broadcast, and most longs of arrays in
+#: broadcast rows; benchmark shingles go in blocks of so many rows, other tables by a shuffle.
+SHIPPED, SHIPPED_LONGS = 200_000, 2_000_000
 
 
 def words(text: Column) -> Column:
@@ -53,63 +65,135 @@ def simhash(hashes: Column) -> Column:
     return common.bound(hashes, vote)
 
 
-def blocks(fp: Column, radius: int) -> Column:
-    """Bits of each of radius + 1 blocks, as evenly wide as they go."""
-    cuts = [64 * i // (radius + 1) for i in range(radius + 2)]
-    return F.array(*[F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1)) for a, b in zip(cuts, cuts[1:])])
+def block_edges(blocks: int = BLOCKS) -> list[tuple[int, int]]:
+    cuts = [64 * i // blocks for i in range(blocks + 1)]
+    return list(zip(cuts, cuts[1:]))
+
+
+def block_bits(fp: Column, blocks: int = BLOCKS) -> Column:
+    """The bits of each block, as evenly wide as they go."""
+    return F.array(*[F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1)) for a, b in block_edges(blocks)])
+
+
+def near_bits(fp: Column, blocks: int = BLOCKS, reach: int = REACH) -> Column:
+    """(block, bits) of all blocks with at most ``reach`` bits turned: an array a fingerprint."""
+
+    def around(k: int, a: int, b: int) -> Column:
+        turned = [sum(1 << x for x in c) for r in range(reach + 1) for c in combinations(range(b - a), r)]
+        flips = F.array(*[F.lit(t).cast("bigint") for t in turned])
+        own = F.shiftrightunsigned(fp, a).bitwiseAND(F.lit((1 << (b - a)) - 1))
+        return F.transform(flips, lambda t: F.struct(F.lit(k).alias("block"), own.bitwiseXOR(t).alias("bits")))
+
+    return F.concat(*[around(k, a, b) for k, (a, b) in enumerate(block_edges(blocks))])
 
 
 def weighted_jaccard(a: Column, b: Column) -> Column:
+    """Of two lists of shingles with repeats. Without repeats the common ones are an intersection."""
     times = lambda s, x: F.size(F.filter(s, lambda y: y == x))
-    both = F.aggregate(F.array_distinct(b), F.lit(0), lambda n, x: n + F.least(times(a, x), times(b, x)))
-    return both / (F.size(a) + F.size(b) - both)
-
-
-def matches(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, radius: int = RADIUS) -> DataFrame:
-    """doc_id, item_id, start, n_words, distance, similarity: verified windows. ``start`` counts
-    words of the document. Rows that repeat a doc_id are judged together."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), words(F.col("text")).alias("w")).select("item_id", F.size("w").alias("n"), shingles(F.col("w")).alias("item_sh"))
-    items = common.written(items.where(F.size("item_sh") > 0), "items")
-    item_places = items.select("item_id", "n", F.posexplode("item_sh").alias("q", "h"))
-    if item_places.count() <= SHIPPED:
-        item_places = F.broadcast(item_places)
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    each = base.select("doc_id", shingles(words(F.col("text"))).alias("sh")).select("doc_id", F.size("sh").alias("m"), F.posexplode("sh").alias("p", "h"))
-    # windows: a document's shingle over an item's
-    last = F.greatest(F.col("m") - (F.col("n") - SHINGLE + 1), F.lit(0))
-    start = F.least(F.greatest(F.col("p") - F.col("q"), F.lit(0)), last)
-    laid = each.join(item_places, "h").select("doc_id", F.struct(start.alias("start"), "n").alias("x"))
-    laid = common.written(laid.groupBy("doc_id").agg(F.collect_set("x").alias("laid")), "laid")
-    found = F.broadcast(laid) if laid.count() <= SHIPPED else laid
-    # the join comes before the shingles: only documents with a window are cut again
-    windows = base.join(found, "doc_id").select("doc_id", "laid", shingles(words(F.col("text"))).alias("sh")).select("doc_id", "sh", F.explode("laid").alias("x"))
-    windows = windows.select("doc_id", F.col("x.start").alias("start"), F.col("x.n").alias("n_words"), F.slice("sh", F.col("x.start") + 1, F.col("x.n") - SHINGLE + 1).alias("window_sh"))
-    windows = common.written(windows.withColumn("fp", simhash(F.col("window_sh"))), "windows")
-    item_prints = items.withColumn("item_fp", simhash(F.col("item_sh")))
-    a = windows.select("*", F.posexplode(blocks(F.col("fp"), radius)).alias("block", "bits"))
-    b = item_prints.select("item_id", "item_fp", "item_sh", F.col("n").alias("item_n"), F.posexplode(blocks(F.col("item_fp"), radius)).alias("block_b", "bits_b"))
+    counted = F.aggregate(F.array_distinct(b), F.lit(0), lambda n, x: n + F.least(times(a, x), times(b, x)))
+    plain = (F.size(F.array_distinct(a)) == F.size(a)) & (F.size(F.array_distinct(b)) == F.size(b))
+    both = F.when(plain, F.size(F.array_intersect(a, b))).otherwise(counted)
+    return common.bound(both, lambda c: c / (F.size(a) + F.size(b) - c))
+
+
+def _least(w: Column, m: Column) -> Column:
+    """Shingles that lists of w and m must share to be 4/5 similar."""
+    return F.ceil(4 * (w + m) / 9).cast("int")
+
+
+def _starts(marks: Column, w: Column, m: Column, total: Column) -> Column:
+    """Starts of the windows of w of ``total`` shingles that hold enough of the marked places. The
+    starts whose first marked place is the i-th one run from the place after the one before."""
+    need = _least(w, m)
+
+    def of(i: Column) -> Column:
+        before = F.when(i > 0, F.get(marks, i - 1) + 1).otherwise(0)
+        lo = F.greatest(before, F.get(marks, i + need - 1) - w + 1, F.lit(0))
+        hi = F.least(F.get(marks, i), total - w)
+        return F.when(lo <= hi, F.sequence(lo, hi)).otherwise(F.array().cast("array<int>"))
+
+    return F.when(F.size(marks) >= need, F.flatten(F.transform(F.sequence(F.lit(0), F.size(marks) - need), of))).otherwise(F.array().cast("array<int>"))
+
+
+def _shipped(df: DataFrame, rows: int) -> DataFrame:
+    return F.broadcast(df) if rows <= SHIPPED else df
+
+
+def windows(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """k1, k2, m, start, window_sh, fp: the windows of distinct texts that may reach the similarity
+    with an item of m shingles. ``items`` has the column item_sh."""
+    places = items.select(F.size("item_sh").alias("m"), F.explode("item_sh").alias("h")).distinct()
+    places = common.written(places, "benchmark-shingles")
+    text = F.coalesce(F.col("text"), F.lit(""))
+    base = docs.select(*common.text_key(text), F.col("text"))
+    each = base.select("k1", "k2", shingles(words(F.col("text"))).alias("sh")).select("k1", "k2", F.size("sh").alias("total"), F.posexplode("sh").alias("p", "h"))
+    parts = max(1, -(-places.count() // SHIPPED))
+    laid = None
+    for k in range(parts):
+        block = places if parts == 1 else places.where(F.pmod("h", F.lit(parts)) == k)
+        found = each.join(F.broadcast(block), "h").select("k1", "k2", "m", "total", "p")
+        laid = found if laid is None else laid.unionByName(found)
+    laid = laid.groupBy("k1", "k2", "m").agg(F.max("total").alias("total"), F.sort_array(F.collect_set("p")).alias("marks"))
+    w = F.least("m", "total")
+    laid = laid.where(F.size("marks") >= _least(w, F.col("m")))
+    laid = laid.select("k1", "k2", "m", w.alias("w"), _starts(F.col("marks"), w, F.col("m"), F.col("total")).alias("starts")).where(F.size("starts") > 0)
+    laid = common.written(laid.groupBy("k1", "k2").agg(F.collect_list(F.struct("m", "w", "starts")).alias("laid")), "laid")
+    # only texts with a window are cut into shingles again
+    wanted = _shipped(laid.select("k1", "k2"), laid.count())
+    texts = base.join(wanted, ["k1", "k2"], "left_semi").select("k1", "k2", shingles(words(F.col("text"))).alias("sh")).dropDuplicates(["k1", "k2"])
+    texts = common.written(texts, "texts").join(laid, ["k1", "k2"])
+    cut = F.flatten(F.transform("laid", lambda x: F.transform(x["starts"], lambda s: F.struct(x["m"].alias("m"), s.alias("start"), F.slice("sh", s + 1, x["w"]).alias("window_sh")))))
+    return texts.select("k1", "k2", F.explode(cut).alias("x")).select("k1", "k2", "x.*").withColumn("fp", simhash(F.col("window_sh")))
+
+
+def matches(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """k1, k2, item_id, start, distance, similarity: verified windows, by text. ``start`` counts
+    words of the text."""
+    start = common.marker()
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), shingles(words(F.col("text"))).alias("item_sh"))
+    items = common.written(items.where(F.size("item_sh") > 0).withColumn("item_fp", simhash(F.col("item_sh"))), "items")
+    laid = common.written(windows(docs, items), "windows")
+    prints = items.select("item_id", F.size("item_sh").alias("item_m"), "item_fp").distinct()
+    near = prints.select("item_id", "item_m", "item_fp", F.explode(near_bits(F.col("item_fp"))).alias("x")).select("item_id", "item_m", "item_fp", F.col("x.block").alias("near_block"), F.col("x.bits").alias("near_bits"))
+    # windows of one content are one fingerprint here, however many documents hold it
+    own = laid.select("m", "fp").distinct().select("m", "fp", F.posexplode(block_bits(F.col("fp"))).alias("block", "bits"))
+    met = (F.col("m") == F.col("item_m")) & (F.col("block") == F.col("near_block")) & (F.col("bits") == F.col("near_bits"))
     distance = F.bit_count(F.col("fp").bitwiseXOR(F.col("item_fp")))
-    # of the blocks that agree only the first counts, so a pair comes once
-    agree = F.transform(F.arrays_zip(blocks(F.col("fp"), radius).alias("x"), blocks(F.col("item_fp"), radius).alias("y")), lambda z: z["x"] == z["y"])
-    met = (F.col("block") == F.col("block_b")) & (F.col("bits") == F.col("bits_b")) & (F.col("n_words") == F.col("item_n"))
-    near = a.join(b, met & (distance <= radius)).where(F.array_position(agree, True) == F.col("block") + 1)
-    scored = near.select("doc_id", "item_id", "start", "n_words", distance.alias("distance"), weighted_jaccard(F.col("window_sh"), F.col("item_sh")).alias("similarity"))
-    return scored.where(F.col("similarity") >= similarity)
+    layout = common.written(near, "item-blocks")
+    pairs = own.join(_shipped(layout, layout.count()), met & (distance <= RADIUS)).select(F.col("m").alias("pair_m"), F.col("fp").alias("pair_fp"), "item_id", distance.alias("distance")).distinct()
+    pairs = common.written(pairs, "pairs")
+    longs = items.agg(F.sum(F.size("item_sh") + 4)).first()[0] or 0
+    lists = items.select(F.col("item_id").alias("list_id"), "item_sh")
+    lists = F.broadcast(lists) if longs <= SHIPPED_LONGS else lists
+    scored = laid.join(_shipped(pairs, pairs.count()), (F.col("m") == F.col("pair_m")) & (F.col("fp") == F.col("pair_fp")))
+    scored = scored.join(lists, F.col("item_id") == F.col("list_id")).where(F.size("item_sh") == F.col("m"))
+    scored = scored.select("k1", "k2", "item_id", "start", "distance", weighted_jaccard(F.col("window_sh"), F.col("item_sh")).alias("similarity"))
+    scored = common.written(scored.where(F.col("similarity") >= similarity), "matches")
+    common.discard(docs.sparkSession, start, scored)
+    return scored
 
 
 def judge(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """doc_id, contaminated, item_ids, n_windows, best_similarity: one row per document row."""
-    found = matches(docs, benchmark, **options).groupBy("doc_id").agg(
-        F.sort_array(F.collect_set("item_id")).alias("item_ids"), F.count("*").alias("n_windows"), F.max("similarity").alias("best_similarity")
+    """doc_id, contaminated, item_ids, best_similarity: one row per document row."""
+    found = matches(docs, benchmark, **options).groupBy(F.col("k1").alias("bad_1"), F.col("k2").alias("bad_2")).agg(
+        F.sort_array(F.collect_set("item_id")).alias("item_ids"), F.max("similarity").alias("best_similarity")
     )
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id")).join(found, "doc_id", "left")
-    return rows.select(
+    found = common.written(found, "verdicts")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), *common.text_key(F.coalesce(F.col("text"), F.lit(""))))
+    joined = rows.join(_shipped(found, _size(found)), (F.col("k1") == F.col("bad_1")) & (F.col("k2") == F.col("bad_2")), "left")
+    return joined.select(
         "doc_id", F.col("item_ids").isNotNull().alias("contaminated"), F.coalesce("item_ids", F.array().cast("array<bigint>")).alias("item_ids"),
-        F.coalesce("n_windows", F.lit(0)).alias("n_windows"), F.coalesce("best_similarity", F.lit(0.0)).alias("best_similarity"),
+        F.coalesce("best_similarity", F.lit(0.0)).alias("best_similarity"),
     )
 
 
+def _size(verdicts: DataFrame) -> int:
+    """Rows, each item of a verdict counted as one."""
+    return verdicts.agg(F.sum(1 + F.size("item_ids"))).first()[0] or 0
+
+
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """The documents without a verified window; all their columns. Null doc_ids stay."""
-    bad = matches(docs, benchmark, **options).select(F.col("doc_id").alias("bad_id")).distinct()
-    return docs.join(bad, docs["doc_id"] == bad["bad_id"], "left_anti")
+    """The documents without a verified window; all their columns."""
+    bad = common.written(matches(docs, benchmark, **options).select(F.col("k1").alias("bad_1"), F.col("k2").alias("bad_2")).distinct(), "contaminated")
+    k1, k2 = common.text_key(F.coalesce(docs["text"], F.lit("")))
+    return docs.join(_shipped(bad, bad.count()), (k1 == bad["bad_1"]) & (k2 == bad["bad_2"]), "left_anti")
