@@ -51,7 +51,7 @@ def op7_line_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     groups = simhash.near_duplicate_groups(common.table(spark, sf_dir, "documents"))
-    return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "n_links")
+    return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def op9_repeated_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
