@@ -105,21 +105,36 @@ def context_bounds(place, n, length: int, gram: int):
 
 
 def truncated_ranks(data: np.ndarray, length: int) -> np.ndarray:
-    """For each place the rank, in suffix order, of its first ``length`` bytes among all places;
-    equal strings share a rank. Places too near the end are ranked as if zeros followed."""
-    rank = np.zeros(len(data) + 8, np.int64)
-    rank[: len(data)] = data
-    packed = np.zeros(len(data), np.uint64)
+    """For each place its rank, in suffix order, by its first ``length`` bytes: the number of places
+    with smaller strings, so equal strings share a rank. Places too near the end are ranked as if
+    zeros followed. Prefix doubling; a string that is alone with its first bytes has its rank, and
+    only the others are sorted on."""
+    n = len(data)
+    wide = np.zeros(n + 8, np.uint64)
+    wide[:n] = data
+    packed = np.zeros(n, np.uint64)
     for i in range(8):
-        packed = packed << np.uint64(8) | rank[i : i + len(data)].astype(np.uint64)
+        packed = packed << np.uint64(8) | wide[i : i + n]
     if length < 8:
         packed >>= np.uint64(8 * (8 - length))
-    rank, reach = np.unique(packed, return_inverse=True)[1].astype(np.int64), min(8, length)
-    while reach < length:
+    order = np.argsort(packed)
+    key = packed[order]
+    rank, reach = np.empty(n, np.int64), min(8, length)
+    fresh = np.concatenate(([True], key[1:] != key[:-1])) if n else np.zeros(0, bool)
+    rank[order] = np.maximum.accumulate(np.where(fresh, np.arange(n), 0)) if n else rank
+    open_places = order[~(fresh & np.concatenate((fresh[1:], [True])))] if n else order
+    while reach < length and len(open_places):
         step = min(reach, length - reach)
-        ahead = np.zeros_like(rank)
-        ahead[: len(rank) - step] = rank[step:] + 1
-        rank, reach = np.unique(rank * (len(rank) + 2) + ahead, return_inverse=True)[1].astype(np.int64), reach + step
+        at = open_places + step
+        ahead = np.where(at < n, rank[np.minimum(at, n - 1)] + 1, 0)
+        group = rank[open_places]
+        order = np.argsort(key := group * (n + 2) + ahead)
+        places, key, group = open_places[order], key[order], group[order]
+        here = np.arange(len(places))
+        first = np.maximum.accumulate(np.where(np.concatenate(([True], group[1:] != group[:-1])), here, 0))
+        fresh = np.concatenate(([True], key[1:] != key[:-1]))
+        rank[places] = group + np.maximum.accumulate(np.where(fresh, here, 0)) - first
+        open_places, reach = places[~(fresh & np.concatenate((fresh[1:], [True])))], reach + step
     return rank
 
 
