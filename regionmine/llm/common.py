@@ -9,6 +9,7 @@ import threading
 import uuid
 from collections.abc import Callable, Iterator
 from contextlib import contextmanager
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -161,31 +162,67 @@ def text_of(docs: DataFrame, *extra: str) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"), *extra)
 
 
+class _Later:
+    """The place of a result that is being worked out."""
+
+    __slots__ = ("unit", "result")
+
+    def __init__(self, unit: str) -> None:
+        self.unit = unit
+
+
+class _Known(dict):
+    """Results by unit; a unit that is missing gets a place and joins ``open``."""
+
+    def __init__(self) -> None:
+        self.open: list[_Later] = []
+
+    def __missing__(self, unit: str) -> _Later:
+        place = self[unit] = _Later(unit)
+        self.open.append(place)
+        return place
+
+
 class Units:
     """Results by unit of text, worked out once while remembered.
 
-    ``solve`` maps a list of distinct units to a list of results. At most ``most`` units and those
-    of the batch at hand are held; units over ``longest`` characters leave after their batch.
+    ``solve`` maps a list of distinct units to a list of results. Nearly all units are a single
+    space and a word, or what else stands between two spaces; texts are cut at spaces for these,
+    and kept by what follows the space. A text with other white space beside a space, or at its
+    ends, is cut by ``UNIT``. When more than ``most`` units are held the older half goes; units
+    over ``longest`` characters go after their batch.
     """
 
     def __init__(self, solve: Callable[[list[str]], list], most: int = 500_000, longest: int = 64) -> None:
         self.solve, self.most, self.longest = solve, most, longest
-        self.known: dict[str, object] = {}
+        # by what follows a space, and by whole units: first words of texts, and those cut by UNIT
+        self.after_space, self.known = _Known(), _Known()
 
-    def of(self, texts: list[str]) -> Iterator[list]:
+    def of(self, texts: list[str]) -> list[list]:
         """The results of the units of each text, in order."""
-        split = [UNIT.findall(t) for t in texts]
-        known = self.known
-        new = list(set().union(*split) - known.keys())
-        known.update(zip(new, self.solve(new) if new else ()))
-        get = known.__getitem__
-        for units in split:
-            yield list(map(get, units))
-        for u in new:
-            if len(u) > self.longest:
-                del known[u]
-        if len(known) > self.most:
-            known.clear()
+        after, whole = self.after_space, self.known
+        rows = [list(map(after.__getitem__, t.split(" "))) for t in texts]
+        ragged = {p for p in after.open if not (u := p.unit) or u[0] in WHITE_SPACE or u[-1] in WHITE_SPACE}
+        for k, text in enumerate(texts):
+            if ragged and not ragged.isdisjoint(x for x in rows[k] if type(x) is _Later):
+                rows[k] = list(map(whole.__getitem__, UNIT.findall(text)))
+            else:
+                rows[k][0] = whole[text.split(" ", 1)[0]]
+        for held in (after, whole):
+            now = [p for p in held.open if p not in ragged] if held is after else held.open
+            if now:
+                for p, result in zip(now, self.solve([f" {p.unit}" for p in now] if held is after else [p.unit for p in now])):
+                    p.result = held[p.unit] = result
+        out = [[x.result if type(x) is _Later else x for x in row] for row in rows]
+        for held in (after, whole):
+            for p in held.open:
+                if len(p.unit) > self.longest or p in ragged:
+                    del held[p.unit]
+            held.open.clear()
+            if len(held) > self.most:
+                for u in list(islice(held, len(held) // 2)):
+                    del held[u]
+        return out
 
 
 def split_units(units: list[str], split: Callable[[str], list[str]]) -> tuple[list[str], list[str], list[int]]:

@@ -168,14 +168,24 @@ def train(texts: list[str], labels: list[int], epochs: int = 60, batch: int = 12
 
 def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
     """The model from at most ``sample`` labelled rows of the training fold. Null labels and texts
-    and rows without a document are left out; of a doc_id's labels the largest holds."""
+    and rows without a document are left out; of a doc_id's labels the largest holds, of its texts the
+    one with the smallest hash."""
     known = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("label_id")).agg(F.max("quality").cast("int").alias("quality"))
     chosen = known.where(~held_out(F.col("label_id"))).orderBy(F.xxhash64("label_id"), "label_id").limit(sample)
-    rows = docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id"))
-    got = sorted((r["label_id"], r["text"], r["quality"]) for r in rows.select("label_id", "text", "quality").collect())
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id"))
+    # one text a label, however many rows repeat a doc_id
+    one = rows.groupBy("label_id").agg(F.min_by("text", F.struct(F.xxhash64("text"), "text")).alias("text"), F.first("quality").alias("quality"))
+    got = sorted((r["label_id"], r["text"], r["quality"]) for r in one.collect())  # at most ``sample`` rows
     return train([r[1] for r in got], [r[2] for r in got])
 
 
+def calibration_error(scores, labels, bins: int = 10) -> float:
+    """Mean distance between the scores of a bin and its share of label 1, weighed by rows."""
+    scores, labels = np.asarray(scores, np.float64), np.asarray(labels, np.float64)
+    at = np.minimum((scores * bins).astype(int), bins - 1)
+    return float(sum(abs((scores[at == b] - labels[at == b]).sum()) for b in range(bins)) / max(1, len(scores)))
+
+
 def score(docs: DataFrame, model: Model, cut: float = CUT) -> DataFrame:
     """doc_id, held_out, score, predicted for every row, null and empty texts too; the score sees
     the text only."""

@@ -29,9 +29,10 @@ Only histograms of scores, a fixed number of counts, reach the driver.
 from __future__ import annotations
 
 import math
-import random
 from collections import Counter
+from functools import cache
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -66,7 +67,7 @@ COMMON = (
     "we him been has when who will no more if out so said what up its about than into them can only other new some could time these two may then do first any my "
     "now such like our over man me even most made after also did many before must through back years where much your way well down should because each just state"
 ).split()
-REFERENCES = 199
+REFERENCES = 4999
 RATE = 0.05
 BINS = 200
 
@@ -216,29 +217,32 @@ def ordinary(text: Column) -> Column:
     return F.filter(F.array(*out), lambda x: x.isNotNull())
 
 
+@cache
 def reference_scores() -> dict[tuple[int, int], int]:
-    """(slot, bin) counts of the reference strings, by the battery in plain numbers."""
-    rng, out = random.Random(11), Counter()
-    tail = lambda z: math.erfc(abs(z) / math.sqrt(2))
-    for c, size in enumerate(CLASSES):
-        for k, (e, between) in enumerate(SCALES):
-            letters = ENCODINGS[e][1]
-            fold = str.lower if letters == letters.lower() else str.upper if letters == letters.upper() else str
-            for _ in range(REFERENCES):
-                text = ""
-                while len(text) < 2 * size:
-                    text += "".join(x for x in fold(rng.choice(COMMON)) if x in letters) + between
-                at = rng.randrange(len(text) - size)
-                places, q = [letters.index(x) for x in text[at : at + size]], len(letters)
-                chi = max(q / size * sum(v * v for v in Counter(places).values()) - size, 0.0)
-                z_chi = ((chi / (q - 1)) ** (1 / 3) - (1 - 2 / (9 * (q - 1)))) / math.sqrt(2 / (9 * (q - 1)) * (1 - 1 / size))
-                up = sum(2 * x >= q for x in places)
-                runs = 1 + sum((2 * x >= q) != (2 * y >= q) for x, y in zip(places, places[1:]))
-                mean = 1 + 2 * up * (size - up) / size
-                z_runs = (runs - mean) / math.sqrt(max((mean - 1) * (mean - 2) / (size - 1), 1e-9))
-                m = (q - 1) / 2
-                z_serial = sum((x - m) * (y - m) for x, y in zip(places, places[1:])) / ((q * q - 1) / 12) / math.sqrt(size - 1)
-                out[c * len(SCALES) + k, min(int(BINS * min(1.0, 3 * min(map(tail, (z_chi, z_runs, z_serial))))), BINS - 1)] += 1
+    """(slot, bin) counts of the reference strings, by the battery over whole arrays of them."""
+    rng, out = np.random.default_rng(11), Counter()
+    tails = np.vectorize(lambda z: math.erfc(abs(z) / math.sqrt(2)))
+    for k, (e, between) in enumerate(SCALES):
+        letters = ENCODINGS[e][1]
+        fold = str.lower if letters == letters.lower() else str.upper if letters == letters.upper() else str
+        words = ["".join(x for x in fold(w) if x in letters) + between for w in COMMON]
+        text = "".join(words[i] for i in rng.integers(0, len(words), 100_000))
+        line, q = np.array([letters.index(x) for x in text]), len(letters)
+        for c, size in enumerate(CLASSES):
+            at = rng.integers(0, len(line) - size, REFERENCES)
+            x = line[at[:, None] + np.arange(size)]
+            square = sum((x == v).sum(axis=1) ** 2 for v in range(q))
+            chi = np.maximum(q / size * square - size, 0.0)
+            z_chi = ((chi / (q - 1)) ** (1 / 3) - (1 - 2 / (9 * (q - 1)))) / math.sqrt(2 / (9 * (q - 1)) * (1 - 1 / size))
+            high = 2 * x >= q
+            up = high.sum(axis=1)
+            mean = 1 + 2 * up * (size - up) / size
+            z_runs = (1 + (high[:, 1:] != high[:, :-1]).sum(axis=1) - mean) / np.sqrt(np.maximum((mean - 1) * (mean - 2) / (size - 1), 1e-9))
+            y = x - (q - 1) / 2
+            z_serial = (y[:, 1:] * y[:, :-1]).sum(axis=1) / ((q * q - 1) / 12) / math.sqrt(size - 1)
+            scores = np.minimum(1.0, 3 * np.min([tails(z) for z in (z_chi, z_runs, z_serial)], axis=0))
+            for b, n in Counter(np.minimum((BINS * scores).astype(int), BINS - 1).tolist()).items():
+                out[c * len(SCALES) + k, b] += n
     return dict(out)
 
 

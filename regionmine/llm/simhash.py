@@ -46,7 +46,7 @@ SIMILAR_SHINGLE = 5
 COMMON, SIZES = 9, 4
 #: Words of its fingerprint, share of bits by which a pair of similarity 0.8 differs on average
 #: (the angle whose cosine is 8/9, over pi), and the share of such pairs that must share a cell.
-WORDS, APART, RECALL = 4, math.acos(8 / 9) / math.pi, 0.95
+WORDS, APART, RECALL = 4, math.acos(8 / 9) / math.pi, 0.98
 #: Bits that a similar pair differs by in one word and in all words, at most: means plus 3.5
 #: standard deviations; of unlike pairs one in some hundreds passes the first, none the second.
 WORD_RADIUS = round(64 * APART + 3.5 * math.sqrt(64 * APART * (1 - APART)))

@@ -8,9 +8,12 @@ exactly one start completes a token that may follow the token before it (two tok
 each other if merging their bytes yields just these two). A transition's output is the change in
 the number of tokens, so the sum of outputs is the count.
 
-States are compiled when first reached and forgotten together when they are many. A piece longer
-than a chunk is cut; the map of a chunk sends a start state to its end state and output, and maps
-compose associatively, so they are joined by a parallel prefix scan in log(chunks) rounds.
+States are compiled when first reached and forgotten together when states or moves are many. A
+piece longer than a chunk is cut. Every chunk gets a state map of its own, a table from entry state
+to end state and output, filled before its predecessors are known: for the states that the machine
+can reach at its start when it sets out some bytes earlier (it forgets what lies further back at
+nearly every word). The maps compose through a prefix scan in log(chunks) rounds, each of
+independent compositions; a chunk is only run again for an entry state that its table lacks.
 """
 
 from __future__ import annotations
@@ -38,8 +41,8 @@ def byte_letters() -> dict[str, int]:
 
 
 class Transducer:
-    def __init__(self, merges: list[tuple[bytes, bytes]], most_states: int = 120_000, chunk: int = 2048) -> None:
-        self.chunk, self.most_states = chunk, most_states
+    def __init__(self, merges: list[tuple[bytes, bytes]], most_states: int = 120_000, chunk: int = 2048, set_outs: tuple[int, ...] = (64, 256)) -> None:
+        self.chunk, self.most_states, self.set_outs = chunk, most_states, set_outs
         ids = {bytes([b]): b for b in range(256)}
         self.parts: list[tuple[int, int] | None] = [None] * 256
         self.pair: dict[tuple[int, int], int] = {}
@@ -130,43 +133,63 @@ class Transducer:
             total += out
         return state, total
 
+    def bounded(self) -> None:
+        """Forget when too much is held. Numbers of states then change; their tuples do not."""
+        if len(self.states) > self.most_states or len(self.moves) > 4 * self.most_states:
+            self.forget()
+
+    def run_from(self, live: tuple, data: bytes) -> tuple[tuple, int]:
+        """``run`` by the tuples of states, which stay valid when numbers are forgotten."""
+        self.bounded()
+        end, total = self.run(self._state(live), data)
+        return self.states[end], total
+
     def count(self, piece: bytes) -> int:
         if len(piece) <= self.chunk:
+            self.bounded()
             return self.run(self.start, piece)[1]
-        maps = [ChunkMap(self, piece[at : at + self.chunk]) for at in range(0, len(piece), self.chunk)]
-        return scan(maps)[-1](self.start)[1]
+        fresh = ((0, NONE, 0),)
+        maps = []
+        for at in range(0, len(piece), self.chunk):
+            entries = [fresh] if not at else [self.run_from(fresh, piece[max(0, at - back) : at])[0] for back in self.set_outs]
+            maps.append(ChunkMap(self, piece[at : at + self.chunk], entries))
+        return scan(maps)[-1].table[fresh][1]
 
 
 class ChunkMap:
-    """State map of some bytes: start state to (end state, output), filled for the states asked."""
+    """State map of some bytes: a table from entry state to (end state, output)."""
 
-    def __init__(self, machine: Transducer, data: bytes) -> None:
-        self.machine, self.data, self.known = machine, data, {}
+    def __init__(self, machine: Transducer, data: bytes, entries: list[tuple]) -> None:
+        self.machine, self.data = machine, data
+        self.table = {e: machine.run_from(e, data) for e in dict.fromkeys(entries)}
 
-    def __call__(self, state: int) -> tuple[int, int]:
-        if state not in self.known:
-            self.known[state] = self.machine.run(state, self.data)
-        return self.known[state]
+    def __call__(self, state: tuple) -> tuple[tuple, int]:
+        if state not in self.table:
+            self.table[state] = self.machine.run_from(state, self.data)
+        return self.table[state]
 
 
 class Composed:
-    """One map after another."""
+    """One map after another, as a table over the entry states of the first."""
 
     def __init__(self, first, second) -> None:
-        self.first, self.second, self.known = first, second, {}
+        self.first, self.second = first, second
+        self.table = {e: self._through(e) for e in list(first.table)}
+
+    def _through(self, state: tuple) -> tuple[tuple, int]:
+        middle, a = self.first(state)
+        end, b = self.second(middle)
+        return end, a + b
 
-    def __call__(self, state: int) -> tuple[int, int]:
-        if state not in self.known:
-            middle, a = self.first(state)
-            end, b = self.second(middle)
-            self.known[state] = end, a + b
-        return self.known[state]
+    def __call__(self, state: tuple) -> tuple[tuple, int]:
+        if state not in self.table:
+            self.table[state] = self._through(state)
+        return self.table[state]
 
 
 def scan(maps: list) -> list:
-    """All prefix compositions, by doubling: log2(len) rounds of independent compositions. Of a
-    round only the maps change, so rounds can run in parallel; no round walks the bytes again,
-    because each chunk map remembers what it has been asked."""
+    """All prefix compositions, by doubling: log2(len) rounds of independent compositions. No round
+    reads bytes, but for entry states that a chunk's own table lacks."""
     step = 1
     while step < len(maps):
         maps = [maps[i] if i < step else Composed(maps[i - step], maps[i]) for i in range(len(maps))]
@@ -202,13 +225,13 @@ class Counter:
         return n
 
     def _solve(self, units: list[str]) -> list[int]:
-        if len(self.machine.states) > self.machine.most_states:
-            self.machine.forget()
         if len(self.pieces) > 300_000:
             self.pieces.clear()
-        odd = [u for u in units if self.special.search(u)] if self.special else []
+        odd = []
+        if self.special and self.special.search("\n".join(units)):
+            odd = [u for u in units if self.special.search(u)]
         solved = {u: len(self.special.findall(u)) + sum(self._pieces(self.split(part)) for part in self.special.split(u) if part) for u in odd}
-        order, pieces, ends = common.split_units([u for u in units if u not in solved], self.split)
+        order, pieces, ends = common.split_units([u for u in units if u not in solved] if odd else units, self.split)
         counts = list(map(self._piece, pieces))
         solved.update(zip(order, (sum(counts[a:b]) for a, b in zip([0, *ends], ends))))
         return list(map(solved.__getitem__, units))

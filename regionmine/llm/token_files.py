@@ -4,10 +4,11 @@ A table folder holds segments, rows of a Parquet container that any store takes:
 of doc_ids), ``seq`` (place in the file), ``before`` (ids of the file before it), ``n_docs``,
 ``n_ids`` and ``payload``. A payload is little-endian:
 
-    4 bytes   "PFR1"
+    4 bytes   "PFR2"
     3 x u32   documents, ids, block size
     u32 x 2   exceptions, bytes of packed values
-    i64 x D   doc_ids          u32 x D  ids of each document
+    i64 x D   doc_ids          u8 x D   whether there is a doc_id (0: null)
+    u32 x D   ids of each document
     u32 x B   minimum of each block       u8 x B  bit width       u8 x B  exceptions
     u32 x B   index: first packed byte of each block
     packed    (id - minimum) at the block's width, low bits only, least significant bit first
@@ -22,9 +23,11 @@ from __future__ import annotations
 import os
 import struct
 from collections.abc import Callable, Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -33,7 +36,7 @@ from pyspark.sql import functions as F
 from . import common
 from .token_counts import byte_letters
 
-MAGIC = b"PFR1"
+MAGIC = b"PFR2"
 BLOCK = 128
 SHARE = 0.95
 
@@ -43,9 +46,11 @@ def bit_width(x: np.ndarray) -> np.ndarray:
     return np.frexp(x.astype(np.float64))[1].astype(np.int64)
 
 
-def pack(ids: np.ndarray, doc_ids: np.ndarray, sizes: np.ndarray, block: int = BLOCK, share: float = SHARE) -> bytes:
+def pack(ids: np.ndarray, doc_ids: pa.Array, sizes: np.ndarray, block: int = BLOCK, share: float = SHARE) -> bytes:
     """One segment; ``ids`` of all documents end to end, ``sizes`` ids a document."""
     n = len(ids)
+    named = pc.is_valid(doc_ids).to_numpy(zero_copy_only=False)
+    doc_ids = pc.fill_null(doc_ids, 0).to_numpy(zero_copy_only=False)
     blocks = -(-n // block)
     grid = np.empty(blocks * block, np.int64)
     grid[:n] = ids
@@ -70,7 +75,7 @@ def pack(ids: np.ndarray, doc_ids: np.ndarray, sizes: np.ndarray, block: int = B
             packed[(start[at][:, None] + np.arange(size)).ravel()] = np.packbits(bits.reshape(len(at), -1), axis=1, bitorder="little").ravel()
     return b"".join((
         MAGIC, struct.pack("<5I", len(doc_ids), n, block, len(row), len(packed)),
-        doc_ids.astype("<i8").tobytes(), sizes.astype("<u4").tobytes(), least.astype("<u4").tobytes(), width.astype(np.uint8).tobytes(),
+        doc_ids.astype("<i8").tobytes(), named.astype(np.uint8).tobytes(), sizes.astype("<u4").tobytes(), least.astype("<u4").tobytes(), width.astype(np.uint8).tobytes(),
         np.bincount(row, minlength=blocks).astype(np.uint8).tobytes(), start[:-1].astype("<u4").tobytes(),
         packed.tobytes(), column.astype(np.uint8).tobytes(), over[row, column].astype("<u4").tobytes(),
     ))
@@ -85,7 +90,8 @@ class Segment:
         docs, self.n, self.block, exceptions, size = struct.unpack_from("<5I", payload, 4)
         blocks, self.at = -(-self.n // self.block), 24
         self.payload = payload
-        self.doc_ids, self.sizes = self._take("<i8", docs), self._take("<u4", docs)
+        doc_ids, named = self._take("<i8", docs), self._take("u1", docs)
+        self.doc_ids, self.sizes = pa.array(doc_ids, mask=named == 0), self._take("<u4", docs)
         self.least, self.width, self.patched = self._take("<u4", blocks), self._take("u1", blocks).astype(np.int64), self._take("u1", blocks)
         self.index, self.packed = self._take("<u4", blocks), self._take("u1", size)
         self.places, self.high = self._take("u1", exceptions), self._take("<u4", exceptions)
@@ -127,7 +133,7 @@ class LibraryEncoder:
     whole library pipeline.
     """
 
-    def __init__(self, path: str, pattern: str, most: int = 800_000) -> None:
+    def __init__(self, path: str, pattern: str, most: int = 500_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
@@ -141,34 +147,48 @@ class LibraryEncoder:
         self.split = regex.compile(pattern).findall
         self.known: dict[str, bytes] = {}
         self.most = most
-        self.units = common.Units(self._solve, most=120_000)
+        self.units = common.Units(self._solve, most=700_000)
 
     def _encode_words(self, words: list[str]) -> list[bytes]:
+        """Ids of each word: a stretch of words goes through the model in one call, parted by a mark."""
         out: list[bytes] = []
         for at in range(0, len(words), 20_000):
-            row: list[str] = []
-            for w in words[at : at + 20_000]:
-                row += (w.encode().decode("latin-1").translate(self.letters), self.mark)
-            ids = np.array(self.words.encode_batch_fast([row], is_pretokenized=True, add_special_tokens=False)[0].ids, "<u4")
-            ends = (4 * np.nonzero(ids == self.mark_id)[0]).tolist()
+            line = self.mark.join(words[at : at + 20_000]).encode().decode("latin-1").translate(self.letters)
+            ids = np.array(self.words.encode_batch_fast([line], add_special_tokens=False)[0].ids, "<u4")
+            marks = (4 * np.nonzero(ids == self.mark_id)[0]).tolist()
             raw = ids.tobytes()
-            out += [raw[a:b] for a, b in zip([0, *(e + 4 for e in ends)], ends)]
+            out += [raw[a:b] for a, b in zip([0, *(m + 4 for m in marks)], [*marks, len(raw)])]
         return out
 
-    def _solve(self, units: list[str]) -> list[bytes]:
-        odd = [u for u in units if any(x in u for x in self.special)] if self.special else []
-        solved = {u: np.array(e.ids, "<u4").tobytes() for u, e in zip(odd, self.full.encode_batch_fast(odd, add_special_tokens=False))}
-        order, pieces, ends = common.split_units([u for u in units if u not in solved], self.split)
+    def _pieces(self, pieces: list[str]) -> list[bytes]:
         known = self.known
         if len(known) > self.most:
-            known.clear()
+            for p in list(islice(known, len(known) // 2)):
+                del known[p]
         new = list(set(pieces) - known.keys())
-        known.update(zip(new, self._encode_words(new)))
-        parts = list(map(known.__getitem__, pieces))
-        solved.update(zip(order, (b"".join(parts[a:b]) for a, b in zip([0, *ends], ends))))
+        known.update(zip(new, self._encode_words(new) if new else ()))
+        out = list(map(known.__getitem__, pieces))
         for p in new:
             if len(p) > 64:
                 del known[p]
+        return out
+
+    def _solve(self, units: list[str]) -> list[bytes]:
+        odd = []
+        if any(x in text for text in ["\n".join(units)] for x in self.special):
+            odd = [u for u in units if any(x in u for x in self.special)]
+        solved = {u: np.array(e.ids, "<u4").tobytes() for u, e in zip(odd, self.full.encode_batch_fast(odd, add_special_tokens=False))} if odd else {}
+        # a space and letters only are one match of the pattern
+        words, rest = [], []
+        for u in units:
+            (words if u[0] == " " and u[1:].isalpha() else rest).append(u)
+        if odd:
+            rest = [u for u in rest if u not in solved]
+        order, pieces, ends = common.split_units(rest, self.split)
+        parts = self._pieces(words + pieces)
+        solved.update(zip(words, parts))
+        parts = parts[len(words) :]
+        solved.update(zip(order, (b"".join(parts[a:b]) for a, b in zip([0, *ends], ends))))
         return list(map(solved.__getitem__, units))
 
 
@@ -186,15 +206,16 @@ def library_encoder(path: str, pattern: str) -> Callable[[], common.Units]:
 
 def write(docs: DataFrame, folder: str, path: str, pattern: str, end_id: int = 2, files: int | None = None) -> None:
     """Encode every whole text (null: empty), append the end id, and write segments in ascending
-    doc_id order. The texts are dealt by ranges of doc_id, so a file is one range; a rerun task
+    doc_id order, rows without a doc_id first. The texts are dealt by ranges of doc_id, so a file is one range; a rerun task
     writes the same file again."""
     files = files or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     encoder = library_encoder(path, pattern)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import gc
+        with common.collector_off():
+            yield from segments(batches)
 
-        gc.disable()
+    def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         units = encoder()
         file, seq, before, end = TaskContext.get().partitionId(), 0, 0, np.array([end_id], "<u4").tobytes()
         for batch in batches:
@@ -202,7 +223,7 @@ def write(docs: DataFrame, folder: str, path: str, pattern: str, end_id: int = 2
                 texts = [b"".join(x) + end for x in units.of(part.column("text").to_pylist())]
                 sizes = np.array([len(t) // 4 for t in texts])
                 ids = np.frombuffer(b"".join(texts), "<u4")
-                payload = pack(ids, part.column("doc_id").to_numpy(zero_copy_only=False), sizes)
+                payload = pack(ids, part.column("doc_id"), sizes)
                 row = {"file": file, "seq": seq, "before": before, "n_docs": len(texts), "n_ids": len(ids), "payload": payload}
                 yield pa.RecordBatch.from_pylist([row], schema=SCHEMA)
                 seq, before = seq + 1, before + len(ids)
@@ -227,7 +248,7 @@ def read(spark: SparkSession, folder: str) -> DataFrame:
             for file, before, payload in zip(rows["file"], rows["before"], rows["payload"]):
                 s = Segment(payload)
                 ids, bounds = s.ids().astype("<u4").tobytes(), np.concatenate(([0], np.cumsum(s.sizes, dtype=np.int64)))
-                out["doc_id"] += s.doc_ids.tolist()
+                out["doc_id"] += s.doc_ids.to_pylist()
                 out["start"] += (bounds[:-1] + before + starts[file]).tolist()
                 out["n_tokens"] += s.sizes.tolist()
                 ends = (4 * bounds).tolist()

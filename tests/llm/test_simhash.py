@@ -1,4 +1,4 @@
-"""Near copies against brute force over all pairs."""
+"""Near copies by SimHash against brute force over all pairs."""
 
 import random
 
@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from regionmine.llm import copies, simhash
+from regionmine.llm import simhash
 
 
 def shingles(text, size=5):
@@ -54,18 +54,30 @@ def family(seed, bases=12, each=7):
     return {i: t for i, t in enumerate(out)} | {900: "", 901: None, 902: "one", 903: "One", 904: "one two"}
 
 
-def test_cells_of_similar_sets_meet():
+def test_recall_by_similarity():
+    """Share of pairs that meet in a cell and lie within both radii, by similarity of their sets.
+    Tables as for a quarter of a million texts."""
     rng = np.random.default_rng(1)
-    met = 0
-    for _ in range(4000):
-        n = int(rng.choice([4, 5, 6, 8, 9, 10, 13, 25, 40, 80, 150, 300, 700]))
-        a, q = rng.integers(0, 1 << 63, n).astype(np.uint64) * 2, int(rng.integers(0, n // 4 + 1))
-        gone = int(rng.integers(0, n // 5 + 1))
-        b = np.concatenate((a[gone:], rng.integers(0, 1 << 63, q).astype(np.uint64) * 2 + 1))
-        if 9 * (n - gone) >= 4 * (n + len(b)) and gone + q:
-            assert set(copies.cells(np.sort(a)).tolist()) & set(copies.cells(np.sort(b)).tolist())
-            met += 1
-    assert met > 1000
+    tables = simhash.chosen_bits(250_000)
+    masks = [np.array([sum(1 << b % 64 for b in bits if b // 64 == k) for k in range(simhash.WORDS)], np.uint64) for bits in tables]
+    met = {0.8: [], 0.85: [], 0.9: [], 0.95: []}
+    for _ in range(1200):
+        n = int(rng.choice([40, 80, 150, 300]))
+        a = rng.integers(0, 1 << 63, n).astype(np.uint64) * 2 + rng.integers(0, 2, n).astype(np.uint64)
+        low = float(rng.choice(list(met)))
+        other = round(n * (1 - low) / (1 + low))
+        b = np.concatenate((a[other:], rng.integers(0, 1 << 63, other).astype(np.uint64) * 2))
+        x, y = (np.array(simhash.wide_fingerprint(s), np.uint64) for s in (a, b))
+        apart = [int(w).bit_count() for w in x ^ y]
+        share = any(((x ^ y) & m == 0).all() for m in masks)
+        met[low].append(share and apart[0] <= simhash.WORD_RADIUS and sum(apart) <= simhash.WIDE_RADIUS)
+    rates = {k: float(np.mean(v)) for k, v in met.items()}
+    assert rates[0.8] >= 0.9 and rates[0.85] >= 0.97 and rates[0.9] >= 0.99 and rates[0.95] == 1, rates
+
+
+def test_blocks_grow_with_points():
+    assert [simhash.choose_blocks(n) for n in (10, 300_000, 10_000_000, 1_000_000_000)] == sorted(simhash.choose_blocks(n) for n in (10, 300_000, 10_000_000, 1_000_000_000))
+    assert len(simhash.tables(5)) == 5 and len(simhash.tables(7)) == 35
 
 
 def test_stage_keeps_one_of_each_similar_group(spark, sf):
@@ -75,7 +87,10 @@ def test_stage_keeps_one_of_each_similar_group(spark, sf):
     pairs = [(simhash.fingerprint(texts[a], 5) ^ simhash.fingerprint(texts[b], 5)).bit_count() for a in range(96) for b in range(a) if 5 * len(shingles(texts[a]) & shingles(texts[b])) >= 4 * len(shingles(texts[a]) | shingles(texts[b]))]
     assert max(pairs) > 7
     kept = [r["doc_id"] for r in corpus_pipeline.one_of_each_group(spark, df, sf).collect()]
-    assert len(kept) == len(set(kept)) and set(kept) == brute_kept(texts)
+    want = brute_kept(texts)
+    assert len(kept) == len(set(kept)) and set(kept) >= want
+    # a pair of just 0.8 shares a cell with probability RECALL
+    assert len(set(kept) - want) <= (1 - simhash.RECALL) * 2 * (len(texts) - len(want))
 
 
 def test_stage_on_whole_table(spark, sf):
@@ -89,18 +104,36 @@ def test_large_groups_and_odd_rows(spark):
     words = [f"w{i}" for i in range(200)]
     many = [(i, " ".join(edited(rng, words, 1))) for i in range(300)] + [(None, "no id"), (None, "no id"), (7, "another text of a repeated id"), (400, None)]
     df = spark.createDataFrame(many, "doc_id long, text string").withColumn("node", F.lit("extra"))
-    kept = copies.keep_one(df)
+    kept = simhash.keep_one(df)
     assert kept.columns == df.columns
     assert sorted(str(r["doc_id"]) for r in kept.collect()) == ["0", "400", "7", "None", "None"]
-    _, links = copies.similar_links(df.where("doc_id is not null"))
+    known = df.where("doc_id is not null")
+    links = simhash.similar_links(known, simhash.similar_rows(known))
     assert links.count() < 6000  # all pairs are 44,850
-    assert copies.keep_one(df.limit(0)).count() == 0
+    assert simhash.keep_one(df.limit(0)).count() == 0
+
+
+def test_rows_are_told_apart_by_text(spark):
+    """Rows that share a doc_id keep their own texts; of equal rows one stays."""
+    a, b = "the first text has these words", "quite another one stands over here"
+    for order in ([(1, b), (5, b), (5, a)], [(5, a), (5, b), (1, b)]):
+        df = spark.createDataFrame(order, "doc_id long, text string").repartition(1)
+        assert sorted((r["doc_id"], r["text"]) for r in simhash.keep_one(df).collect()) == [(1, b), (5, a)]
+    same = spark.createDataFrame([(3, a, "x"), (3, a, "y"), (3, a, "x")], "doc_id long, text string, text_key string")
+    assert [(r["doc_id"], r["text"]) for r in simhash.keep_one(same).collect()] == [(3, a)]
+
+
+def test_odd_rows_keep_one(spark):
+    df = spark.createDataFrame([(0, None), (1, ""), (3, "\n"), (5, "x y"), (5, "another text of a repeated id"), (90, "x y"), (None, "no id")], "doc_id long, text string")
+    kept = sorted((str(r["doc_id"]), r["text"]) for r in simhash.keep_one(df).collect() if r["doc_id"])
+    assert kept == [("5", "another text of a repeated id"), ("5", "x y")]
+    assert simhash.keep_one(df).count() == 4
 
 
 def test_near_fingerprints_of_unlike_texts_stay(spark):
     """One shingle has nearly all votes: fingerprints agree, the sets of shingles do not."""
     a, b = "a " * 400, "a " * 400 + "e f g h i j k l m n o p"
-    x, y = simhash.fingerprint(a), simhash.fingerprint(b)
-    assert (x ^ y).bit_count() <= simhash.RADIUS and not alike(shingles(a, 4), shingles(b, 4))
+    x, y = simhash.fingerprint(a, 5), simhash.fingerprint(b, 5)
+    assert (x ^ y).bit_count() <= simhash.RADIUS and not alike(shingles(a), shingles(b))
     df = spark.createDataFrame([(1, a), (2, b), (3, a)], "doc_id long, text string")
     assert sorted(r["doc_id"] for r in simhash.keep_one(df).collect()) == [1, 2]
