@@ -47,6 +47,8 @@ COMMON, SIZES = 9, 4
 #: Words of its fingerprint, share of bits by which a pair of similarity 0.8 differs on average
 #: (the angle whose cosine is 8/9, over pi), and the share of such pairs that must share a cell.
 WORDS, APART, RECALL = 4, math.acos(8 / 9) / math.pi, 0.98
+#: Longs of the sketch of a set.
+SKETCH = 16
 #: Bits that a similar pair differs by in one word and in all words, at most: means plus 3.5
 #: standard deviations; of unlike pairs one in some hundreds passes the first, none the second.
 WORD_RADIUS = round(64 * APART + 3.5 * math.sqrt(64 * APART * (1 - APART)))
@@ -170,11 +172,12 @@ def links(points: DataFrame, radius: int = RADIUS, blocks: int | None = None) ->
     return a.join(b, met & _linked(radius)(F.col("a"), F.col("b"))).select("a", "b").distinct()
 
 
-def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None, details: DataFrame | None = None, possible: Callable[[Column, Column], Column] | None = None) -> DataFrame:
     """Links u, v of nodes that join all nodes which near pairs of a cell join.
 
     ``laid`` has cell, node and mark, what ``near`` compares; ``verify`` keeps the true ones of
-    pairs a, b. First every node meets the smallest and the largest of its cells; then only the
+    pairs a, b; ``possible`` compares two ``detail`` structs of the table ``details`` (by node), so that
+pairs which cannot be true are not even made. First every node meets the smallest and the largest of its cells; then only the
     nodes of a cell that are not connected by that meet one another. So a group of copies takes
     about two comparisons a node and cell, and no pair of different components is left out. Sides
     of joins are written tables: a cell with very many nodes can be split between tasks.
@@ -195,9 +198,13 @@ def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify:
     mixed = inner.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
     mixed = common.written(mixed.select(F.col("cell").alias("shared")), "mixed")
     inner = inner.join(mixed, inner["cell"] == mixed["shared"], "left_semi")
-    x, y = (inner.select(F.col("cell").alias(f"cell_{s}"), F.col("node").alias(s), F.col("mark").alias(f"mark_{s}"), F.col("root").alias(f"root_{s}")) for s in "ab")
-    unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b"))
-    rest = x.join(y, unlike & near(F.col("mark_a"), F.col("mark_b"))).select("a", "b").distinct()
+    if details is not None:
+        inner = common.written(inner.join(details.select(F.col("node").alias("known"), "detail"), F.col("node") == F.col("known")).drop("known"), "detailed")
+    x, y = (inner.select(*[F.col(c).alias(s if c == "node" else f"{c}_{s}") for c in inner.columns]) for s in "ab")
+    unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & near(F.col("mark_a"), F.col("mark_b"))
+    if details is not None:
+        unlike = unlike & possible(F.col("detail_a"), F.col("detail_b"))
+    rest = x.join(y, unlike).select("a", "b").distinct()
     rest = common.written(verify(common.written(rest, "near")) if verify else rest, "links")
     common.discard(laid.sparkSession, start, star, rest)
     return edges.unionByName(rest.select(F.col("a").alias("u"), F.col("b").alias("v")))
@@ -255,22 +262,39 @@ def node_of(hashes: np.ndarray) -> int:
     return _signed(xxhash.xxh64_intdigest(hashes.tobytes(), SEED + 1))
 
 
+def sketch(hashes: np.ndarray, longs: int = SKETCH) -> np.ndarray:
+    """Parities of the counts of hashes in 64 * ``longs`` buckets: sets that differ in k shingles have
+    sketches that differ in at most k bits."""
+    odd = np.bincount((hashes % np.uint64(64 * longs)).astype(np.int64), minlength=64 * longs) & 1
+    return np.packbits(odd.astype(bool), bitorder="little").view(np.int64)
+
+
+def possible(a: Column, b: Column) -> Column:
+    """Whether a pair with details n (size of the set), words and sketch can be similar: sizes and
+    sketches exclude no similar pair, fingerprints next to none."""
+    turned = lambda c, n: sum((F.bit_count(a[c][k].bitwiseXOR(b[c][k])) for k in range(n)), F.lit(0))
+    sized = (5 * a["n"] >= 4 * b["n"]) & (5 * b["n"] >= 4 * a["n"])
+    return sized & (turned("words", WORDS) <= WIDE_RADIUS) & (9 * turned("sketch", SKETCH) <= a["n"] + b["n"])
+
+
 def similar_rows(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
-    """doc_id, k1, k2 (hashes of the text), node (of the set of shingles), words (fingerprint)."""
+    """doc_id, k1, k2 (hashes of the text), node (of the set of shingles), and detail: n (its size),
+    words (fingerprint), sketch."""
     keyed = common.text_of(docs, *common.text_key(F.coalesce(F.col("text"), F.lit(""))))
 
     def make():
         def work(rows):
-            out = {c: rows[c] for c in ("doc_id", "k1", "k2")} | {"node": [], "words": []}
+            out = {c: rows[c] for c in ("doc_id", "k1", "k2")} | {"node": [], "detail": []}
             for t in rows["text"]:
                 h = shingle_hashes(t, size)
-                out["node"].append(node_of(np.unique(h)))
-                out["words"].append([_signed(w) for w in wide_fingerprint(h)])
+                distinct = np.unique(h)
+                out["node"].append(node_of(distinct))
+                out["detail"].append({"n": len(distinct), "words": [_signed(w) for w in wide_fingerprint(h)], "sketch": sketch(distinct)})
             return out
 
         return work
 
-    return common.arrow_map(keyed, make, "doc_id long, k1 long, k2 long, node long, words array<long>")
+    return common.arrow_map(keyed, make, "doc_id long, k1 long, k2 long, node long, detail struct<n:long,words:array<long>,sketch:array<long>>")
 
 
 def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
@@ -280,9 +304,9 @@ def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE)
     WIDE_RADIUS in all; each is then verified on the shingles. A pair of just 0.8 shares a cell
     with probability RECALL, more similar ones with more; copies often meet through others.
     """
-    nodes = common.written(rows.groupBy("node").agg(F.first("words").alias("words"), F.min("doc_id").alias("first_id")), "nodes")
-    each = [F.xxhash64(F.lit(k), *_bits_of("words", bits)) for k, bits in enumerate(chosen_bits(nodes.count()))]
-    laid = nodes.select("node", F.explode(F.array(*each)).alias("cell"), F.col("words")[0].alias("mark"))
+    nodes = common.written(rows.groupBy("node").agg(F.first("detail").alias("detail"), F.min("doc_id").alias("first_id")), "nodes")
+    each = [F.xxhash64(F.lit(k), *_bits_of("detail.words", bits)) for k, bits in enumerate(chosen_bits(nodes.count()))]
+    laid = nodes.select("node", F.explode(F.array(*each)).alias("cell"), F.col("detail.words")[0].alias("mark"))
 
     def sides(pairs: DataFrame, of: DataFrame, *columns: str) -> DataFrame:
         for s in "ab":
@@ -290,18 +314,15 @@ def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE)
         return pairs
 
     def verify(pairs: DataFrame) -> DataFrame:
-        apart = sum((F.bit_count(F.col("words_a")[k].bitwiseXOR(F.col("words_b")[k])) for k in range(WORDS)), F.lit(0))
-        pairs = common.written(sides(pairs, nodes, "words").where(apart <= WIDE_RADIUS).select("a", "b"), "candidates")
+        pairs = common.written(sides(pairs, nodes, "detail").where(possible(F.col("detail_a"), F.col("detail_b"))).select("a", "b"), "candidates")
         used = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
         wanted = common.written(nodes.join(used, "node", "left_semi").select(F.col("first_id").alias("wanted_id")).distinct(), "wanted")
         found = F.broadcast(wanted) if wanted.count() <= SHIPPED else wanted
         sets = common.written(shingle_sets(docs.join(found, docs["doc_id"].cast("long") == wanted["wanted_id"], "left_semi"), size), "sets")
-        sized = (5 * F.col("n_a") >= 4 * F.col("n_b")) & (5 * F.col("n_b") >= 4 * F.col("n_a"))
-        pairs = common.written(sides(pairs, sets, "n").where(sized).select("a", "b"), "sized")
         both = F.size(F.array_intersect("sh_a", "sh_b"))
         return sides(pairs, sets, "n", "sh").where(COMMON * both >= SIZES * (F.col("n_a") + F.col("n_b"))).select("a", "b")
 
-    return connected(laid, lambda a, b: F.bit_count(a.bitwiseXOR(b)) <= WORD_RADIUS, verify)
+    return connected(laid, lambda a, b: F.bit_count(a.bitwiseXOR(b)) <= WORD_RADIUS, verify, nodes, possible)
 
 
 def keep_one(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
