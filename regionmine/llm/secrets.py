@@ -17,8 +17,8 @@ the score: noise scores anywhere between 0 and 1, ordinary text next to 0.
 
 False discovery control: the hypothesis to reject is that a candidate is no secret. How ordinary
 strings of its length class and encoding score is taken from the table itself: each document gives
-one piece of its running text (long runs taken out), of a length class and place that follow from a
-hash of the text, written in each encoding. Some reference strings of common words stand beside
+one piece of its running text (long runs taken out); its length class, encoding and place follow
+from a hash of the text. Some reference strings of common words stand beside
 them, so that a small table has a scale too. A candidate's p-value is the share of ordinary
 strings that score as high. Per length class, because short strings give the tests little power,
 the step-up rule then picks the largest p-value at which the expected share of ordinary strings
@@ -198,23 +198,23 @@ def candidates(text: Column) -> Column:
 
 
 def ordinary(text: Column) -> Column:
-    """slot and bin of one piece of the running text in each scale; fewer if the text is short."""
-    plain = F.regexp_replace(text, RUN, " ")
-    of_hash = lambda salt, n: F.pmod(F.xxhash64(F.lit(salt), text), n)
-    size = F.element_at(F.array(*map(F.lit, CLASSES)), of_hash(1, F.lit(len(CLASSES))).cast("int") + 1)
-    out = []
+    """slot and bin of one piece of the running text: at most one a document, none if it is short."""
+    of_hash = lambda salt, n: F.pmod(F.xxhash64(F.lit(salt), text), n).cast("int")
+    size = F.element_at(F.array(*map(F.lit, CLASSES)), of_hash(1, F.lit(len(CLASSES))) + 1)
+    out = F.lit(None).cast("array<struct<slot:int,bin:int>>")
     for k, (e, between) in enumerate(SCALES):
         letters = ENCODINGS[e][1]
+        plain = F.regexp_replace(text, RUN, " ")
         cased = F.lower(plain) if letters == letters.lower() else F.upper(plain) if letters == letters.upper() else plain
         quoted = "".join("\\" + c if c in "+/-" else c for c in letters)
 
         def piece(s: Column) -> Column:
-            at = of_hash(2, F.greatest(F.length(s) - size + 1, F.lit(1))).cast("int") + 1
+            at = of_hash(2, F.greatest(F.length(s) - size + 1, F.lit(1))) + 1
             one = F.struct((_class(size) * len(SCALES) + k).alias("slot"), _bin(score(F.substring(s, at, size), F.lit(e))).alias("bin"))
-            return F.when(F.length(s) >= size, one)
+            return F.when(F.length(s) >= size, F.array(one))
 
-        out.append(common.bound(F.regexp_replace(cased, f"[^{quoted}]+", between), piece))
-    return F.filter(F.array(*out), lambda x: x.isNotNull())
+        out = F.when(of_hash(3, F.lit(len(SCALES))) == k, common.bound(F.regexp_replace(cased, f"[^{quoted}]+", between), piece)).otherwise(out)
+    return F.coalesce(out, F.array().cast("array<struct<slot:int,bin:int>>"))
 
 
 @cache
