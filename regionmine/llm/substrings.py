@@ -138,33 +138,40 @@ def truncated_ranks(data: np.ndarray, length: int) -> np.ndarray:
     return rank
 
 
-def _reaching_back(place: np.ndarray, lcp: np.ndarray, levels: int) -> np.ndarray:
-    """For each entry its common prefix with the nearest entry before it of smaller place (0 if
+def _reaching_back(place: np.ndarray, lcp: np.ndarray, levels: int, of: np.ndarray) -> np.ndarray:
+    """For the entries ``of`` the common prefix with the nearest entry before of smaller place (0 if
     none): blocks of entries with larger places are stepped over by powers of two, least common
     prefix on the way."""
-    n = len(place)
+    prefix = lcp[of]
+    near = np.maximum(of - 1, 0)
+    far = np.nonzero((prefix > 0) & (place[near] > place[of]))[0]  # the neighbour does for the others
+    prefix[(of == 0) | (place[near] == place[of])] = 0
+    if not len(far):
+        return prefix
     smallest, shared = [place], [lcp]
     for k in range(levels):
-        step = 1 << k
         for held in (smallest, shared):
             x = held[-1].copy()
-            np.minimum(x[step:], held[-1][:-step], out=x[step:])
+            np.minimum(x[1 << k :], held[-1][: -(1 << k)], out=x[1 << k :])
             held.append(x)
-    at, prefix = np.arange(n) - 1, lcp.copy()
+    own, at, found = place[of[far]], of[far] - 1, prefix[far]
     for k in reversed(range(levels + 1)):
         here = np.maximum(at, 0)
-        over = (at - (1 << k) >= -1) & (smallest[k][here] > place) & (prefix > 0)
-        prefix[over] = np.minimum(prefix[over], shared[k][here[over]])
+        over = (at - (1 << k) >= -1) & (smallest[k][here] > own) & (found > 0)
+        found[over] = np.minimum(found[over], shared[k][here[over]])
         at[over] -= 1 << k
-    prefix[(at < 0) | (place[np.maximum(at, 0)] >= place)] = 0
+    found[(at < 0) | (place[np.maximum(at, 0)] >= own)] = 0
+    prefix[far] = found
     return prefix
 
 
-def previous_factors(place: np.ndarray, lcp: np.ndarray) -> np.ndarray:
-    """Longest previous factor of each suffix. ``place`` holds the suffixes' positions in suffix
-    order, ``lcp`` each one's common prefix with the one before it: the longer prefix shared with
-    the nearest smaller position on either side."""
-    if not len(place):
+def previous_factors(place: np.ndarray, lcp: np.ndarray, of: np.ndarray | None = None) -> np.ndarray:
+    """Longest previous factor of each suffix, or of the entries ``of``. ``place`` holds the suffixes'
+    positions in suffix order, ``lcp`` each one's common prefix with the one before it: the longer
+    prefix shared with the nearest smaller position on either side."""
+    n = len(place)
+    of = np.arange(n) if of is None else of
+    if not len(of):
         return np.zeros(0, np.int64)
     # no block needs to span more than a stretch of suffixes with anything in common
     edges = np.nonzero(np.concatenate((lcp <= 0, [True])))[0]
@@ -172,7 +179,9 @@ def previous_factors(place: np.ndarray, lcp: np.ndarray) -> np.ndarray:
     back = lcp.copy()
     back[0] = 0
     ahead = np.concatenate((lcp[1:], [0]))[::-1]
-    return np.maximum(_reaching_back(place, back, levels), _reaching_back(place[::-1], ahead.copy(), levels)[::-1])
+    before = _reaching_back(place, back, levels, of)
+    after = _reaching_back(np.ascontiguousarray(place[::-1]), np.ascontiguousarray(ahead), levels, n - 1 - of)
+    return np.maximum(before, after)
 
 
 def repeated_starts(rank: np.ndarray, place: np.ndarray, length: int, all_copies: bool) -> np.ndarray:
@@ -184,8 +193,9 @@ def repeated_starts(rank: np.ndarray, place: np.ndarray, length: int, all_copies
     used = same | np.concatenate((same[1:], [False])) if len(rank) else same
     order, lcp = order[used], np.where(same[used], length, 0)
     reach = previous_factors(place[order], lcp)
-    if all_copies:
-        reach = np.maximum(reach, previous_factors(-place[order], lcp))
+    if all_copies:  # what is not repeated earlier may be repeated later
+        first = np.nonzero(reach < length)[0]
+        reach[first] = previous_factors(-place[order], lcp, first)
     out = np.zeros(len(rank), bool)
     out[order] = reach >= length
     return out

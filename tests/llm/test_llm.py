@@ -531,7 +531,7 @@ def test_repeats_come_from_previous_factors(monkeypatch):
     rank, place = np.array([3, 1, 3, 2, 1, 1]), np.array([5, 4, 3, 2, 1, 0])
     assert substrings.repeated_starts(rank, place, 200, True).tolist() == [True, True, True, False, True, True]
     assert substrings.repeated_starts(rank, place, 200, False).tolist() == [True, True, False, False, True, False]
-    monkeypatch.setattr(substrings, "previous_factors", lambda place, lcp: np.zeros(len(place), np.int64))
+    monkeypatch.setattr(substrings, "previous_factors", lambda place, lcp, of=None: np.zeros(len(place if of is None else of), np.int64))
     assert not substrings.repeated_starts(rank, place, 200, True).any()
 
 
