@@ -82,11 +82,44 @@ def unnest_dims(df: DataFrame, column: str = "embedding", dims: int = 64) -> Dat
     return df.select("*", *[F.element_at(column, i + 1).cast("double").alias(f"e{i}") for i in range(dims)])
 
 
+#: Rows of one class that may be ranked in one task.
+RANKED = 1_000_000
+
+
 def balanced(df: DataFrame, target: Column, key: str) -> DataFrame:
-    """As many rows of one class as of the other: the larger is thinned by hash rank."""
-    marked = df.withColumn("_c", target)
-    small = marked.groupBy("_c").count().agg(F.min("count")).first()[0] or 0
-    return marked.withColumn("_r", F.row_number().over(W.partitionBy("_c").orderBy(F.xxhash64(key), key))).where(F.col("_r") <= small).drop("_r", "_c")
+    """As many rows of one class as of the other: the larger is thinned by the hash of its key.
+    Hashes are cut into ranges and the ranges counted, again inside the range in which the wanted
+    count falls, until that range is small; only its rows are ranked, and ties go by key."""
+    marked = df.withColumn("_c", target).where(F.col("_c").isNotNull()).withColumn("_h", F.xxhash64(key))
+    sizes = {r["_c"]: r["count"] for r in marked.groupBy("_c").count().collect()}
+    if len(sizes) < 2:
+        return marked.drop("_c", "_h").limit(0)
+    small = min(sizes.values())
+    parts = []
+    for c, n in sizes.items():
+        rows = marked.where(F.col("_c") == F.lit(c))
+        if n == small:
+            parts.append(rows)
+            continue
+        low, high, wanted, held = -(1 << 63), 1 << 63, small, n
+        while held > RANKED and high - low > 4096:
+            width = (high - low) // 4096
+            inside = rows.where(F.col("_h").between(F.lit(low), F.lit(high - 1)))
+            cut = F.floor((F.col("_h") / 2 - F.lit(low) / 2) / F.lit(width / 2)).cast("int")
+            counts = dict(inside.groupBy(cut.alias("k")).count().collect())  # at most 4,097 numbers
+            edges = dict(inside.groupBy(cut.alias("k")).agg(F.min("_h")).collect())
+            for k in sorted(counts):
+                if wanted <= counts[k]:
+                    later = [edges[j] for j in sorted(edges) if j > k]
+                    low, high, held = edges[k], later[0] if later else high, counts[k]
+                    break
+                wanted -= counts[k]
+        ranked = rows.where(F.col("_h").between(F.lit(low), F.lit(high - 1))).withColumn("_r", F.row_number().over(W.partitionBy("_c").orderBy("_h", key)))
+        parts.append(rows.where(F.col("_h") < F.lit(low)).unionByName(ranked.where(F.col("_r") <= wanted).drop("_r")))
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.unionByName(part)
+    return out.drop("_c", "_h")
 
 
 def fraction(df: DataFrame, share: float, seed: int = 7) -> DataFrame:

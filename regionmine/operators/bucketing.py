@@ -16,29 +16,29 @@ def _numeric(c: str) -> Column:
     return F.when(~F.isnan(x), x)
 
 
-def value_starts(df: DataFrame, attr: str) -> DataFrame:
-    """See ``_value_starts``; the kept counts stay until the session ends or clears its cache."""
-    return _value_starts(df, attr)[0]
-
-
-def _value_starts(df: DataFrame, attr: str) -> tuple[DataFrame, DataFrame]:
-    """v, n, before: distinct values, their counts, and the rows with smaller values.
-
-    A value histogram, ranges of which are summed each in its task; only the totals of ranges are
-    added up in one place. No task sorts all values. The second frame is the kept one, to be freed.
-    """
-    hist = df.select(_numeric(attr).alias("v")).where("v is not null").groupBy("v").agg(F.count("*").alias("n"))
+def value_starts(df: DataFrame, attrs: list[str]) -> tuple[DataFrame, dict[int, int], DataFrame]:
+    """(k, v, n, before: distinct values of the k-th attribute, their counts, and the rows with
+    smaller values; rows of each attribute; the kept table, to be freed).
+
+    One value histogram of all attributes in one scan, ranges of which are summed each in its task;
+    only the totals of ranges (partitions x attributes numbers) are added up in one place. No task
+    sorts all values."""
+    stacked = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), _numeric(a).alias("v")) for k, a in enumerate(attrs)]))
+    hist = df.select(stacked.alias("x")).select("x.k", "x.v").where("v is not null").groupBy("k", "v").agg(F.count("*").alias("n"))
     parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     # kept, so that both uses see the same ranges
-    ranged = hist.repartitionByRange(parts, "v").withColumn("part", F.spark_partition_id()).persist(StorageLevel.MEMORY_AND_DISK)
-    totals = dict(ranged.groupBy("part").agg(F.sum("n")).collect())  # one number a range
-    base, before = [], 0
-    for k in range(max(totals, default=-1) + 1):
-        base.append(before)
-        before += totals.get(k, 0)
-    own = F.coalesce(F.sum("n").over(W.partitionBy("part").orderBy("v").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    start = F.get(F.lit(base or [0]).cast("array<bigint>"), F.col("part"))
-    return ranged.select("v", "n", (own + start).alias("before")), ranged
+    ranged = hist.repartitionByRange(parts, "k", "v").withColumn("part", F.spark_partition_id()).persist(StorageLevel.MEMORY_AND_DISK)
+    totals = {(r["k"], r["part"]): r["n"] for r in ranged.groupBy("k", "part").agg(F.sum("n").alias("n")).collect()}
+    rows: dict[int, int] = {}
+    bases = []
+    for k, part in sorted(totals):
+        bases.append((k, part, rows.get(k, 0)))
+        rows[k] = rows.get(k, 0) + totals[k, part]
+    base = F.lit(0).cast("bigint")
+    if bases:
+        base = F.element_at(F.create_map(*[x for k, part, n in bases for x in (F.lit(f"{k} {part}"), F.lit(n).cast("bigint"))]), F.concat_ws(" ", "k", "part"))
+    own = F.coalesce(F.sum("n").over(W.partitionBy("part", "k").orderBy("v").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    return ranged.select("k", "v", "n", (own + base).alias("before")), rows, ranged
 
 
 def make_cuts(df: DataFrame, attrs: list[str], n: int, method: str = "exact", error: float = 0.001, fraction: float = 0.01, given: dict | None = None, seed: int = 7) -> dict[str, list[float]]:
@@ -60,21 +60,18 @@ def make_cuts(df: DataFrame, attrs: list[str], n: int, method: str = "exact", er
         return make_cuts(df.sample(fraction=fraction, seed=seed), attrs, n, "exact")
     if method != "exact":
         raise ValueError(f"method is one of {METHODS}, not {method}")
-    out = {}
-    for a in attrs:
-        starts, held = _value_starts(df, a)
-        total = held.agg(F.sum("n")).first()[0] or 0
-        bucket = F.floor(F.col("before") * n / F.lit(max(total, 1))).cast("int")
-        firsts = starts.select(bucket.alias("b"), "v").groupBy("b").agg(F.min("v").alias("v")).orderBy("b").collect()  # at most n rows
-        held.unpersist()
-        out[a] = [r["v"] for r in firsts if r["b"] > 0]
-    return out
+    starts, rows, held = value_starts(df, attrs)
+    total = F.element_at(F.array(*[F.lit(max(rows.get(k, 0), 1)) for k in range(len(attrs))]), F.col("k") + 1)
+    bucket = F.floor(F.col("before") * n / total).cast("int")
+    firsts = starts.select("k", bucket.alias("b"), "v").groupBy("k", "b").agg(F.min("v").alias("v")).orderBy("k", "b").collect()  # at most n rows an attribute
+    held.unpersist()
+    return {a: [r["v"] for r in firsts if r["k"] == k and r["b"] > 0] for k, a in enumerate(attrs)}
 
 
 def bucket_of(c: str, cuts: list[float]) -> Column:
     """Bucket of a value: the number of cuts at or below it, by a balanced tree of comparisons
     (log2 of the cuts are evaluated). Null and NaN stay null."""
-    x = _numeric(c)
+    x = F.col(c).cast("double")
 
     def tree(lo: int, hi: int) -> Column:
         if lo == hi:
@@ -82,7 +79,7 @@ def bucket_of(c: str, cuts: list[float]) -> Column:
         mid = (lo + hi) // 2
         return F.when(x >= F.lit(float(cuts[mid])), tree(mid + 1, hi)).otherwise(tree(lo, mid))
 
-    return F.when(x.isNotNull(), tree(0, len(cuts)))
+    return F.when(x.isNotNull() & ~F.isnan(x), tree(0, len(cuts)))
 
 
 def assign(df: DataFrame, cuts: dict[str, list[float]]) -> DataFrame:

@@ -36,10 +36,16 @@ def range_pairs(hist: DataFrame, keys: tuple = ("task",)) -> DataFrame:
 
 
 def rect_lines(grid: DataFrame, rows: int) -> DataFrame:
-    """task, r1, r2, b, n, h: the grid collapsed to one list of columns for each pair of rows."""
-    pairs = grid.sparkSession.range(rows).alias("x").join(grid.sparkSession.range(rows).alias("y"), F.col("x.id") <= F.col("y.id"))
-    pairs = pairs.select(F.col("x.id").cast("int").alias("r1"), F.col("y.id").cast("int").alias("r2"))
-    return grid.join(F.broadcast(pairs), F.col("by").between(F.col("r1"), F.col("r2"))).groupBy("task", "r1", "r2", F.col("bx").alias("b")).agg(F.sum("n").alias("n"), F.sum("h").alias("h"))
+    """task, r1, r2, b, n, h: the grid collapsed to one list of columns for each pair of rows, as
+    differences of each column's running sums: a row a pair and column, no more."""
+    every = grid.select("task", "bx").distinct().crossJoin(F.broadcast(grid.sparkSession.range(rows).select(F.col("id").cast("int").alias("by"))))
+    filled = every.join(grid.select("task", "bx", "by", "n", "h"), ["task", "bx", "by"], "left").na.fill(0, ["n", "h"])
+    run = W.partitionBy("task", "bx").orderBy("by").rowsBetween(W.unboundedPreceding, W.currentRow)
+    sums = filled.select("task", "bx", "by", F.sum("n").over(run).alias("n"), F.sum("h").over(run).alias("h"))
+    low = sums.select("task", "bx", (F.col("by") + 1).alias("r1"), F.col("n").alias("n0"), F.col("h").alias("h0")).unionByName(every.select("task", "bx").distinct().select("task", "bx", F.lit(0).alias("r1"), F.lit(0).cast("bigint").alias("n0"), F.lit(0).cast("bigint").alias("h0")))
+    high = sums.select(F.col("task").alias("t"), F.col("bx").alias("b"), F.col("by").alias("r2"), "n", "h")
+    met = (F.col("task") == F.col("t")) & (F.col("bx") == F.col("b")) & (F.col("r1") <= F.col("r2"))
+    return low.join(high, met).select("task", "r1", "r2", "b", (F.col("n") - F.col("n0")).alias("n"), (F.col("h") - F.col("h0")).alias("h"))
 
 
 def rect_max_gain(grid: DataFrame, theta, rows: int) -> DataFrame:

@@ -80,7 +80,7 @@ OBJECTIVES = {"r": "l_returnflag = 'R'", "f": "l_linestatus = 'F'"}
 
 def grid_pairs_gsets(spark, d):
     items = _items(spark, d)
-    return grid.build_all(items, ATTRS, {k: F.expr(v) for k, v in OBJECTIVES.items()}, make_cuts(items, ATTRS, 6))
+    return grid.build_all(items, ATTRS, {k: F.expr(v) for k, v in OBJECTIVES.items()}, make_cuts(items, ATTRS, 6), method="gsets")
 
 
 def grid_pairs_dense(spark, d):

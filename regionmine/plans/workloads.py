@@ -15,7 +15,7 @@ from ..kernels.core import fraction, gain, stamp
 from ..operators import baselines, grid, mine, tree
 from ..operators.bucketing import make_cuts
 from ..sources import synth
-from ..sources.tables import load, wide
+from ..sources.tables import join_dimension, load, wide
 
 SCHEMA = "workload string, task string, param string, objective string, cls string, n bigint, h double, conf double, gain double, seconds double, calls int"
 
@@ -29,14 +29,12 @@ def _named(found: DataFrame, workload: str) -> DataFrame:
     return found.select(F.lit(workload).alias("workload"), "task", "param", "objective", "cls", "n", h.alias("h"), F.try_divide(h, F.col("n")).alias("conf"), F.col("gain").cast("double").alias("gain"), F.lit(None).cast("double").alias("seconds"), "calls")
 
 
-def _size(spark, d) -> int:
-    """20 x 20 grids where there are rows enough, else 8 x 8."""
-    return 20 if load(spark, d, "customer").count() >= 10_000 else 8
+SIDE = 20
 
 
 def w1(spark, d):
     """Balance and tenure => an urgent large order."""
-    c, n = features.customer_profile(spark, d), _size(spark, d)
+    c, n = features.customer_profile(spark, d), SIDE
     g = grid.build(c, "c_acctbal", "tenure", {"urgent": F.col("urgent")}, make_cuts(c, ["c_acctbal", "tenure"], n))
     rate = c.agg(F.avg(F.col("urgent").cast("int"))).first()[0] or 0.0
     above = str(round(min(1.0, rate * 1.1), 3))
@@ -53,7 +51,7 @@ def _union(frames: list[DataFrame]) -> DataFrame:
 
 def _triangle(spark, d, n=None):
     items = load(spark, d, "lineitem")
-    n = n or _size(spark, d)
+    n = n or SIDE
     return grid.build(items, "l_quantity", "l_extendedprice", {"gold": F.expr("l_extendedprice > 2000 * l_quantity and l_returnflag <> 'N'")}, make_cuts(items, ["l_quantity", "l_extendedprice"], n))
 
 
@@ -72,35 +70,77 @@ def w3(spark, d):
     return _union([_named(x, "w3") for x in out])
 
 
-def _timed(workload: str, n, h, objective: str, cls: str, param, theta=None, share=None):
+def _timed(task: str, n, h, objective: str, cls: str, param: str) -> tuple:
+    """One solve with its seconds, as a row without the workload."""
+    share, theta = (param, None) if objective == "purest" else (None, param)
     began = time.perf_counter()
     region, calls = mine.find(n, h, objective, cls, theta=theta, share=share)
     seconds = time.perf_counter() - began
     st = stamp(n, h, region)
-    return workload, f"spiral{n.shape[0]}", param, objective, cls, *st, gain(st, fraction(theta)) if theta is not None else None, seconds, calls
+    g = None if theta is None else float(gain(st, fraction(theta)))
+    return task, param, objective, cls, int(st[0]), float(st[1]), (float(st[1]) / st[0] if st[0] else None), g, seconds, int(calls)
 
 
-def _spiral(workload: str, sizes: list[int], cases: list[tuple], classes: list[str]):
+TIMED = SCHEMA.split(", ", 1)[1]
+
+
+def _spirals(spark: SparkSession, sizes: list[int], cases: list[tuple]) -> DataFrame:
+    """Every (objective, param, class) on spiral grids of every size: a Spark task a case, which
+    makes its grid and solves it."""
+    names = TIMED.replace("task string, ", "").split(", ")
+
+    def solve(batches):
+        import pandas as pd
+
+        for pdf in batches:
+            rows = [_timed(f"spiral{r.size_}", *synth.spiral(r.size_), r.objective, r.cls, r.param) for r in pdf.itertuples()]
+            yield pd.DataFrame(rows, columns=["task", *[x.split()[0] for x in names]])
+
+    every = [(i, size, *case) for i, (size, case) in enumerate((size, case) for size in sizes for case in cases)]
+    rows = spark.createDataFrame(every, "i int, size_ int, objective string, param string, cls string")
+    return rows.repartitionByRange(len(every), "i").mapInPandas(solve, TIMED)
+
+
+def _lineitem_grids(spark, d, sizes: list[int], cases: list[tuple]) -> DataFrame:
+    """The same on grids of line items; each grid is counted once and solved by a task a case."""
+    import pandas as pd
+
+    items, out = load(spark, d, "lineitem"), []
+    attrs = ["l_extendedprice", "l_shipdate_day"]
+    items = items.withColumn("l_shipdate_day", F.datediff("l_shipdate", F.lit("1995-01-01")))
+    for size in sizes:
+        g = grid.build(items, *attrs, {f"dear{size}": F.expr("l_extendedprice > 2000 * l_quantity")}, make_cuts(items, attrs, size, "sketch"))
+        cells = g.crossJoin(F.broadcast(spark.createDataFrame(cases, "objective string, param string, cls string")))
+
+        def solve(pdf: pd.DataFrame) -> pd.DataFrame:
+            n, h = grid.dense(pdf["bx"], pdf["by"], pdf["n"], pdf["h"])
+            one = pdf.iloc[0]
+            return pd.DataFrame([_timed(one["task"], n, h, one["objective"], one["cls"], one["param"])], columns=[x.split()[0] for x in TIMED.split(", ")])
+
+        out.append(cells.groupBy("task", "objective", "param", "cls").applyInPandas(solve, TIMED))
+    return _union(out)
+
+
+def _sized(workload: str, sizes: list[int], cases: list[tuple], real: list[int] = ()):
+    """``cases``: (objective, params, classes); ``real``: sizes of grids of line items."""
+    each = [(objective, p, cls) for objective, params, classes in cases for p in params for cls in classes]
+
     def query(spark, d):
-        rows = []
-        for size in sizes:
-            n, h = synth.spiral(size)
-            for objective, values in cases:
-                for v in values:
-                    for cls in classes:
-                        rows.append(_timed(workload, n, h, objective, cls, v, **({"share": v} if objective == "purest" else {"theta": v})))
-        return _rows(spark, rows)
+        found = _spirals(spark, sizes, each)
+        if real:
+            found = found.unionByName(_lineitem_grids(spark, d, list(real), each))
+        return found.select(F.lit(workload).alias("workload"), *[x.split()[0] for x in TIMED.split(", ")])
 
     return query
 
 
 SHARES, CONFIDENCES = ("1/10", "1/2", "9/10"), ("1/2", "7/10", "9/10")
-#: Sizes of the timed grids; ``bench`` runs the experiments' full lists.
-w5 = _spiral("w5", [10, 20], [("purest", SHARES)], ["rect"])
-w6 = _spiral("w6", [10, 20], [("widest", CONFIDENCES)], ["rect"])
-w8 = _spiral("w8", [20, 100, 200], [("max_gain", ("1/10", "1/2", "9/10"))], ["xmono"])
-w9 = _spiral("w9", [20, 40], [("purest", SHARES), ("widest", CONFIDENCES)], ["xmono"])
-w10 = _spiral("w10", [10, 20, 30], [("purest", ("1/2",)), ("widest", ("7/10",))], ["rect", "xmono"])
+SIDES = [20, 40, 60, 80, 100]
+w5 = _sized("w5", SIDES, [("purest", SHARES, ["rect"])], [20, 60])
+w6 = _sized("w6", SIDES, [("widest", CONFIDENCES, ["rect"])], [20, 60])
+w8 = _sized("w8", [20, 50, 100, 200, 500, 1000], [("max_gain", ("1/10", "1/2", "9/10"), ["xmono"])])
+w9 = _sized("w9", SIDES, [("purest", SHARES, ["xmono"]), ("widest", CONFIDENCES, ["xmono"])], [20, 60])
+w10 = _sized("w10", SIDES, [("purest", ("1/2",), ["rect", "xmono"]), ("widest", ("7/10",), ["rect", "xmono"])], [20, 60])
 
 
 def w4(spark, d):
@@ -113,17 +153,21 @@ def w4(spark, d):
 
 
 def w7(spark, d):
-    """Number of hull regions and how dense their stamps lie, on the spiral and on real grids."""
-    rows = []
-    grids = {f"spiral{s}": synth.spiral(s) for s in (10, 20, 40)}
-    for task, (n, h) in grids.items():
-        s = hull.Searcher(n, h)
+    """Number of hull regions (param) and how dense their stamps lie (conf), on the spiral, on line
+    items and on customers and orders. One task a grid."""
+    synth.register(spark)
+    grids = [spark.read.format("spiral").option("n", size).load() for size in (10, 20, 40)]
+    c = features.customer_profile(spark, d)
+    grids += [_triangle(spark, d), _triangle(spark, d, 40), grid.build(c, "c_acctbal", "tenure", {"urgent": F.col("urgent")}, make_cuts(c, ["c_acctbal", "tenure"], SIDE))]
+
+    def solve(task, n, h):
         began = time.perf_counter()
-        c = hull.corners(s)
-        rows.append(("w7", task, len(c), "corners", "xmono", n.sum(), h.sum(), hull.density(c), time.perf_counter() - began, s.calls))
-    real = mine.hull_corners(_triangle(spark, d)).groupBy("task").agg(F.count("*").alias("k"), F.max("n").alias("n"), F.max("h").alias("h"))
-    real = real.select(F.lit("w7").alias("workload"), "task", F.col("k").cast("string").alias("param"), F.lit("corners").alias("objective"), F.lit("xmono").alias("cls"), "n", F.col("h").cast("double").alias("h"), F.try_divide(F.col("h").cast("double"), F.col("n")).alias("conf"), F.lit(None).cast("double").alias("gain"), F.lit(None).cast("double").alias("seconds"), F.lit(None).cast("int").alias("calls"))
-    return _rows(spark, rows).unionByName(real)
+        s = hull.Searcher(n, h)
+        held = hull.corners(s)
+        return [("w7", task, str(len(held)), "corners", "xmono", int(n.sum()), float(h.sum()), hull.density(held), None, time.perf_counter() - began, s.calls)]
+
+    each = [g.withColumn("task", F.concat("task", F.lit(f"#{i}"))) for i, g in enumerate(grids)]
+    return mine.solve_all(_union(each), solve, SCHEMA).withColumn("task", F.split("task", "#")[0])
 
 
 def w11(spark, d):
@@ -134,21 +178,27 @@ def w11(spark, d):
 
 
 def w12(spark, d):
-    """Vectors: all 2,016 pairs of 64 dimensions, weak and planted targets, best pair by Gini."""
+    """Vectors: all 2,016 pairs of 64 dimensions, weak and planted targets. Best pair by Gini, then
+    a region tree of two levels over all pairs and a tree of cuts, on balanced classes; error on a
+    fifth of the rows that neither tree saw."""
     e = features.unnest_dims(load(spark, d, "embeddings"))
     dims = [f"e{i}" for i in range(64)]
     cuts = make_cuts(e, dims, 8, "sketch")
     out = []
     for name, target in (("label", F.col("label") < 5), ("planted", F.col("e0") + F.col("e1") > 0)):
         rows = features.balanced(e.withColumn("good", target), F.col("good"), "vec_id")
-        found = mine.best_pair(mine.best_splits(grid.build_dense(rows, dims, F.col("good"), cuts), "gini", "xmono", "both", "bound"))
-        out.append(found.select(F.lit("w12").alias("workload"), F.concat(F.lit(f"{name}:"), "task").alias("task"), F.round("impurity", 6).cast("string").alias("param"), F.lit("gini").alias("objective"), "cls", "n", F.col("h"), F.try_divide("h", F.col("n")).alias("conf"), F.col("impurity").alias("gain"), F.lit(None).cast("double").alias("seconds"), F.lit(None).cast("int").alias("calls")))
-    return _union(out)
+        held = F.pmod(F.xxhash64("vec_id"), F.lit(5)) == 0
+        for kind, options in (("region", {"cls": "xmono"}), ("cut", {})):
+            t = tree.fit(rows.where(~held), dims, F.col("good"), split=kind, impurity="gini", cuts=cuts, max_depth=2, purity=0.95, **options)
+            root, (total, error) = t.nodes[0], t.evaluate(rows.where(held), F.col("good")).first()
+            leaf = next((n for n in t.nodes if n.node == 2), root)
+            out.append(("w12", f"{name}:{kind}:{root.attr_x},{root.attr_y}", f"leaves {sum(n.leaf for n in t.nodes)}", "error", "xmono" if kind == "region" else "cut", leaf.n, leaf.h, error, 0, 0))
+    return _rows(spark, out)
 
 
 def _trees(spark, workload: str, rows: DataFrame, attrs: list[str], target, key: str, numeric=False, **options):
     out = []
-    found = tree.compare(rows, attrs, target, key, folds=3, numeric=numeric, **options)
+    found = tree.compare(rows, attrs, target, key, numeric=numeric, **options)
     total = rows.count()
     for kind in ("region", "cut"):
         out.append((workload, kind, f"leaves {found[kind + '_leaves']:.1f}", "error", kind, total, 0, found[kind], 0, 0))
@@ -156,17 +206,23 @@ def _trees(spark, workload: str, rows: DataFrame, attrs: list[str], target, key:
 
 
 def w12b(spark, d):
-    """Customers by profile => many orders: held-out error of region trees and of cut trees."""
+    """Customers by profile => a share of returned items in the top tenth: held-out error of region
+    trees and of cut trees over five folds."""
     c = features.customer_profile(spark, d)
-    top = c.agg(F.percentile_approx("orders", 0.9)).first()[0]
-    c = c.withColumn("top", F.col("orders") >= F.lit(top))
-    return _trees(spark, "w12b", c, ["tenure", "mean_price", "c_acctbal"], F.col("top"), "c_custkey", max_depth=2)
+    o, items = load(spark, d, "orders"), load(spark, d, "lineitem")
+    bought = join_dimension(items, o, items["l_orderkey"] == o["o_orderkey"], strategy="merge").groupBy(F.col("o_custkey").alias("k")).agg(
+        F.count("*").alias("items"), F.avg("l_discount").alias("mean_discount"), F.avg(F.when(F.col("l_returnflag") == "R", 1.0).otherwise(0.0)).alias("returned")
+    )
+    c = c.join(bought, c["c_custkey"] == bought["k"])
+    top = c.agg(F.percentile_approx("returned", 0.9, 10_000)).first()[0]
+    c = c.withColumn("top", F.col("returned") >= F.lit(top))
+    return _trees(spark, "w12b", c, ["tenure", "mean_price", "orders", "items", "mean_discount", "c_acctbal"], F.col("top"), "c_custkey", max_depth=2, purity=0.97)
 
 
 def w13(spark, d):
-    """Weeks: held-out squared error of regression trees on revenue, per million cents."""
+    """Weeks: held-out squared error of regression trees on revenue (millions) from ten measures."""
     w = features.weekly(spark, d).withColumn("y", F.col("revenue_cents") / 1e8)
-    return _trees(spark, "w13", w, ["items", "orders", "mean_qty", "mean_discount", "max_price"], "y", "week", True, max_depth=2, buckets=8)
+    return _trees(spark, "w13", w, ["week", "month", "year", "items", "orders", "customers", "mean_qty", "mean_discount", "mean_tax", "max_price"], "y", "week", True, max_depth=2, buckets=8)
 
 
 def w13b(spark, d):
@@ -175,20 +231,32 @@ def w13b(spark, d):
 
 
 def w14(spark, d):
-    """Basket rules between part types of an order."""
+    """Basket rules between part types and brands of an order."""
     items, part = load(spark, d, "lineitem"), load(spark, d, "part")
-    baskets = items.join(part, items["l_partkey"] == part["p_partkey"])
-    r = baselines.boolean_rules(baskets, "l_orderkey", "p_type", max(1, load(spark, d, "orders").count() // 50), 0.4, 3)
+    joined = join_dimension(items, part, items["l_partkey"] == part["p_partkey"])
+    baskets = joined.select("l_orderkey", F.explode(F.array("p_type", "p_brand")).alias("item"))
+    r = baselines.boolean_rules(baskets, "l_orderkey", "item", max(1, load(spark, d, "orders").count() // 50), 0.4, 3)
     return r.select(F.lit("w14").alias("workload"), F.concat_ws("=>", "lhs", "target").alias("task"), F.lit("0.4").alias("param"), F.lit("boolean").alias("objective"), F.lit("rule").alias("cls"), F.col("support").alias("n"), F.col("hit").cast("double").alias("h"), F.col("confidence").alias("conf"), F.lit(None).cast("double").alias("gain"), F.lit(None).cast("double").alias("seconds"), F.lit(None).cast("int").alias("calls"))
 
 
+def conditions(spark: SparkSession, d: str) -> dict:
+    """Some forty conditions on the wide relation: flags, segments, priorities, statuses, regions,
+    part types and brands, and two derived ones."""
+    out = {f"flag{v}": F.col("l_returnflag") == v for v in "ANR"} | {f"status{v}": F.col("l_linestatus") == v for v in "FO"} | {f"order{v}": F.col("o_orderstatus") == v for v in "FOP"}
+    for table, column in (("customer", "c_mktsegment"), ("orders", "o_orderpriority"), ("region", "r_name"), ("part", "p_type"), ("part", "p_brand")):
+        # a fixed, small domain of each column
+        values = [r[0] for r in load(spark, d, table).select(column).where(F.col(column).isNotNull()).distinct().orderBy(column).limit(12).collect()]
+        out |= {f"{column[2:]}{i}": F.col(column) == v for i, v in enumerate(values)}
+    return out | {"dear": F.col("l_extendedprice") > 2000 * F.col("l_quantity"), "late": F.datediff("l_shipdate", "o_orderdate") > 60}
+
+
 def w15(spark, d):
-    """Many attributes and conditions over the wide relation: every pair, every condition."""
-    rows = wide(spark, d).withColumn("day", F.datediff("l_shipdate", F.lit("1995-01-01")))
-    attrs = ["l_quantity", "l_extendedprice", "l_discount", "o_totalprice", "c_acctbal", "p_size", "p_retailprice", "s_acctbal", "day"]
-    flags = {f"flag{v}": F.col("l_returnflag") == v for v in "ANR"} | {f"status{v}": F.col("l_linestatus") == v for v in "FO"}
-    flags |= {f"segment{i}": F.col("c_mktsegment") == v for i, v in enumerate(("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY"))} | {"urgent": F.col("o_orderpriority") == "1-URGENT", "dear": F.col("l_extendedprice") > 2000 * F.col("l_quantity")}
-    g = grid.build_all(rows, attrs, flags, make_cuts(rows, attrs, 10, "sketch"))
+    """Many attributes and conditions over the wide relation: every pair of twelve attributes, every
+    condition, the twenty regions of largest gain."""
+    day = lambda c: F.datediff(c, F.lit("1995-01-01"))
+    rows = wide(spark, d).withColumns({"ship_day": day("l_shipdate"), "order_day": day("o_orderdate"), "unit_price": F.try_divide("l_extendedprice", "l_quantity")})
+    attrs = ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "o_totalprice", "c_acctbal", "p_size", "p_retailprice", "s_acctbal", "ship_day", "order_day", "unit_price"]
+    g = grid.build_all(rows, attrs, conditions(spark, d), make_cuts(rows, attrs, 10, "sketch"))
     return mine.top_rules(_named(mine.regions(g, "max_gain", "xmono", theta="1/2").where("gain > 0"), "w15").withColumn("status", F.lit("found")), 20).drop("status")
 
 
@@ -198,7 +266,9 @@ def w16(spark, d):
     talk = features.text(load(spark, d, "conversations"))
     pages = features.pages(load(spark, d, "pages"))
     events = load(spark, d, "events").withColumn("hour", F.hour("ts"))
-    out = []
+    items = features.text(load(spark, d, "benchmark"))
+    lengths = grid.histogram(items, "n_words", {"long": F.col("n_length") > 200}, make_cuts(items, ["n_words"], 6))
+    out = [lengths.select(F.lit("w16").alias("workload"), F.concat("task", F.lit("#"), "b").alias("task"), F.lit(None).cast("string").alias("param"), F.lit("histogram").alias("objective"), F.lit("range").alias("cls"), "n", F.col("h").cast("double").alias("h"), F.try_divide(F.col("h").cast("double"), F.col("n")).alias("conf"), *[F.lit(None).cast(t).alias(c) for c, t in (("gain", "double"), ("seconds", "double"), ("calls", "int"))])]
     for rows, a, b, name, target, n in ((docs, "n_chars", "n_words", "toxic", F.col("toxic") == 1, 6), (docs, "n_chars", "n_words", "quality", F.col("quality") == 1, 6), (talk, "turn", "n_length", "user", F.col("role") == "user", 8), (pages, "html_length", "links", "en", F.col("english"), 5), (events, "hour", "value", "purchase", F.col("event_type") == "purchase", 8)):
         out.append(_named(mine.regions(grid.build(rows, a, b, {name: target}, make_cuts(rows, [a, b], n)), "max_gain", "xmono", theta="1/2"), "w16"))
     return _union(out)
