@@ -73,6 +73,18 @@ class HullRegions(_ByTask):
                 yield task, k, *c.stamp
 
 
+class TopRegions(_ByTask):
+    def eval(self, row: Row, k: int, p: int, q: int, cls: str):
+        super().eval(row, k, p, q, cls)
+
+    def terminate(self):
+        if self.rows:
+            task, n, h = self.grid()
+            k, p, q, cls = self.args
+            for _, rank, intervals, *st in mine.secondary(task, n, h, k, "max_gain", cls, fraction(f"{p}/{q}"), None, "forbid"):
+                yield task, rank, intervals, int(st[0]), int(st[1])
+
+
 class BestSplit(_ByTask):
     def eval(self, row: Row, kind: str, cls: str):
         super().eval(row, kind, cls)
@@ -85,12 +97,14 @@ class BestSplit(_ByTask):
 
 
 def register(spark: SparkSession) -> None:
-    """bucket_of, in_region, max_gain_range; and over TABLE(grid) PARTITION BY (task): max_gain_region(p, q, cls), hull_regions(cls), best_split(kind, cls)."""
+    """bucket_of, in_region, max_gain_range; and over TABLE(grid) PARTITION BY (task): max_gain_region(p, q, cls), hull_regions(cls),
+    top_regions(k, p, q, cls), best_split(kind, cls)."""
     spark.udf.register("bucket_of", F.pandas_udf(bucket_of, "int"))
     spark.udf.register("in_region", F.pandas_udf(in_region, "boolean"))
     spark.udf.register("max_gain_range", F.pandas_udf(max_gain_range, "bigint"))
     spark.udtf.register("max_gain_region", F.udtf(MaxGainRegion, returnType="task string, intervals array<struct<bx:int,lo:int,hi:int>>, n bigint, h bigint, gain bigint"))
     spark.udtf.register("hull_regions", F.udtf(HullRegions, returnType="task string, rank int, n bigint, h bigint"))
+    spark.udtf.register("top_regions", F.udtf(TopRegions, returnType="task string, rank int, intervals array<struct<bx:int,lo:int,hi:int>>, n bigint, h bigint"))
     spark.udtf.register("best_split", F.udtf(BestSplit, returnType="task string, impurity double, n bigint, h bigint"))
 
 

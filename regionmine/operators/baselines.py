@@ -42,6 +42,19 @@ def fp_growth_rules(baskets: DataFrame, key: str, item: str, min_support: float,
     return FPGrowth(itemsCol="items", minSupport=min_support, minConfidence=min_confidence).fit(sets).associationRules
 
 
+def rect_naive(grid: DataFrame, theta) -> DataFrame:
+    """The rectangle of largest gain by trying all of them, cell by cell; a task a grid."""
+    from ..kernels import rects
+    from . import mine
+
+    def solve(task, n, h):
+        found = rects.naive(n, h, theta)
+        st = mine.stamp(n, h, found)
+        return [(task, "rect", "max_gain", str(theta), "found", mine._intervals(found), *st, mine._decimal(mine.gain(st, mine.fraction(theta))), 1)]
+
+    return mine.solve_all(grid, solve, mine.REGION)
+
+
 def cell_threshold(grid: DataFrame, theta) -> DataFrame:
     """All cells with confidence at least theta: often scattered."""
     return grid.where((F.col("n") > 0) & (gain("n", "h", theta) >= 0))

@@ -126,6 +126,23 @@ def sweep_join(corners: DataFrame, thetas: DataFrame) -> DataFrame:
     return scored.groupBy("task", "p", "q").agg(F.max(F.struct("gain", "n", "h")).alias("m")).select("task", "p", "q", "m.gain", "m.n", "m.h")
 
 
+def lookup(corners: DataFrame, thetas: DataFrame) -> DataFrame:
+    """The corner of largest gain for each threshold p/q as a range join: a corner is best between
+    the slopes of the hull's edges on its two sides, so a new threshold needs no search."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("task").orderBy(F.col("n").desc())
+    edges = corners.select("task", "n", "h", *[f(c).over(w).alias(f"{k}_{c}") for c in ("n", "h") for k, f in (("wide", F.lag), ("steep", F.lead))])
+    above = F.col("wide_n").isNull() | (F.col("p") * (F.col("wide_n") - F.col("n")) >= F.col("q") * (F.col("wide_h") - F.col("h")))
+    below = F.col("steep_n").isNull() | (F.col("p") * (F.col("n") - F.col("steep_n")) < F.col("q") * (F.col("h") - F.col("steep_h")))
+    return edges.join(F.broadcast(thetas), above & below).select("task", "p", "q", "n", "h")
+
+
+def collected(corners: DataFrame) -> DataFrame:
+    """task, corners: all corners of a grid in one row, by rising support."""
+    return corners.groupBy("task").agg(F.array_sort(F.collect_list(F.struct("n", "h", "slope"))).alias("corners"))
+
+
 def refined(grid: DataFrame, theta, factor="1/2", rounds: int = 3, cls: str = "xmono") -> DataFrame:
     def solve(task, n, h):
         b = hull.refine(n, h, theta, factor, rounds, cls)
@@ -145,35 +162,35 @@ def exact_stamps(grid: DataFrame, objective: str, theta=None, least: int | None
     return solve_all(grid, solve, "task string, objective string, n bigint, h bigint")
 
 
+def secondary(task: str, n, h, k: int, objective: str, cls: str, theta, least, mode: str) -> list[tuple]:
+    """(task, rank, intervals, n, h) of up to k regions of one grid; see ``top_k``."""
+    out, gone = [], np.zeros(n.shape, bool)
+    for rank in range(k):
+        live_n, live_h = np.where(gone, 0, n), np.where(gone, 0, h)
+        if objective == "max_gain" and mode == "forbid":
+            w = weights(live_n, live_h, fraction(theta)).astype(np.float64)
+            w[gone] = -4.0 * np.abs(w).sum() - 1
+            region = xmono.best(w) if cls == "xmono" else rects.best_sum(w) if cls == "rect" else hull.orthoconvex.best(w)
+            if any(gone[c, a : b + 1].any() for c, a, b in region):
+                break
+        else:
+            region, _ = find(live_n, live_h, objective, cls, theta, least)
+            if region is None:
+                break
+        st = stamp(live_n, live_h, region)
+        if st[0] == 0 or (theta is not None and gain(st, fraction(theta)) <= 0 and rank):
+            break
+        out.append((task, rank, _intervals(region), *st))
+        for c, a, b in region:
+            gone[c, a : b + 1] = True
+    return out
+
+
 def top_k(grid: DataFrame, k: int, objective: str = "max_gain", cls: str = "xmono", theta=None, least=None, mode: str = "forbid") -> DataFrame:
     """Secondary regions: find one, delete it, search again, up to k times. ``forbid`` gives the
     deleted cells a ruinous gain, so regions never share a cell; ``zero`` empties them, so that a
     later region may cross them."""
-
-    def solve(task, n, h):
-        out = []
-        for rank in range(k):
-            gone = n < 0
-            if objective == "max_gain" and mode == "forbid":
-                w = weights(np.where(gone, 0, n), h, fraction(theta)).astype(np.float64)
-                w[gone] = -4.0 * np.abs(w).sum() - 1
-                region = xmono.best(w) if cls == "xmono" else rects.best_sum(w) if cls == "rect" else hull.orthoconvex.best(w)
-                if any(gone[c, a : b + 1].any() for c, a, b in region):
-                    break
-            else:
-                region, _ = find(np.where(gone, 0, n), np.where(gone, 0, h), objective, cls, theta, least)
-                if region is None:
-                    break
-            live_n, live_h = np.where(gone, 0, n), np.where(gone, 0, h)
-            st = stamp(live_n, live_h, region)
-            if st[0] == 0 or (theta is not None and gain(st, fraction(theta)) <= 0 and rank):
-                break
-            out.append((task, rank, _intervals(region), *st))
-            for c, a, b in region:
-                n[c, a : b + 1] = -1
-        return out
-
-    return solve_all(grid, solve, f"task string, rank int, intervals {INTERVALS}, n bigint, h bigint")
+    return solve_all(grid, lambda task, n, h: secondary(task, n, h, k, objective, cls, theta, least, mode), f"task string, rank int, intervals {INTERVALS}, n bigint, h bigint")
 
 
 def best_splits(grid: DataFrame, kind: str = "entropy", cls: str = "orthoconvex", side: str = "both", strategy: str = "enumerate") -> DataFrame:

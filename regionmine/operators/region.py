@@ -81,3 +81,18 @@ def smooth(region):
 
 def save(found: DataFrame, path: str) -> None:
     found.write.mode("overwrite").partitionBy("task").parquet(path)
+
+
+def smoothed(found: DataFrame, grid: DataFrame) -> DataFrame:
+    """The regions with n and h of their smoothed outlines (smooth_n, smooth_h), by the grid's cells."""
+
+    def near(end: str):
+        at = lambda k: F.slice(F.transform("intervals", lambda i: i[end]), F.greatest(k, F.lit(1)), F.when(k < 1, 2).otherwise(3))
+        return F.transform("intervals", lambda i, k: F.element_at(F.array_sort(at(k)), F.floor(F.size(at(k)) / 2).cast("int") + 1))
+
+    ends = found.withColumns({"_lo": near("lo"), "_hi": near("hi")})
+    moved = ends.select("task", F.explode(F.transform("intervals", lambda i, k: F.struct(i["bx"].alias("bx"), F.get("_lo", k).alias("x"), F.get("_hi", k).alias("y")))).alias("i"))
+    moved = moved.select(F.col("task").alias("of"), F.col("i.bx").alias("column"), F.least("i.x", "i.y").alias("lo"), F.greatest("i.x", "i.y").alias("hi"))
+    inside = grid.join(moved, (F.col("task") == F.col("of")) & (F.col("bx") == F.col("column")) & F.col("by").between(F.col("lo"), F.col("hi")))
+    sums = inside.groupBy("of").agg(F.sum("n").alias("smooth_n"), F.sum("h").alias("smooth_h"))
+    return found.join(sums, found["task"] == sums["of"], "left").drop("of")

@@ -61,6 +61,55 @@ def frontier(grid: str, size: int, pick: str = "max") -> str:
     p as (select k, {pick}(t) as t from f where k > 0 group by k)"""
 
 
+def walked(name: str, spans: str, weight: str, size: int) -> str:
+    """CTEs: ``name`` has the region of largest weight by recursion over columns, as text."""
+    one = "w.bx || ':' || w.lo || '-' || w.hi"
+    return f""", {name}_w as (select bx, lo, hi, cast({weight} as hugeint) as g from {spans}),
+    {name}_f as (select w.bx, w.lo, w.hi, w.g as val, {one} as path from {name}_w w where w.bx = 0
+      union all
+      select w.bx, w.lo, w.hi, w.g + greatest(0, max(f.val)), case when max(f.val) > 0 then arg_max(f.path, f.val) || ' ' else '' end || {one}
+      from {name}_f f join {name}_w w on w.bx = f.bx + 1 and w.lo <= f.hi and f.lo <= w.hi where w.bx < {size} group by w.bx, w.lo, w.hi, w.g),
+    {name} as (select path, val from {name}_f order by val desc limit 1)"""
+
+
+def parts(name: str) -> str:
+    """The column intervals of a region that ``walked`` found."""
+    return f"(select split_part(i, ':', 1)::int as bx, split_part(split_part(i, ':', 2), '-', 1)::int as lo, split_part(i, '-', 2)::int as hi from {name}, unnest(string_split(path, ' ')) u(i))"
+
+
+def xmono_region(grid: str, size: int, sign: str = "2 * h - n") -> str:
+    """Region of largest gain with its support and hits; of equal gains the larger support."""
+    return f"with recursive {grid}{SPANS}, tt as (select sum(n) as t from d)" + walked("best", "v, tt", f"({sign}) * (t + 1) + n", size) + (
+        f" select (select path from best) as region, sum(v.n) as n, sum(v.h) as h, 2 * sum(v.h) - sum(v.n) as gain from {parts('best')} r join v on v.bx = r.bx and v.lo = r.lo and v.hi = r.hi"
+    )
+
+
+def swept(grid: str, size: int, steps: int, cls: str = "xmono", sides: tuple = (1,), value: str = "h", low: str = "0", high: str = "1") -> str:
+    """CTE ``stamps``: p, n, h of the region of largest gain for ``steps`` + 1 slopes from low to high;
+    side -1 asks for the fewest hits instead."""
+    out = f"with recursive {grid}{SPANS.replace('sum(z.h) as h', f'sum(z.{value}) as h')}, tt as (select sum(n) as t from d)"
+    found = []
+    for k, side in enumerate(sides):
+        gain = f"{side} * ({steps} * h - ({low} * {steps} + p * ({high} - {low})) * n)"
+        out += f", w{k} as (select p, bx, lo, hi, n, h, cast({gain} as hugeint) * (t + 1) + n as g from v, tt, range({steps + 1}) r(p))"
+        if cls == "xmono":
+            out += f""", f{k} as (select p, bx, lo, hi, struct_pack(val := g, n := n, h := h) as s from w{k} where bx = 0
+              union all
+              select w.p, w.bx, w.lo, w.hi, case when max(f.s.val) > 0 then struct_pack(val := w.g + max(f.s.val), n := w.n + arg_max(f.s.n, f.s.val), h := w.h + arg_max(f.s.h, f.s.val)) else struct_pack(val := w.g, n := w.n, h := w.h) end
+              from f{k} f join w{k} w on w.p = f.p and w.bx = f.bx + 1 and w.lo <= f.hi and f.lo <= w.hi where w.bx < {size} group by w.p, w.bx, w.lo, w.hi, w.g, w.n, w.h)"""
+        else:
+            out += f""", f{k} as (select p, bx, lo, hi, true as up, true as down, struct_pack(val := g, n := n, h := h) as s from w{k} where bx = 0
+              union all
+              select p, bx, lo, hi, up, down, arg_max(s, s.val) from (
+                select w.p, w.bx, w.lo, w.hi, f.up and w.hi >= f.hi as up, f.down and w.lo <= f.lo as down, struct_pack(val := w.g + f.s.val, n := w.n + f.s.n, h := w.h + f.s.h) as s
+                from f{k} f join w{k} w on w.p = f.p and w.bx = f.bx + 1 and w.lo <= f.hi and f.lo <= w.hi where (w.hi <= f.hi or f.up) and (w.lo >= f.lo or f.down)
+                union all
+                select w.p, w.bx, w.lo, w.hi, true, true, struct_pack(val := w.g, n := w.n, h := w.h) from (select distinct bx from f{k}) q join w{k} w on w.bx = q.bx + 1
+              ) where bx < {size} group by p, bx, lo, hi, up, down)"""
+        found.append(f"select p, {k} as side, arg_max(s, s.val) as s from f{k} group by p")
+    return out + f", stamps as (select p, side, s.n as n, s.h as h from ({' union all '.join(found)}))"
+
+
 #: Corners: stamps under no chord and on none, between the ends of slope 1 and slope 0.
 CORNERS = """, e1 as (select k, t from p order by t - k desc, k desc limit 1), e0 as (select k, t from p order by t desc, k desc limit 1),
     q as (select p.k, p.t from p, e0, e1 where p.k between e1.k and e0.k),
@@ -87,6 +136,57 @@ def split(kind: str) -> str:
     return f"select round(min(x), 9) as impurity from (select min(x) as x from ({up} select {value} as x from p s, {total}) union all select min(x) from ({down} select {value} as x from p s, {total}))"
 
 
+def purest_split(grid: str, size: int, kind: str, cls: str, steps: int = 400) -> str:
+    """The stamps of both hulls and the least impurity among them (CTE ``best``: x, n, h, rows, hits)."""
+    value = mean_impurity(kind, "s.n", "s.h", "u.n", "u.h")
+    return swept(grid, size, steps, cls, (1, -1)) + f", best as (select {value} as x, s.n, s.h, u.n as rows, u.h as hits from stamps s, (select sum(n) as n, sum(h) as h from d) u where s.n < u.n order by round(x, 12) limit 1)"
+
+
+def tree_root(attrs: list[str], cls: str) -> str:
+    """A tree of one split: the purest over all pairs of attributes."""
+    pairs = [(a, b) for i, a in enumerate(attrs) for b in attrs[i + 1 :]]
+    tried = " union all ".join(f"select * from ({purest_split(cells('lineitem', a, b, 8, TRIANGLE), 8, 'entropy', cls)} select * from best)" for a, b in pairs)
+    return f"with one as (select * from ({tried}) order by round(x, 12) limit 1) select 0 as depth, rows as n, hits as h, false as leaf from one union all select 1, n, h, true from one union all select 1, rows - n, hits - h, true from one"
+
+
+def small_tree(attrs: list[str], cut: bool) -> str:
+    """A tree of two levels whose splits are runs of one attribute's buckets, or cuts, by trying all."""
+    out = bucketed("lineitem", {a: a for a in attrs}, 8, f"({TRIANGLE}) as c") + ", n1 as (select * from b)"
+
+    def picked(k: int) -> str:
+        long = " union all ".join(f"select '{a}' as attr, {a} as x, c from n{k}" for a in attrs)
+        start = "x.x = (select min(x) from l{k} where attr = x.attr)".format(k=k) if cut else "true"
+        before = impurity("entropy", "th * 1.0 / tn")
+        return f""", l{k} as ({long}), g{k} as (select attr, x, count(*) as n, count(*) filter (where c) as h from l{k} group by 1, 2),
+        t{k} as (select count(*) as tn, count(*) filter (where c) as th from n{k}),
+        r{k} as (select x.attr, x.x as lo, y.x as hi, sum(z.n) as n, sum(z.h) as h from g{k} x join g{k} y on x.attr = y.attr and x.x <= y.x join g{k} z on z.attr = x.attr and z.x between x.x and y.x where {start} group by 1, 2, 3),
+        s{k} as (select * from (select r.*, tn, th, {mean_impurity('entropy', 'n', 'h', 'tn', 'th')} as m from r{k} r, t{k} where n < tn order by round(m, 12), attr, hi limit 1) where tn >= 50 and greatest(th * 1.0 / tn, 1 - th * 1.0 / tn) < 0.9 and {before} - m > 1e-9)"""
+
+    inside = "case s1.attr " + " ".join(f"when '{a}' then {a}" for a in attrs) + " end between s1.lo and s1.hi"
+    out += picked(1) + f", n2 as (select b.* from b, s1 where {inside}), n3 as (select b.* from b, s1 where not ({inside}))" + picked(2) + picked(3)
+    rows = ["select 0 as depth, tn as n, th as h, not exists (select 1 from s1) as leaf from t1"]
+    for k in (2, 3):
+        rows += [f"select 1, tn, th, not exists (select 1 from s{k}) from t{k} where tn > 0", f"select 2, n, h, true from s{k}", f"select 2, tn - n, th - h, true from s{k}"]
+    return f"with {out} " + " union all ".join(rows)
+
+
+def secondary(mode: str) -> str:
+    """Three regions, each found without the cells of those before."""
+    from .queries import TWO
+
+    out = f"with recursive {cells('lineitem', 'l_quantity', 'l_extendedprice', 8, TWO)}, tt as (select sum(n) as t from d), d0 as (select *, false as gone from d)"
+    rows = []
+    for k in range(3):
+        out += f", v{k} as (select x.bx, x.by_ as lo, y.by_ as hi, sum(z.n) as n, sum(z.h) as h, bool_or(z.gone) as gone from d{k} x join d{k} y on x.bx = y.bx and x.by_ <= y.by_ join d{k} z on z.bx = x.bx and z.by_ between x.by_ and y.by_ group by 1, 2, 3)"
+        weight = "(2 * h - n) * (t + 1) + n"
+        out += walked(f"best{k}", f"v{k}, tt", f"case when gone then -1e15 else {weight} end" if mode == "forbid" else weight, 8)
+        out += f", sum{k} as (select sum(v.n) as n, sum(v.h) as h from {parts(f'best{k}')} r join v{k} v on v.bx = r.bx and v.lo = r.lo and v.hi = r.hi)"
+        out += f", d{k + 1} as (select d.bx, d.by_, " + ", ".join(f"case when d.gone or r.bx is not null then 0 else d.{c} end as {c}" for c in "nh") + f", d.gone or r.bx is not null as gone from d{k} d left join {parts(f'best{k}')} r on r.bx = d.bx and d.by_ between r.lo and r.hi)"
+        met = " and ".join(["n > 0", *[f"(select 2 * h - n > 0 from sum{j})" for j in range(1, k + 1)]])
+        rows.append(f"select {k} as rank, {f'(select path from best{k}) as region, ' if mode == 'forbid' else ''}n, h from sum{k} where {met}")
+    return out + " " + " union all ".join(rows)
+
+
 def orthoconvex_gain(grid: str, size: int, weight: str) -> str:
     """Recursion with two flags: the top may still rise, the bottom may still fall."""
     return f"""with recursive {grid}{SPANS}, w as (select bx, lo, hi, cast({weight} as bigint) as g from v),
@@ -102,6 +202,21 @@ def orthoconvex_gain(grid: str, size: int, weight: str) -> str:
     select max(val) as gain from f"""
 
 
+def orthoconvex_region(grid: str, size: int) -> str:
+    """The same with the region itself as text; of equal gains the larger support."""
+    one = "w.bx || ':' || w.lo || '-' || w.hi"
+    return f"""with recursive {grid}{SPANS}, tt as (select sum(n) as t from d), w as (select bx, lo, hi, n, h, cast(2 * h - n as hugeint) * (t + 1) + n as g from v, tt),
+    f as (select w.bx, w.lo, w.hi, true as up, true as down, struct_pack(val := w.g, n := w.n, h := w.h, path := {one}) as s from w where w.bx = 0
+      union all
+      select bx, lo, hi, up, down, arg_max(s, s.val) from (
+        select w.bx, w.lo, w.hi, f.up and w.hi >= f.hi as up, f.down and w.lo <= f.lo as down, struct_pack(val := w.g + f.s.val, n := w.n + f.s.n, h := w.h + f.s.h, path := f.s.path || ' ' || {one}) as s
+        from f join w on w.bx = f.bx + 1 and w.lo <= f.hi and f.lo <= w.hi where (w.hi <= f.hi or f.up) and (w.lo >= f.lo or f.down)
+        union all
+        select w.bx, w.lo, w.hi, true, true, struct_pack(val := w.g, n := w.n, h := w.h, path := {one}) from (select distinct bx from f) q join w on w.bx = q.bx + 1
+      ) where bx < {size} group by bx, lo, hi, up, down)
+    select s.path as region, s.n as n, s.h as h, 2 * s.h - s.n as gain from (select arg_max(s, s.val) as s from f)"""
+
+
 def rule(lhs: str, rhs: str) -> str:
     return f"""select total, support, hit, support / total as share, hit / support as confidence, hits / total as base_rate, (hit / support) / (hits / total) as lift from
     (select count(*) as total, count(*) filter (where {lhs}) as support, count(*) filter (where ({lhs}) and ({rhs})) as hit, count(*) filter (where {rhs}) as hits from lineitem)"""
@@ -121,7 +236,10 @@ GRID = f"with {QTY} select bx, by_ as by, n, h from g"
 
 
 def oracle_sql() -> dict[str, str]:
-    gain2 = xmono_gain(QTY, 8, "2 * h - n") + " select x as gain from m"
+    gain2 = xmono_region(QTY, 8)
+    rect = f"with {QTY}{rectangles()} select c1, c2, lo as r1, hi as r2, n, h from r"
+    widest, purest = " select n, h from stamps where 5 * h >= 3 * n order by n desc limit 1", " select n, h from stamps where 10 * n >= (select t from tt) order by h * 1.0 / n desc, n desc limit 1"
+    one_sweep = lambda cls: swept(QTY, 8, 50, cls) + " select p, 50 * h - p * n as gain from stamps"
     line = f"with {BALANCE}{runs('5 * h - n')}"
     rate = "(h * 1.0 / n)"
     flags = f"with {bucketed('lineitem', {'bx': 'l_quantity', 'by_': 'l_extendedprice'}, 8, 'l_returnflag')}"
@@ -140,14 +258,29 @@ def oracle_sql() -> dict[str, str]:
         "bucket_join": f"with {bucketed('lineitem', {'bx': 'l_quantity'}, 8, '1 as one')} select bx as b, count(*) as n from b group by 1",
         "grid_pivot": f"with {QTY} select by_ as by, " + ", ".join(f"sum(n) filter (where bx = {i}) as c{i}" for i in range(8)) + " from g group by 1",
         "range_gain": line + " select gain, n, h from s order by gain desc, n desc limit 1",
-        "range_widest": f"with {BALANCE}{runs('50 * h - 11 * n')} select coalesce(max(n), 0) as n from s where gain >= 0",
-        "range_purest": line + f" select round(max({rate}), 9) as confidence from s where n >= 200",
-        "rect_gain": f"with {QTY}{rectangles()} select max(2 * h - n) as gain from r",
-        "rect_widest": f"with {QTY}{rectangles()} select coalesce(max(n), 0) as n from r where 5 * h >= 3 * n",
-        "rect_purest": f"with {QTY}{rectangles()} select round(max({rate}), 9) as confidence from r where 10 * n >= (select sum(n) from g)",
+        "range_widest": f"with {BALANCE}{runs('50 * h - 11 * n')} select lo, hi, n, h from s where gain >= 0 order by n desc, lo limit 1",
+        "range_purest": line + f" select lo, hi, n, h from s where n >= 200 order by {rate} desc, n desc limit 1",
+        "rect_gain": rect + " order by 2 * h - n desc, n desc limit 1",
+        "rect_widest": rect + " where 5 * h >= 3 * n order by n desc, h desc limit 1",
+        "rect_purest": rect + f" where 10 * n >= (select sum(n) from g) order by {rate} desc, n desc limit 1",
         "xmono_gain": gain2, "xmono_gain_monotone": gain2, "xmono_gain_dense": gain2,
-        "xmono_gain_low": xmono_gain(QTY, 8, "n - 2 * h") + " select -x as gain from m",
-        "xmono_gain_y": xmono_gain(QTY.replace("by_: ", "").replace("x.i as bx, y.i as by_", "y.i as bx, x.i as by_"), 8, "2 * h - n") + " select x as gain from m",
+        "xmono_gain_low": xmono_region(QTY, 8, "n - 2 * h"),
+        "xmono_gain_y": xmono_region(cells("lineitem", "l_extendedprice", "l_quantity", 8, TRIANGLE), 8),
+        "xmono_smoothed": xmono_region(QTY, 8).split(" select (select path")[0] + f", p as (select * from {parts('best')}), near as (select bx, list(lo) over w as a, list(hi) over w as z from p window w as (order by bx rows between 1 preceding and 1 following)), "
+        "moved as (select bx, list_sort(a)[len(a) // 2 + 1] as x, list_sort(z)[len(z) // 2 + 1] as y from near) select (select sum(v.n) from p join v using (bx, lo, hi)) as n, (select sum(v.h) from p join v using (bx, lo, hi)) as h, sum(d.n) as smooth_n, sum(d.h) as smooth_h from moved m join d on d.bx = m.bx and d.by_ between least(x, y) and greatest(x, y)",
+        "xmono_binarised": "select n, h, gain from (" + xmono_region(cells("part", "p_partkey", "p_size", 8, "p_retailprice >= 950"), 8) + ")",
+        "xmono_sweep_qty": one_sweep("xmono"), "orthoconvex_sweep_qty": one_sweep("orthoconvex"),
+        "xmono_widest_qty": swept(QTY, 8, 2000) + widest, "xmono_purest_qty": swept(QTY, 8, 2000) + purest,
+        "orthoconvex_widest": swept(QTY, 8, 1000, "orthoconvex") + widest, "orthoconvex_purest": swept(QTY, 8, 1000, "orthoconvex") + purest,
+        "secondary_top3": secondary("forbid"), "secondary_zero": secondary("zero"),
+        "tree_root_xmono": tree_root(ATTRS[:3], "xmono"), "tree_root_orthoconvex": tree_root(ATTRS[:3], "orthoconvex"),
+        "cut_tree_nodes": small_tree(ATTRS[:3], True), "range_tree_nodes": small_tree(ATTRS[:3], False),
+        "best_pair": "select task, round(x, 9) as impurity, least(n, rows - n) as smaller from (" + " union all ".join(
+            f"select '{a},{b}=>f' as task, * from ({purest_split(cells('lineitem', a, b, 8, TRIANGLE), 8, 'gini', 'xmono')} select * from best)" for i, a in enumerate(ATTRS) for b in ATTRS[i + 1 :]
+        ) + ") order by round(x, 9), task limit 1",
+        "hull_collected": hull + " select string_agg(t || '/' || k, ' ' order by k) as corners from corner",
+        "spiral_grid": "with g as (select x.i as bx, y.i as by_, least(x.i, y.i, 19 - x.i, 19 - y.i) as k from range(20) x(i), range(20) y(i)), r as (select *, 19 - 2 * k as s, 400 - (20 - 2 * k) * (20 - 2 * k) as done, bx - k as c, by_ - k as u from g) "
+        "select bx, by_ as by, done + 1 + case when c = 0 then u when u = s then s + c when c = s then 2 * s + (s - u) else 3 * s + (s - c) end as h, true as n_in_bounds from r",
         "xmono_exact_widest": frontier(TINY, 4) + " select k as n, t as h from p where 4 * t >= k order by k desc limit 1",
         "xmono_exact_purest": frontier(TINY, 4) + " select k as n, t as h from p where k >= 60 order by t * 1.0 / k desc, k desc limit 1",
         "hull_vertices": hull + " select k as n, t as h from corner",
@@ -156,7 +289,7 @@ def oracle_sql() -> dict[str, str]:
         "hull_bracket": hull + ", o as (select k, t, 40 * t >= 9 * k as good from corner) select n, h, fail_n, fail_h from (select k as n, t as h from o where good order by k desc limit 1), (select k as fail_n, t as fail_h from o, (select max(k) as top from o where good) where k > top order by k limit 1)",
         "hull_sweep": frontier(TINY, 4) + " select i as p, max(50 * t - i * k) as gain from p, range(51) r(i) group by 1",
         "orthoconvex_gain": orthoconvex_gain(TINY, 4, "5 * h - n"),
-        "orthoconvex_gain_qty": orthoconvex_gain(QTY, 8, "2 * h - n"),
+        "orthoconvex_gain_qty": orthoconvex_region(QTY, 8),
         "cell_threshold": f"with {QTY} select bx, by_ as by, n, h from g where 2 * h >= n",
         "column_union": f"with {QTY}{SPANS} select bx, max(2 * h - n) as gain from v group by 1",
         "positive_bound": f"with {QTY} select sum(greatest(2 * h - n, 0)) as bound from g",
@@ -191,4 +324,4 @@ def oracle_sql() -> dict[str, str]:
         "side_stats": "select p_size between 10 and 20 as inside, count(*) as n, round(avg(p_retailprice), 6) as mean, round(var_pop(p_retailprice), 6) as variance, round(corr(p_retailprice, p_partkey), 6) as corr from part group by 1",
     }
     kernels = {f"range_gain_{k}": out["range_gain"] for k in ("linear", "quadratic", "cubic", "divide")}
-    return out | kernels | {"rect_gain_kernel": out["rect_gain"], "hull_widest_bisect": out["hull_widest"], "hull_sweep_join": out["hull_sweep"]}
+    return out | kernels | {"rect_gain_kernel": out["rect_gain"], "hull_widest_bisect": out["hull_widest"], "hull_sweep_join": out["hull_sweep"], "hull_lookup": out["hull_sweep"], "rect_gain_naive": out["rect_gain"]}

@@ -44,8 +44,20 @@ def _line(hist: DataFrame) -> DataFrame:
     return hist.select("task", F.col("b").alias("bx"), F.lit(0).alias("by"), "n", "h")
 
 
-def _value(found: DataFrame) -> DataFrame:
-    return found.select("objective", "n", "h")
+def _region():
+    """A region as text: column:low-high, by column."""
+    part = lambda i: F.concat_ws("", i["bx"].cast("string"), F.lit(":"), i["lo"].cast("string"), F.lit("-"), i["hi"].cast("string"))
+    return F.array_join(F.transform("intervals", part), " ").alias("region")
+
+
+def _rect(found: DataFrame) -> DataFrame:
+    """The corners of a rectangle, its support and hits."""
+    first, last = F.element_at("intervals", 1), F.element_at("intervals", -1)
+    return found.select(first["bx"].alias("c1"), last["bx"].alias("c2"), first["lo"].alias("r1"), first["hi"].alias("r2"), "n", "h")
+
+
+def _line_ends(found: DataFrame) -> DataFrame:
+    return found.select(F.element_at("intervals", 1)["bx"].alias("lo"), F.element_at("intervals", -1)["bx"].alias("hi"), "n", "h")
 
 
 def rule_stats_bool(spark, d):
@@ -127,40 +139,70 @@ def _range_kernel(kernel):
 
 
 def range_widest(spark, d):
-    return _value(mine.regions(_line(_balance(spark, d)), "widest", "range", theta="11/50")).select("n")
+    return _line_ends(mine.regions(_line(_balance(spark, d)), "widest", "range", theta="11/50"))
 
 
 def range_purest(spark, d):
-    return _value(mine.regions(_line(_balance(spark, d)), "purest", "range", least=200)).select("n", F.try_divide("h", "n").alias("confidence")).select(F.round("confidence", 9).alias("confidence"))
+    return _line_ends(mine.regions(_line(_balance(spark, d)), "purest", "range", least=200))
 
 
 def rect_gain(spark, d):
-    return native.rect_max_gain(_qty_grid(spark, d)[0], "1/2", 8).select("gain")
+    found = native.rect_max_gain(_qty_grid(spark, d)[0], "1/2", 8)
+    return found.select(F.col("lo").alias("c1"), F.col("hi").alias("c2"), "r1", "r2", "n", "h")
 
 
 def rect_gain_kernel(spark, d):
-    return mine.regions(_qty_grid(spark, d)[0], "max_gain", "rect", theta="1/2").select(F.col("gain").cast("long").alias("gain"))
+    return _rect(mine.regions(_qty_grid(spark, d)[0], "max_gain", "rect", theta="1/2"))
+
+
+def rect_gain_naive(spark, d):
+    return _rect(baselines.rect_naive(_qty_grid(spark, d)[0], "1/2"))
 
 
 def rect_widest(spark, d):
-    return mine.regions(_qty_grid(spark, d)[0], "widest", "rect", theta="3/5").select("n")
+    return _rect(mine.regions(_qty_grid(spark, d)[0], "widest", "rect", theta="3/5"))
 
 
 def rect_purest(spark, d):
-    return mine.regions(_qty_grid(spark, d)[0], "purest", "rect", share="1/10").select(F.round(F.try_divide("h", "n"), 9).alias("confidence"))
+    return _rect(mine.regions(_qty_grid(spark, d)[0], "purest", "rect", share="1/10"))
 
 
 def _xmono(kernel=None, theta="1/2", side="upper", cls="xmono"):
     def query(spark, d):
         found = mine.regions(_qty_grid(spark, d)[0], "max_gain", cls, theta=theta, kernel=kernel, side=side)
-        return found.select((2 * F.col("h") - F.col("n")).alias("gain"))
+        return found.select(_region(), "n", "h", (2 * F.col("h") - F.col("n")).alias("gain"))
 
     return query
 
 
 def xmono_gain_y(spark, d):
     flipped = _qty_grid(spark, d)[0].select("task", F.col("by").alias("bx"), F.col("bx").alias("by"), "n", "h")
-    return mine.regions(flipped, "max_gain", theta="1/2").select((2 * F.col("h") - F.col("n")).alias("gain"))
+    return mine.regions(flipped, "max_gain", theta="1/2").select(_region(), "n", "h", (2 * F.col("h") - F.col("n")).alias("gain"))
+
+
+def xmono_smoothed(spark, d):
+    """The region of largest gain and what is left of the gain once its outline is smoothed."""
+    g = _qty_grid(spark, d)[0]
+    return region.smoothed(mine.regions(g, "max_gain", theta="1/2"), g).select("n", "h", "smooth_n", "smooth_h")
+
+
+def xmono_binarised(spark, d):
+    """A numeric target cut in two and mined as a condition: the naive way, for comparison."""
+    p = load(spark, d, "part")
+    attrs = ["p_partkey", "p_size"]
+    g = grid.build(p, *attrs, {"dear": baselines.binarised("p_retailprice", 950.0)}, make_cuts(p, attrs, 8))
+    return mine.regions(g, "max_gain", theta="1/2").select("n", "h", (2 * F.col("h") - F.col("n")).alias("gain"))
+
+
+def _sweep_qty(cls):
+    def query(spark, d):
+        return mine.sweep(_qty_grid(spark, d)[0], THETAS, cls).select(_percent(), (50 * F.col("h")).alias("h50"), "n").select("p", (F.col("h50") - F.col("p") * F.col("n")).alias("gain"))
+
+    return query
+
+
+def _percent():
+    return F.expr("cast(cast(split(param, '/')[0] as int) * 50 div cast(coalesce(try_element_at(split(param, '/'), 2), '1') as int) as int)").alias("p")
 
 
 def xmono_exact_widest(spark, d):
@@ -196,8 +238,7 @@ THETAS = [f"{k}/50" for k in range(51)]
 
 def hull_sweep(spark, d):
     found = mine.sweep(_tiny_grid(spark, d), THETAS)
-    p = F.expr("cast(split(param, '/')[0] as int) * 50 div cast(coalesce(try_element_at(split(param, '/'), 2), '1') as int)")
-    return found.select(p.cast("int").alias("p"), "n", "h").select("p", (50 * F.col("h") - F.col("p") * F.col("n")).alias("gain"))
+    return found.select(_percent(), "n", "h").select("p", (50 * F.col("h") - F.col("p") * F.col("n")).alias("gain"))
 
 
 def hull_sweep_join(spark, d):
@@ -205,6 +246,16 @@ def hull_sweep_join(spark, d):
     return mine.sweep_join(mine.hull_corners(_tiny_grid(spark, d)), thetas).select("p", F.col("gain").cast("long").alias("gain"))
 
 
+def hull_lookup(spark, d):
+    thetas = spark.createDataFrame([(k, 50) for k in range(51)], "p int, q int")
+    return mine.lookup(mine.hull_corners(_tiny_grid(spark, d)), thetas).select("p", (50 * F.col("h") - F.col("p") * F.col("n")).alias("gain"))
+
+
+def hull_collected(spark, d):
+    rows = mine.collected(mine.hull_corners(_tiny_grid(spark, d)))
+    return rows.select(F.array_join(F.transform("corners", lambda c: F.concat_ws("/", c["h"].cast("string"), c["n"].cast("string"))), " ").alias("corners"))
+
+
 def hull_refined(spark, d):
     return mine.refined(_tiny_grid(spark, d), "9/40").select("status", "n", "h")
 
@@ -218,19 +269,33 @@ def orthoconvex_gain_qty(spark, d):
 
 
 def orthoconvex_widest(spark, d):
-    return mine.regions(_qty_grid(spark, d)[0], "widest", "orthoconvex", theta="3/5").select("status", "n", "h")
+    return mine.regions(_qty_grid(spark, d)[0], "widest", "orthoconvex", theta="3/5").select("n", "h")
 
 
 def orthoconvex_purest(spark, d):
-    return mine.regions(_qty_grid(spark, d)[0], "purest", "orthoconvex", share="1/10").select("status", "n", "h")
+    return mine.regions(_qty_grid(spark, d)[0], "purest", "orthoconvex", share="1/10").select("n", "h")
+
+
+def xmono_widest_qty(spark, d):
+    return mine.regions(_qty_grid(spark, d)[0], "widest", theta="3/5").select("n", "h")
+
+
+def xmono_purest_qty(spark, d):
+    return mine.regions(_qty_grid(spark, d)[0], "purest", share="1/10").select("n", "h")
+
+
+#: Two shapes apart from each other.
+TWO = "((l_quantity <= 20 and l_extendedprice < 30000) or (l_quantity > 35 and l_extendedprice > 55000)) and l_returnflag <> 'N'"
 
 
 def secondary_top3(spark, d):
-    return mine.top_k(_qty_grid(spark, d)[0], 3, theta="1/2").select("rank", "n", "h")
+    g = _qty_grid(spark, d, objectives={"c": F.expr(TWO)})[0]
+    return mine.top_k(g, 3, theta="1/2").select("rank", _region(), "n", "h")
 
 
 def secondary_zero(spark, d):
-    return mine.top_k(_qty_grid(spark, d)[0], 3, theta="1/2", mode="zero").select("rank", "n", "h")
+    g = _qty_grid(spark, d, objectives={"c": F.expr(TWO)})[0]
+    return mine.top_k(g, 3, theta="1/2", mode="zero").select("rank", "n", "h")
 
 
 def cell_threshold(spark, d):
@@ -255,13 +320,16 @@ def _split(kind, strategy="enumerate"):
 def split_variance(spark, d):
     p = load(spark, d, "part").withColumn("y", F.round(F.col("p_retailprice") * 10))
     g = grid.build_numeric(p, "p_partkey", "p_size", "y", make_cuts(p, ["p_partkey", "p_size"], 10)).select("task", "bx", "by", "n", F.col("sy").cast("long").alias("h"), "syy")
-    return mine.best_splits(g, "variance", "orthoconvex").select("impurity", "n", "h")
+    rows = p.agg(F.count("*").alias("rows"))
+    found = mine.best_splits(g, "variance", "orthoconvex").crossJoin(F.broadcast(rows))
+    return found.select(F.round("impurity", 6).alias("impurity"), F.least(F.col("n"), F.col("rows") - F.col("n")).alias("smaller"))
 
 
 def best_pair(spark, d):
     items = _items(spark, d)
     grids = grid.build_all(items, ATTRS, {"f": F.expr(TRIANGLE)}, make_cuts(items, ATTRS, 8))
-    return mine.best_pair(mine.best_splits(grids, "gini", "xmono")).select("task", F.round("impurity", 9).alias("impurity"), "n")
+    found = mine.best_pair(mine.best_splits(grids, "gini", "xmono"))
+    return found.select("task", F.round("impurity", 9).alias("impurity"), F.least(F.col("n"), F.lit(items.count()) - F.col("n")).alias("smaller"))
 
 
 def measures_columns(spark, d):
@@ -274,7 +342,9 @@ def _tree(**options):
     def query(spark, d):
         items = _items(spark, d)
         cuts = make_cuts(items, ATTRS[:3], 8)
-        return tree.fit(items, ATTRS[:3], F.expr(TRIANGLE), cuts=cuts, max_depth=2, **options).table(spark).select("node", "side", "depth", "n", "h", "leaf")
+        options.setdefault("max_depth", 2)
+        # a split and its complement are as pure as each other: sides are not told apart
+        return tree.fit(items, ATTRS[:3], F.expr(TRIANGLE), cuts=cuts, **options).table(spark).select("depth", "n", F.col("h").cast("long").alias("h"), "leaf")
 
     return query
 
@@ -412,7 +482,8 @@ def side_stats(spark, d):
 
 def spiral_grid(spark, d):
     synth.register(spark)
-    return spark.read.format("spiral").option("n", 20).load()
+    g = spark.read.format("spiral").option("n", 20).load()
+    return g.select("bx", "by", "h", F.col("n").between(400, 800).alias("n_in_bounds"))
 
 
 def sketch_cuts(spark, d):
@@ -426,14 +497,15 @@ NAMED = {
     "xmono_gain": _xmono(), "xmono_gain_monotone": _xmono("monotone"), "xmono_gain_dense": _xmono("dense"), "xmono_gain_low": _xmono(side="lower"),
     "split_entropy": _split("entropy"), "split_gini": _split("gini"), "split_gini_bound": _split("gini", "bound"),
     "tree_nodes": _tree(cls="xmono"), "tree_nodes_orthoconvex": _tree(), "range_tree_nodes": _tree(split="range"), "cut_tree_nodes": _tree(split="cut"),
+    "tree_root_xmono": _tree(cls="xmono", max_depth=1), "tree_root_orthoconvex": _tree(max_depth=1), "xmono_sweep_qty": _sweep_qty("xmono"), "orthoconvex_sweep_qty": _sweep_qty("orthoconvex"),
 }
 
 
 def queries() -> dict:
     plain = (
         rule_stats_bool, rule_stats_range, rule_stats_rect, rule_stats_region, histogram_qty, grid_qty_price, grid_pairs_gsets, grid_pairs_dense, grid_numeric_part,
-        grid_merged, bucket_join, grid_pivot, range_gain, range_gain_quadratic, range_widest, range_purest, rect_gain, rect_gain_kernel, rect_widest, rect_purest, xmono_gain_y,
-        xmono_exact_widest, xmono_exact_purest, hull_vertices, hull_widest, hull_widest_bisect, hull_purest, hull_bracket, hull_sweep, hull_sweep_join, hull_refined, orthoconvex_gain,
+        grid_merged, bucket_join, grid_pivot, range_gain, range_gain_quadratic, range_widest, range_purest, rect_gain, rect_gain_kernel, rect_gain_naive, rect_widest, rect_purest, xmono_gain_y, xmono_smoothed, xmono_binarised, xmono_widest_qty, xmono_purest_qty,
+        xmono_exact_widest, xmono_exact_purest, hull_vertices, hull_widest, hull_widest_bisect, hull_purest, hull_bracket, hull_sweep, hull_sweep_join, hull_lookup, hull_collected, hull_refined, orthoconvex_gain,
         orthoconvex_gain_qty, orthoconvex_widest, orthoconvex_purest, secondary_top3, secondary_zero, cell_threshold, column_union, positive_bound, split_variance, best_pair,
         measures_columns, cut_tree_root, tree_predict_counts, regtree_nodes, boolean_rules, raw_rgb, scaled_rgb, weekly_rollup, customer_profile, credit_balanced, events_windows,
         events_sessions, asof_events, events_after_purchase, events_trailing, weekly_lags, docs_toxic_grid, conv_role_gain, pages_grid, region_semi_join, region_anti_join,
