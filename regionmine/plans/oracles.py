@@ -170,6 +170,75 @@ def small_tree(attrs: list[str], cut: bool) -> str:
     return f"with {out} " + " union all ".join(rows)
 
 
+def small_regression_tree() -> str:
+    """The same for a numeric target: runs of parts' keys or sizes that leave the least variance."""
+    attrs = ("p_partkey", "p_size")
+    out = bucketed("part", {a: a for a in attrs}, 10, "round(p_retailprice * 10) as y") + ", n1 as (select * from b)"
+
+    def picked(k: int) -> str:
+        long = " union all ".join(f"select '{a}' as attr, {a} as x, y from n{k}" for a in attrs)
+        return f""", l{k} as ({long}), g{k} as (select attr, x, count(*) as n, sum(y) as h from l{k} group by 1, 2),
+        t{k} as (select count(*) as tn, sum(y) as th, sum(y * y) as tq from n{k}),
+        r{k} as (select x.attr, x.x as lo, y.x as hi, sum(z.n) as n, sum(z.h) as h from g{k} x join g{k} y on x.attr = y.attr and x.x <= y.x join g{k} z on z.attr = x.attr and z.x between x.x and y.x group by 1, 2, 3),
+        s{k} as (select * from (select r.*, tn, th, tq, (tq - h * h / n - (th - h) * (th - h) / (tn - n)) / tn as m from r{k} r, t{k} where n < tn order by round(m, 9), attr, hi limit 1) where tn >= 50 and tq / tn - (th / tn) * (th / tn) > 1e-12 and tq / tn - (th / tn) * (th / tn) - m > 1e-9)"""
+
+    inside = "case s1.attr " + " ".join(f"when '{a}' then {a}" for a in attrs) + " end between s1.lo and s1.hi"
+    out += picked(1) + f", n2 as (select b.* from b, s1 where {inside}), n3 as (select b.* from b, s1 where not ({inside}))" + picked(2) + picked(3)
+    rows = ["select 0 as depth, tn as n, round(th / tn, 6) as mean, not exists (select 1 from s1) as leaf from t1"]
+    for k in (2, 3):
+        rows += [f"select 1, tn, round(th / tn, 6), not exists (select 1 from s{k}) from t{k} where tn > 0", f"select 2, n, round(h / n, 6), true from s{k}", f"select 2, tn - n, round((th - h) / (tn - n), 6), true from s{k}"]
+    return f"with {out} " + " union all ".join(rows)
+
+
+def row(workload: str, task: str, param: str | None, objective: str, cls: str, gain: str, source: str, calls: str = "1") -> str:
+    """A row of a workload from n and h of a source; task and gain are expressions."""
+    literal = "null" if param is None else f"'{param}'"
+    return f"select '{workload}' as workload, {task} as task, {literal} as param, '{objective}' as objective, '{cls}' as cls, n, cast(h as double) as h, h * 1.0 / nullif(n, 0) as conf, cast({gain} as double) as gain, cast(null as double) as seconds, {calls} as calls from ({source})"
+
+
+def w2() -> str:
+    grid, task = cells("lineitem", "l_quantity", "l_extendedprice", 20, TRIANGLE), "'l_quantity,l_extendedprice=>gold'"
+    found = {"rect": f"with {grid}{rectangles()} select n, h from r order by 2 * h - n desc, n desc limit 1", "xmono": xmono_region(grid, 20), "orthoconvex": orthoconvex_region(grid, 20)}
+    return " union all ".join(row("w2", task, "1/2", "max_gain", cls, "2 * h - n", source) for cls, source in found.items())
+
+
+def w3() -> str:
+    line, task = f"with {BALANCE}{runs('0')}", "'c_acctbal=>building'"
+    widest = lambda p, q: f"select coalesce(max(n), 0) as n, coalesce(arg_max(h, n), 0) as h from ({line} select n, h from r where {q} * h >= {p} * n)"
+    return " union all ".join((
+        row("w3", task, "1/5", "max_gain", "range", "5 * h - n", line + " select n, h from r order by 5 * h - n desc, n desc limit 1"),
+        row("w3", task, "11/50", "widest", "range", "50 * h - 11 * n", widest(11, 50)),
+        row("w3", task, "2/5", "widest", "range", "5 * h - 2 * n", widest(2, 5)),
+        row("w3", task, "200", "purest", "range", "null", line + " select n, h from r where n >= 200 order by h * 1.0 / n desc, n desc limit 1"),
+    ))
+
+
+def w14() -> str:
+    sets = """with x as (select l_orderkey as o, p_type as t from lineitem join part on l_partkey = p_partkey union select l_orderkey, p_brand from lineitem join part on l_partkey = p_partkey),
+    m as (select greatest(1, count(*) // 50) as least from orders), one as (select t, count(*) as n from x group by 1 having n >= (select least from m)), i as (select x.* from x join one using (t)),
+    two as (select a.t as a, b.t as b, count(*) as n from i a join i b on a.o = b.o and a.t < b.t group by 1, 2 having n >= (select least from m)),
+    three as (select a.t as a, b.t as b, c.t as c, count(*) as n from i a join i b on a.o = b.o and a.t < b.t join i c on b.o = c.o and b.t < c.t group by 1, 2, 3 having count(*) >= (select least from m)),
+    r as (select a as lhs, b as target, one.n, two.n as h from two join one on t = a union all select b, a, one.n, two.n from two join one on t = b
+      union all select three.a || '&' || three.b, c, two.n, three.n from three join two on two.a = three.a and two.b = three.b
+      union all select three.a || '&' || c, three.b, two.n, three.n from three join two on two.a = three.a and two.b = c
+      union all select three.b || '&' || c, three.a, two.n, three.n from three join two on two.a = three.b and two.b = c)"""
+    return row("w14", "lhs || '=>' || target", "0.4", "boolean", "rule", "null", sets + " select * from r where h / n >= 0.4", "null")
+
+
+def w16() -> str:
+    docs = "(select n_chars, len(regexp_extract_all(text, '[^ \\t\\n\\r]+')) as n_words, toxic, quality from documents join labels using (doc_id))".replace("\\\\", "\\")
+    pages = "(select length(html) as html_length, (length(html) - length(replace(html, '<a ', ''))) // 3 as links, contains(url, '/en/') as en from pages)"
+    words = "(select len(regexp_extract_all(text, '[^ \\t\\n\\r]+')) as n_words, length(text) > 200 as long from benchmark)".replace("\\\\", "\\")
+    made = [
+        (docs, "n_chars", "n_words", "n_chars,n_words=>toxic", "toxic = 1", 6), (docs, "n_chars", "n_words", "n_chars,n_words=>quality", "quality = 1", 6),
+        ("conversations", "turn", "length(text)", "turn,n_length=>user", "role = 'user'", 8), (pages, "html_length", "links", "html_length,links=>en", "en", 5),
+        ("events", "hour(ts)", "value", "hour,value=>purchase", "event_type = 'purchase'", 8),
+    ]
+    rows = [row("w16", f"'{task}'", "1/2", "max_gain", "xmono", "2 * h - n", xmono_region(cells(source, a, b, n, c), n)) for source, a, b, task, c, n in made]
+    lengths = f"with {bucketed(words, {'bx': 'n_words'}, 6, 'long')} select bx, count(*) as n, count(*) filter (where long) as h from b group by 1"
+    return " union all ".join([*rows, row("w16", "'n_words=>long#' || bx", None, "histogram", "range", "null", lengths, "0")])
+
+
 def secondary(mode: str) -> str:
     """Three regions, each found without the cells of those before."""
     from .queries import TWO
@@ -278,6 +347,13 @@ def oracle_sql() -> dict[str, str]:
         "best_pair": "select task, round(x, 9) as impurity, least(n, rows - n) as smaller from (" + " union all ".join(
             f"select '{a},{b}=>f' as task, * from ({purest_split(cells('lineitem', a, b, 8, TRIANGLE), 8, 'gini', 'xmono')} select * from best)" for i, a in enumerate(ATTRS) for b in ATTRS[i + 1 :]
         ) + ") order by round(x, 9), task limit 1",
+        "regtree_range_nodes": small_regression_tree(), "w2": w2(), "w3": w3(), "w14": w14(), "w16": w16(),
+        "split_variance": swept(
+            bucketed("part", {"bx": "p_partkey", "by_": "p_size"}, 10, "round(p_retailprice * 10) as y") + ", g as (select bx, by_, count(*) as n, sum(y) as h from b group by 1, 2), q as (select sum(y * y) as q from b), "
+            "d as (select x.i as bx, y.i as by_, coalesce(g.n, 0) as n, coalesce(g.h, 0) as h from range(10) x(i), range(10) y(i) left join g on g.bx = x.i and g.by_ = y.i)", 10, 400, "orthoconvex", (1, -1), "h", "9000", "10000"
+        ) + ", u as (select sum(n) as n, sum(h) as h from d) select round((q - s.h * s.h / s.n - (u.h - s.h) * (u.h - s.h) / (u.n - s.n)) / u.n, 6) as impurity, least(s.n, u.n - s.n) as smaller from stamps s, u, q where s.n < u.n order by 1 limit 1",
+        "scaled_rgb": f"with {QTY}, u as (select sum(h) * 1.0 / sum(n) as base from g), c as (select bx, by_, pow(least(h * 1.0 / n / (2 * base), 1.0), 0.7) as red, 0.25 + 0.75 * percent_rank() over (order by n) as light from g, u) select bx, by_ as by, cast(floor(red * light * 255) as int) as r, cast(floor((1 - red) * light * 255) as int) as g, 0 as b from c",
+        "approximation_gap": hull + ", near as (select coalesce(max(k), 0) as n from corner where 4 * t >= k), best as (select max(k) as exact_n from p where 4 * t >= k) select 'c_acctbal,c_nationkey=>c' as task, case when exact_n is null then null else n end as n, exact_n, round(1 - n * 1.0 / exact_n, 6) as gap from near, best",
         "hull_collected": hull + " select string_agg(t || '/' || k, ' ' order by k) as corners from corner",
         "spiral_grid": "with g as (select x.i as bx, y.i as by_, least(x.i, y.i, 19 - x.i, 19 - y.i) as k from range(20) x(i), range(20) y(i)), r as (select *, 19 - 2 * k as s, 400 - (20 - 2 * k) * (20 - 2 * k) as done, bx - k as c, by_ - k as u from g) "
         "select bx, by_ as by, done + 1 + case when c = 0 then u when u = s then s + c when c = s then 2 * s + (s - u) else 3 * s + (s - c) end as h, true as n_in_bounds from r",

@@ -367,6 +367,13 @@ def regtree_nodes(spark, d):
     return tree.fit(p, attrs, "p_retailprice", cuts=make_cuts(p, attrs, 10), numeric=True, max_depth=2).table(spark).select("node", "side", "depth", "n", F.round("mean", 6).alias("mean"), "leaf")
 
 
+def regtree_range_nodes(spark, d):
+    p = load(spark, d, "part").withColumn("y", F.round(F.col("p_retailprice") * 10))
+    attrs = ["p_partkey", "p_size"]
+    t = tree.fit(p, attrs, "y", split="range", cuts=make_cuts(p, attrs, 10), numeric=True, max_depth=2)
+    return t.table(spark).select("depth", "n", F.round("mean", 6).alias("mean"), "leaf")
+
+
 def boolean_rules(spark, d):
     items, part = load(spark, d, "lineitem"), load(spark, d, "part")
     baskets = items.join(F.broadcast(part) if part.count() <= 1_000_000 else part, items["l_partkey"] == part["p_partkey"])
@@ -507,7 +514,7 @@ def queries() -> dict:
         grid_merged, bucket_join, grid_pivot, range_gain, range_gain_quadratic, range_widest, range_purest, rect_gain, rect_gain_kernel, rect_gain_naive, rect_widest, rect_purest, xmono_gain_y, xmono_smoothed, xmono_binarised, xmono_widest_qty, xmono_purest_qty,
         xmono_exact_widest, xmono_exact_purest, hull_vertices, hull_widest, hull_widest_bisect, hull_purest, hull_bracket, hull_sweep, hull_sweep_join, hull_lookup, hull_collected, hull_refined, orthoconvex_gain,
         orthoconvex_gain_qty, orthoconvex_widest, orthoconvex_purest, secondary_top3, secondary_zero, cell_threshold, column_union, positive_bound, split_variance, best_pair,
-        measures_columns, cut_tree_root, tree_predict_counts, regtree_nodes, boolean_rules, raw_rgb, scaled_rgb, weekly_rollup, customer_profile, credit_balanced, events_windows,
+        measures_columns, cut_tree_root, tree_predict_counts, regtree_nodes, regtree_range_nodes, boolean_rules, raw_rgb, scaled_rgb, weekly_rollup, customer_profile, credit_balanced, events_windows,
         events_sessions, asof_events, events_after_purchase, events_trailing, weekly_lags, docs_toxic_grid, conv_role_gain, pages_grid, region_semi_join, region_anti_join,
         set_diff_regions, cube_conf, rollup_conf, side_stats, spiral_grid, sketch_cuts,
     )

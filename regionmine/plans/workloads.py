@@ -268,7 +268,7 @@ def w16(spark, d):
     events = load(spark, d, "events").withColumn("hour", F.hour("ts"))
     items = features.text(load(spark, d, "benchmark"))
     lengths = grid.histogram(items, "n_words", {"long": F.col("n_length") > 200}, make_cuts(items, ["n_words"], 6))
-    out = [lengths.select(F.lit("w16").alias("workload"), F.concat("task", F.lit("#"), "b").alias("task"), F.lit(None).cast("string").alias("param"), F.lit("histogram").alias("objective"), F.lit("range").alias("cls"), "n", F.col("h").cast("double").alias("h"), F.try_divide(F.col("h").cast("double"), F.col("n")).alias("conf"), *[F.lit(None).cast(t).alias(c) for c, t in (("gain", "double"), ("seconds", "double"), ("calls", "int"))])]
+    out = [lengths.select(F.lit("w16").alias("workload"), F.concat("task", F.lit("#"), "b").alias("task"), F.lit(None).cast("string").alias("param"), F.lit("histogram").alias("objective"), F.lit("range").alias("cls"), "n", F.col("h").cast("double").alias("h"), F.try_divide(F.col("h").cast("double"), F.col("n")).alias("conf"), *[F.lit(None).cast("double").alias(c) for c in ("gain", "seconds")], F.lit(0).alias("calls"))]
     for rows, a, b, name, target, n in ((docs, "n_chars", "n_words", "toxic", F.col("toxic") == 1, 6), (docs, "n_chars", "n_words", "quality", F.col("quality") == 1, 6), (talk, "turn", "n_length", "user", F.col("role") == "user", 8), (pages, "html_length", "links", "en", F.col("english"), 5), (events, "hour", "value", "purchase", F.col("event_type") == "purchase", 8)):
         out.append(_named(mine.regions(grid.build(rows, a, b, {name: target}, make_cuts(rows, [a, b], n)), "max_gain", "xmono", theta="1/2"), "w16"))
     return _union(out)
