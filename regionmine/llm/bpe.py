@@ -14,7 +14,8 @@ from __future__ import annotations
 
 import base64
 import hashlib
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
+from functools import cache
 from itertools import compress
 
 import numpy as np
@@ -194,24 +195,17 @@ class Codec:
         return b"".join(map(self.tokens.__getitem__, ids.tolist() if isinstance(ids, np.ndarray) else ids))
 
 
-def codec_maker(path: str, pattern: str) -> Callable[[], Codec]:
-    """Loads the rank file once per Python worker; every executor must have the file."""
-    held: list[Codec] = []
-
-    def make() -> Codec:
-        if not held:
-            held.append(Codec(load_ranks(path), pattern))
-        return held[0]
-
-    return make
+@cache
+def held_codec(path: str, pattern: str) -> Codec:
+    """The codec of this Python worker, which later tasks use again with what it remembers; every
+    executor must have the rank file."""
+    return Codec(load_ranks(path), pattern)
 
 
 def encode(docs: DataFrame, path: str, pattern: str) -> DataFrame:
     """doc_id, ids array<int>: the ids of every whole text (null: empty, an empty array)."""
-    codec = codec_maker(path, pattern)
-
     def make():
-        c = codec()
+        c = held_codec(path, pattern)
         return lambda rows: {"doc_id": rows["doc_id"], "ids": list(c.encode(rows["text"]))}
 
     return common.arrow_map(common.text_of(docs), make, "doc_id long, ids array<int>")
@@ -219,10 +213,8 @@ def encode(docs: DataFrame, path: str, pattern: str) -> DataFrame:
 
 def decode(encoded: DataFrame, path: str, pattern: str) -> DataFrame:
     """doc_id, bytes binary: the bytes that the ids stand for (null ids: null)."""
-    codec = codec_maker(path, pattern)
-
     def make():
-        c = codec()
+        c = held_codec(path, pattern)
         return lambda rows: {"doc_id": rows["doc_id"], "bytes": [None if x is None else c.decode(x) for x in rows["ids"]]}
 
     return common.arrow_map(encoded.select("doc_id", "ids"), make, "doc_id long, bytes binary")
@@ -232,10 +224,8 @@ def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256: encodes, then decodes the ids, in one pass
     over each text, so that ids need not cross to the JVM and back. Repeated rows, nulls and
     empty texts keep their rows; an empty table gives an empty result."""
-    codec = codec_maker(path, pattern)
-
     def make():
-        c = codec()
+        c = held_codec(path, pattern)
 
         def work(rows):
             out = {"doc_id": rows["doc_id"], "n_tokens": [], "ids_sha256": [], "decoded_sha256": []}

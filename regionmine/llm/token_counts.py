@@ -19,8 +19,8 @@ independent compositions; a chunk is only run again for an entry state that its
 from __future__ import annotations
 
 import json
-from collections.abc import Callable, Iterator
-from itertools import compress
+from collections.abc import Iterator
+from functools import cache
 
 import regex
 from pyspark.sql import DataFrame
@@ -241,24 +241,17 @@ class Counter:
             yield sum(counts)
 
 
-def counter_maker(path: str, pattern: str) -> Callable[[], Counter]:
-    held: list[Counter] = []
-
-    def make() -> Counter:
-        if not held:
-            held.append(Counter(path, pattern))
-        return held[0]
-
-    return make
+@cache
+def held_counter(path: str, pattern: str) -> Counter:
+    """The counter of this Python worker, which later tasks use again with what it remembers."""
+    return Counter(path, pattern)
 
 
 def count_tokens(docs: DataFrame, path: str, pattern: str, limit: int = 512) -> DataFrame:
     """doc_id, n_bytes, n_tokens, over_limit for every whole text (null: empty, no tokens).
     Repeated rows stay; an empty table gives an empty result."""
-    counter = counter_maker(path, pattern)
-
     def make():
-        c = counter()
+        c = held_counter(path, pattern)
         return lambda rows: {"doc_id": rows["doc_id"], "n_bytes": [len(t.encode()) for t in rows["text"]], "n_tokens": list(c.count(rows["text"]))}
 
     counted = common.arrow_map(common.text_of(docs), make, "doc_id long, n_bytes long, n_tokens long")

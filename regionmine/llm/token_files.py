@@ -22,7 +22,8 @@ from __future__ import annotations
 
 import os
 import struct
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
+from functools import cache
 from itertools import islice
 
 import numpy as np
@@ -192,16 +193,10 @@ class LibraryEncoder:
         return list(map(solved.__getitem__, units))
 
 
-def library_encoder(path: str, pattern: str) -> Callable[[], common.Units]:
-    """The encoder, once per Python worker."""
-    held: list[LibraryEncoder] = []
-
-    def make() -> common.Units:
-        if not held:
-            held.append(LibraryEncoder(path, pattern))
-        return held[0].units
-
-    return make
+@cache
+def held_encoder(path: str, pattern: str) -> LibraryEncoder:
+    """The encoder of this Python worker, which later tasks use again with what it remembers."""
+    return LibraryEncoder(path, pattern)
 
 
 def write(docs: DataFrame, folder: str, path: str, pattern: str, end_id: int = 2, files: int | None = None) -> None:
@@ -209,14 +204,12 @@ def write(docs: DataFrame, folder: str, path: str, pattern: str, end_id: int = 2
     doc_id order, rows without a doc_id first. The texts are dealt by ranges of doc_id, so a file is one range; a rerun task
     writes the same file again."""
     files = files or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    encoder = library_encoder(path, pattern)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with common.collector_off():
             yield from segments(batches)
 
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        units = encoder()
+        units = held_encoder(path, pattern).units
         file, seq, before, end = TaskContext.get().partitionId(), 0, 0, np.array([end_id], "<u4").tobytes()
         for batch in batches:
             for part in common.portions(batch):
