@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.conditions import is_true
+from ..operators import mine
 from ..operators.bucketing import bucket_of
 
 
@@ -42,6 +45,40 @@ def to_grid_table(stream: DataFrame, path: str, checkpoint: str):
     return stream.writeStream.outputMode("append").foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def watch(stream: DataFrame, path: str, checkpoint: str, theta, least: float = 0.5, cls: str = "xmono"):
+    """Mine every closed window of a stream of grids and raise an alarm where its region is unlike
+    that of the window before: they have under the share ``least`` of their cells in common. Regions and alarms are
+    Parquet tables under ``path``; a repeated batch overwrites its own folders. Windows of a batch
+    are solved by a task each; only the latest region of earlier batches is read back."""
+
+    def put(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        cells = batch.select(F.date_format("start", "yyyy-MM-dd'T'HH:mm:ss").alias("task"), "bx", "by", "n", "h")
+        found = mine.regions(cells, "max_gain", cls, theta=theta).select("task", "intervals", "n", "h")
+        found.write.mode("overwrite").parquet(f"{path}/regions/batch={number}")
+        now = spark.read.parquet(f"{path}/regions/batch={number}").select("task", "intervals")
+        if number:
+            earlier = spark.read.parquet(f"{path}/regions").where(F.col("batch") < number)
+            now = now.unionByName(earlier.orderBy(F.col("task").desc()).limit(1).select("task", "intervals"))
+        before = F.lag("intervals").over(W.orderBy("task"))  # a row a window, and of one batch
+        pairs = now.withColumn("before", before).where(F.col("before").isNotNull())
+
+        def unlike(batches):
+            for pdf in batches:
+                rows = [(t, similarity([tuple(i.values()) for i in a], [tuple(i.values()) for i in b])) for t, a, b in zip(pdf["task"], pdf["intervals"], pdf["before"])]
+                yield pd.DataFrame([r for r in rows if r[1] < least], columns=["task", "similarity"])
+
+        pairs.mapInPandas(unlike, "task string, similarity double").write.mode("overwrite").parquet(f"{path}/alarms/batch={number}")
+
+    return stream.writeStream.outputMode("append").foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def similarity(one: list, other: list) -> float:
+    """Share of the cells of two regions that both have."""
+    a, b = ({(c, r) for c, lo, hi in x for r in range(lo, hi + 1)} for x in (one, other))
+    return len(a & b) / len(a | b) if a | b else 1.0
+
+
 def late_stats(query) -> int:
     """Rows dropped for lateness so far."""
     return sum(int(s.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for s in p["stateOperators"])
@@ -65,7 +102,6 @@ def _seconds(text: str) -> int:
 def decayed_counts(events: DataFrame, ts: str, a: str, b: str, objective: Column, cuts: dict, half_life: str = "1 day") -> DataFrame:
     """The decayed grid kept as state, a cell at a time: on each batch a cell's counts fade to its
     latest event and the new ones are added; emits the cell's state (update mode)."""
-    import pandas as pd
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     life = float(_seconds(half_life))
