@@ -209,7 +209,7 @@ def w3() -> str:
         row("w3", task, "1/5", "max_gain", "range", "5 * h - n", line + " select n, h from r order by 5 * h - n desc, n desc limit 1"),
         row("w3", task, "11/50", "widest", "range", "50 * h - 11 * n", widest(11, 50)),
         row("w3", task, "2/5", "widest", "range", "5 * h - 2 * n", widest(2, 5)),
-        row("w3", task, "200", "purest", "range", "null", line + " select n, h from r where n >= 200 order by h * 1.0 / n desc, n desc limit 1"),
+        row("w3", task, "200", "purest", "range", "null", f"select coalesce(n, 0) as n, coalesce(h, 0) as h from (select 1) left join ({line} select n, h from r where n >= 200 order by h * 1.0 / n desc, n desc limit 1) on true"),
     ))
 
 
@@ -353,7 +353,7 @@ def oracle_sql() -> dict[str, str]:
             "d as (select x.i as bx, y.i as by_, coalesce(g.n, 0) as n, coalesce(g.h, 0) as h from range(10) x(i), range(10) y(i) left join g on g.bx = x.i and g.by_ = y.i)", 10, 400, "orthoconvex", (1, -1), "h", "9000", "10000"
         ) + ", u as (select sum(n) as n, sum(h) as h from d) select round((q - s.h * s.h / s.n - (u.h - s.h) * (u.h - s.h) / (u.n - s.n)) / u.n, 6) as impurity, least(s.n, u.n - s.n) as smaller from stamps s, u, q where s.n < u.n order by 1 limit 1",
         "scaled_rgb": f"with {QTY}, u as (select sum(h) * 1.0 / sum(n) as base from g), c as (select bx, by_, pow(least(h * 1.0 / n / (2 * base), 1.0), 0.7) as red, 0.25 + 0.75 * percent_rank() over (order by n) as light from g, u) select bx, by_ as by, cast(floor(red * light * 255) as int) as r, cast(floor((1 - red) * light * 255) as int) as g, 0 as b from c",
-        "approximation_gap": hull + ", near as (select coalesce(max(k), 0) as n from corner where 4 * t >= k), best as (select max(k) as exact_n from p where 4 * t >= k) select 'c_acctbal,c_nationkey=>c' as task, case when exact_n is null then null else n end as n, exact_n, round(1 - n * 1.0 / exact_n, 6) as gap from near, best",
+        "approximation_gap": hull + ", near as (select max(k) as n from corner where 4 * t >= k), best as (select max(k) as exact_n from p where 4 * t >= k) select 'c_acctbal,c_nationkey=>c' as task, n, exact_n, round(1 - coalesce(n, 0) * 1.0 / exact_n, 6) as gap from near, best",
         "hull_collected": hull + " select string_agg(t || '/' || k, ' ' order by k) as corners from corner",
         "spiral_grid": "with g as (select x.i as bx, y.i as by_, least(x.i, y.i, 19 - x.i, 19 - y.i) as k from range(20) x(i), range(20) y(i)), r as (select *, 19 - 2 * k as s, 400 - (20 - 2 * k) * (20 - 2 * k) as done, bx - k as c, by_ - k as u from g) "
         "select bx, by_ as by, done + 1 + case when c = 0 then u when u = s then s + c when c = s then 2 * s + (s - u) else 3 * s + (s - c) end as h, true as n_in_bounds from r",

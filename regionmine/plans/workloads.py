@@ -302,7 +302,8 @@ def approximation_gap(spark, d):
         return [(task, (exact.widest_undominated(n, h, theta) or (None,))[0])]
 
     best = mine.solve_all(g, solve, "task string, exact_n bigint")
-    return mine.regions(g, "widest", theta=theta).join(best, "task").select("task", "n", "exact_n", F.round(1 - F.col("n") / F.col("exact_n"), 6).alias("gap"))
+    found = mine.regions(g, "widest", theta=theta).withColumn("n", F.when(F.col("status") == "found", F.col("n")))
+    return found.join(best, "task").select("task", "n", "exact_n", F.round(1 - F.coalesce("n", F.lit(0)) / F.col("exact_n"), 6).alias("gap"))
 
 
 def stability_under_sampling(spark, d):

@@ -304,7 +304,7 @@ def test_queries_against_sql(spark, sf):
         con.execute(f"create view {t} as select * from '{sf}/{t}.parquet'")
     sql, q = oracles.oracle_sql(), queries.queries() | workloads.queries()
     assert set(sql) <= set(q)
-    for name in ("rule_stats_rect", "grid_qty_price", "range_gain", "rect_gain", "xmono_gain", "orthoconvex_gain_qty", "hull_vertices", "split_gini", "boolean_rules", "rect_gain_naive", "xmono_smoothed", "secondary_top3", "hull_lookup", "cut_tree_nodes", "range_tree_nodes", "tree_root_xmono", "w2"):
+    for name in ("rule_stats_rect", "grid_qty_price", "range_gain", "rect_gain", "xmono_gain", "orthoconvex_gain_qty", "hull_vertices", "split_gini", "boolean_rules", "rect_gain_naive", "xmono_smoothed", "secondary_top3", "hull_lookup", "cut_tree_nodes", "range_tree_nodes", "tree_root_xmono", "regtree_range_nodes"):
         ref = con.execute(sql[name]).df()
         own = q[name](spark, sf).toPandas()
         key = lambda d: sorted(tuple(round(float(v), 6) if isinstance(v, (int, float, np.number)) else str(v) for v in r) for r in d[sorted(d.columns)].itertuples(index=False))
