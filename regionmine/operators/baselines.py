@@ -19,7 +19,7 @@ def boolean_rules(baskets: DataFrame, key: str, item: str, min_support: int, min
     """
     rows = baskets.select(F.col(key).alias("key"), F.col(item).alias("item")).where("key is not null and item is not null").distinct()
     counts = rows.groupBy("item").agg(F.count("*").alias("n")).where(F.col("n") >= min_support)
-    rows = rows.join(F.broadcast(counts.select("item")), "item", "left_semi")
+    rows = rows.join(counts.select("item"), "item", "left_semi")
     level = rows.select("key", F.array("item").alias("items"))
     frequent = counts.select(F.array("item").alias("items"), "n")
     rules = None

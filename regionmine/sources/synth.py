@@ -52,7 +52,7 @@ def hardness(spark: SparkSession, sizes: list[int]) -> DataFrame:
 
 
 class SpiralSource(DataSource):
-    """spark.read.format("spiral").option("n", N): task, bx, by, n, h; one partition a column."""
+    """spark.read.format("spiral").option("n", N): task, bx, by, n, h; up to eight partitions of columns."""
 
     @classmethod
     def name(cls) -> str:
@@ -70,13 +70,14 @@ class _SpiralReader(DataSourceReader):
         self.size, self.seed = size, seed
 
     def partitions(self):
-        return [InputPartition(c) for c in range(self.size)]
+        parts = min(8, self.size)
+        return [InputPartition((self.size * k // parts, self.size * (k + 1) // parts)) for k in range(parts)]
 
     def read(self, partition):
         n, h = spiral(self.size, self.seed)
-        c = partition.value
-        for r in range(self.size):
-            yield f"spiral{self.size}", c, r, int(n[c, r]), int(h[c, r])
+        for c in range(*partition.value):
+            for r in range(self.size):
+                yield f"spiral{self.size}", c, r, int(n[c, r]), int(h[c, r])
 
 
 def register(spark: SparkSession) -> None:
