@@ -9,7 +9,7 @@ the bit count of an exclusive or.
 The grid: coordinates are dealt to blocks. Points within distance r differ in at most r of the
 blocks, so they agree in all others: for each choice of r blocks to leave out there is a table
 whose cells are the coordinates of the other blocks. More blocks mean more tables and much
-narrower cells; ``choose_blocks`` weighs the rows of the tables against the pairs that meet.
+narrower cells; ``choose_blocks`` takes enough for the number of points.
 
 Equal fingerprints are one node from the start, so exact copies never meet in pairs. Of groups
 only the classes are wanted, so a cell's nodes are first compared with its smallest and its
@@ -127,14 +127,13 @@ def _signed(x: int) -> int:
 
 
 def choose_blocks(n: int, radius: int = RADIUS) -> int:
-    """Blocks of coordinates by the number of points: least sum of the rows of all tables and a
-    twentieth of the pairs that meet by chance (two coordinates agree in 3 of 8 cases)."""
-
-    def cost(blocks: int) -> float:
-        tables, kept = math.comb(blocks, radius), 32 * (blocks - radius) / blocks
-        return tables * (n + n * n / 40 * 0.375**kept)
-
-    return min(range(radius + 1, radius + 7), key=cost)
+    """Blocks of coordinates by the number of points: twice the radius, or as many as leave a point a
+    sixteenth of a chance neighbour in a cell (two coordinates agree in 3 of 8 cases), so that cells
+    of three and more are copies, not chance, and their number grows with the points."""
+    blocks = 2 * radius
+    while blocks < 32 and n * 0.375 ** (32 * (blocks - radius) / blocks) > 1 / 16:
+        blocks += 1
+    return blocks
 
 
 def tables(blocks: int, radius: int = RADIUS) -> list[int]:
@@ -175,7 +174,7 @@ def links(points: DataFrame, radius: int = RADIUS, blocks: int | None = None) ->
 def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None, details: DataFrame | None = None, possible: Callable[[Column, Column], Column] | None = None) -> DataFrame:
     """Links u, v of nodes that join all nodes which near pairs of a cell join.
 
-    ``laid`` has cell, node and mark, what ``near`` compares; ``verify`` keeps the true ones of
+    ``laid`` has cell, node and, if it is not the node, mark: what ``near`` compares. ``verify`` keeps the true ones of
     pairs a, b; ``possible`` compares two ``detail`` structs of the table ``details`` (by node), so that
 pairs which cannot be true are not even made. First every node meets the smallest and the largest of its cells; then only the
     nodes of a cell that are not connected by that meet one another. So a group of copies takes
@@ -183,17 +182,20 @@ pairs which cannot be true are not even made. First every node meets the smalles
     of joins are written tables: a cell with very many nodes can be split between tasks.
     """
     start = common.marker()
-    pivot = lambda f: f(F.struct("node", "mark"))
+    # without a mark the nodes themselves are compared
+    sole = "mark" not in laid.columns
+    shown = ["node"] if sole else ["node", "mark"]
+    pivot = lambda f: f(F.struct(*shown))
     ends = laid.groupBy("cell").agg(pivot(F.min).alias("least"), pivot(F.max).alias("most")).where("least.node < most.node")
     ends = common.written(ends.select(F.col("cell").alias("shared"), "least", "most"), "cells")
-    met = common.written(laid.join(ends, laid["cell"] == ends["shared"]).select("cell", "node", "mark", "least", "most"), "met")
-    star = met.select(F.explode(F.array("least", "most")).alias("p"), "node", "mark").where(F.col("p.node") != F.col("node"))
-    star = star.where(near(F.col("p.mark"), F.col("mark"))).select(F.least("p.node", "node").alias("a"), F.greatest("p.node", "node").alias("b")).distinct()
+    met = common.written(laid.join(ends, laid["cell"] == ends["shared"]).select("cell", *shown, "least", "most"), "met")
+    star = met.select(F.explode(F.array("least", "most")).alias("p"), *shown).where(F.col("p.node") != F.col("node"))
+    star = star.where(near(F.col(f"p.{shown[-1]}"), F.col(shown[-1]))).select(F.least("p.node", "node").alias("a"), F.greatest("p.node", "node").alias("b")).distinct()
     star = common.written(verify(common.written(star, "near")) if verify else star, "links")
     edges = star.select(F.col("a").alias("u"), F.col("b").alias("v"))
     roots = common.written(smallest_reachable(edges), "roots")
-    inner = met.where((F.col("node") != F.col("least.node")) & (F.col("node") != F.col("most.node"))).select("cell", "node", "mark")
-    inner = inner.join(roots.withColumnRenamed("node", "known"), F.col("node") == F.col("known"), "left").select("cell", "node", "mark", F.coalesce("root", "node").alias("root"))
+    inner = met.where((F.col("node") != F.col("least.node")) & (F.col("node") != F.col("most.node"))).select("cell", *shown)
+    inner = inner.join(roots.withColumnRenamed("node", "known"), F.col("node") == F.col("known"), "left").select("cell", *shown, F.coalesce("root", "node").alias("root"))
     inner = common.written(inner, "inner")
     mixed = inner.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
     mixed = common.written(mixed.select(F.col("cell").alias("shared")), "mixed")
@@ -201,7 +203,7 @@ pairs which cannot be true are not even made. First every node meets the smalles
     if details is not None:
         inner = common.written(inner.join(details.select(F.col("node").alias("known"), "detail"), F.col("node") == F.col("known")).drop("known"), "detailed")
     x, y = (inner.select(*[F.col(c).alias(s if c == "node" else f"{c}_{s}") for c in inner.columns]) for s in "ab")
-    unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & near(F.col("mark_a"), F.col("mark_b"))
+    unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & near(*[F.col(s if sole else f"mark_{s}") for s in "ab"])
     if details is not None:
         unlike = unlike & possible(F.col("detail_a"), F.col("detail_b"))
     rest = x.join(y, unlike).select("a", "b").distinct()
@@ -219,7 +221,7 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
     """
     prints = common.written(fingerprints(docs, size), "fingerprints")
     nodes = common.written(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
-    laid = cells(nodes, tables(blocks or choose_blocks(nodes.count(), radius), radius)).withColumn("mark", F.col("node"))
+    laid = cells(nodes, tables(blocks or choose_blocks(nodes.count(), radius), radius))
     roots = common.written(smallest_reachable(connected(laid, _linked(radius))), "roots")
     classed = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root"), "least")
     ids = common.written(classed.groupBy("root").agg(F.min("least").alias("component_id")), "classes")
