@@ -189,8 +189,10 @@ pairs which cannot be true are not even made. First every node meets the smalles
     ends = laid.groupBy("cell").agg(pivot(F.min).alias("least"), pivot(F.max).alias("most")).where("least.node < most.node")
     ends = common.written(ends.select(F.col("cell").alias("shared"), "least", "most"), "cells")
     met = common.written(laid.join(ends, laid["cell"] == ends["shared"]).select("cell", *shown, "least", "most"), "met")
-    star = met.select(F.explode(F.array("least", "most")).alias("p"), *shown).where(F.col("p.node") != F.col("node"))
-    star = star.where(near(F.col(f"p.{shown[-1]}"), F.col(shown[-1]))).select(F.least("p.node", "node").alias("a"), F.greatest("p.node", "node").alias("b")).distinct()
+    # only pairs that are near come out as rows
+    other = lambda p: (p["node"] != F.col("node")) & near(p[shown[-1]], F.col(shown[-1]))
+    star = met.select(F.explode(F.filter(F.array("least", "most"), other)).alias("p"), "node")
+    star = star.select(F.least("p.node", "node").alias("a"), F.greatest("p.node", "node").alias("b")).distinct()
     star = common.written(verify(common.written(star, "near")) if verify else star, "links")
     edges = star.select(F.col("a").alias("u"), F.col("b").alias("v"))
     roots = common.written(smallest_reachable(edges), "roots")
@@ -212,6 +214,11 @@ pairs which cannot be true are not even made. First every node meets the smalles
     return edges.unionByName(rest.select(F.col("a").alias("u"), F.col("b").alias("v")))
 
 
+def _spread(nodes: DataFrame) -> DataFrame:
+    """The nodes dealt anew: each gives many cells, and a small table lies in few files."""
+    return nodes.repartition(int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
 def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHINGLE, blocks: int | None = None) -> DataFrame:
     """doc_id, fp, component_id: one row per document.
 
@@ -221,7 +228,7 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
     """
     prints = common.written(fingerprints(docs, size), "fingerprints")
     nodes = common.written(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
-    laid = cells(nodes, tables(blocks or choose_blocks(nodes.count(), radius), radius))
+    laid = cells(_spread(nodes), tables(blocks or choose_blocks(nodes.count(), radius), radius))
     roots = common.written(smallest_reachable(connected(laid, _linked(radius))), "roots")
     classed = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root"), "least")
     ids = common.written(classed.groupBy("root").agg(F.min("least").alias("component_id")), "classes")
@@ -307,8 +314,8 @@ def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE)
     with probability RECALL, more similar ones with more; copies often meet through others.
     """
     nodes = common.written(rows.groupBy("node").agg(F.first("detail").alias("detail"), F.min("doc_id").alias("first_id")), "nodes")
-    each = [F.xxhash64(F.lit(k), *_bits_of("detail.words", bits)) for k, bits in enumerate(chosen_bits(nodes.count()))]
-    laid = nodes.select("node", F.explode(F.array(*each)).alias("cell"), F.col("detail.words")[0].alias("mark"))
+    each = [F.xxhash64(F.lit(k), *_bits_of("words", bits)) for k, bits in enumerate(chosen_bits(nodes.count()))]
+    laid = _spread(nodes.select("node", "detail.words")).select("node", F.explode(F.array(*each)).alias("cell"), F.col("words")[0].alias("mark"))
 
     def sides(pairs: DataFrame, of: DataFrame, *columns: str) -> DataFrame:
         for s in "ab":
