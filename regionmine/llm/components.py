@@ -14,17 +14,17 @@ def smallest_reachable(edges: DataFrame) -> DataFrame:
     stars); rounds are few, logarithmic in practice. Every round is a written table, so no
     lineage grows and lost executors cost one round. Minima are written before they are joined:
     both sides of a join are then plain tables, and Spark can split the partition of a hub. Nothing
-    of the graph reaches the driver but a count and a checksum a round."""
+    of the graph reaches the driver but a count and a checksum a round; only small minima are broadcast."""
     start = common.marker()
     now = common.written(_down(edges), "edges")
     seen = _signature(now)
     while seen[0]:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = common.written(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")), "minima")
-        large = common.written(_down(both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))), "large")
+        large = common.written(_down(both.where("v > u").join(common.by_shuffle(least), "u").select(F.col("v").alias("u"), F.col("m").alias("v"))), "large")
         # a node's own minimum keeps it attached where all its neighbours are larger
         low = common.written(large.groupBy("u").agg(F.min("v").alias("m")), "minima")
-        small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        small = large.join(common.by_shuffle(low), "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         now = common.written(_down(small.unionByName(low.select("u", F.col("m").alias("v")))), "edges")
         new = _signature(now)
         common.discard(now.sparkSession, start, now)

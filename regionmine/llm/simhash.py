@@ -168,7 +168,7 @@ def links(points: DataFrame, radius: int = RADIUS, blocks: int | None = None) ->
     laid = cells(points, tables(blocks or choose_blocks(points.count(), radius), radius))
     a, b = laid.select(F.col("node").alias("a"), "cell"), laid.select(F.col("node").alias("b"), F.col("cell").alias("other"))
     met = (F.col("cell") == F.col("other")) & (F.col("a") < F.col("b"))
-    return a.join(b, met & _linked(radius)(F.col("a"), F.col("b"))).select("a", "b").distinct()
+    return a.join(common.by_shuffle(b), met & _linked(radius)(F.col("a"), F.col("b"))).select("a", "b").distinct()
 
 
 def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None, details: DataFrame | None = None, possible: Callable[[Column, Column], Column] | None = None) -> DataFrame:
@@ -179,7 +179,8 @@ def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify:
 pairs which cannot be true are not even made. First every node meets the smallest and the largest of its cells; then only the
     nodes of a cell that are not connected by that meet one another. So a group of copies takes
     about two comparisons a node and cell, and no pair of different components is left out. Sides
-    of joins are written tables: a cell with very many nodes can be split between tasks.
+    of joins are written tables and none but small ones are broadcast: a cell with very many nodes can be split between tasks,
+    and the driver holds no large table.
     """
     start = common.marker()
     # without a mark the nodes themselves are compared
@@ -188,7 +189,7 @@ pairs which cannot be true are not even made. First every node meets the smalles
     pivot = lambda f: f(F.struct(*shown))
     ends = laid.groupBy("cell").agg(pivot(F.min).alias("least"), pivot(F.max).alias("most")).where("least.node < most.node")
     ends = common.written(ends.select(F.col("cell").alias("shared"), "least", "most"), "cells")
-    met = common.written(laid.join(ends, laid["cell"] == ends["shared"]).select("cell", *shown, "least", "most"), "met")
+    met = common.written(laid.join(common.by_shuffle(ends), laid["cell"] == ends["shared"]).select("cell", *shown, "least", "most"), "met")
     # only pairs that are near come out as rows
     other = lambda p: (p["node"] != F.col("node")) & near(p[shown[-1]], F.col(shown[-1]))
     star = met.select(F.explode(F.filter(F.array("least", "most"), other)).alias("p"), "node")
@@ -197,18 +198,18 @@ pairs which cannot be true are not even made. First every node meets the smalles
     edges = star.select(F.col("a").alias("u"), F.col("b").alias("v"))
     roots = common.written(smallest_reachable(edges), "roots")
     inner = met.where((F.col("node") != F.col("least.node")) & (F.col("node") != F.col("most.node"))).select("cell", *shown)
-    inner = inner.join(roots.withColumnRenamed("node", "known"), F.col("node") == F.col("known"), "left").select("cell", *shown, F.coalesce("root", "node").alias("root"))
-    inner = common.written(inner, "inner")
+    inner = inner.join(common.by_shuffle(roots.withColumnRenamed("node", "known"), roots), F.col("node") == F.col("known"), "left").select("cell", *shown, F.coalesce("root", "node").alias("root"))
+    source = inner = common.written(inner, "inner")
     mixed = inner.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
     mixed = common.written(mixed.select(F.col("cell").alias("shared")), "mixed")
-    inner = inner.join(mixed, inner["cell"] == mixed["shared"], "left_semi")
+    inner = inner.join(common.by_shuffle(mixed), inner["cell"] == mixed["shared"], "left_semi")
     if details is not None:
-        inner = common.written(inner.join(details.select(F.col("node").alias("known"), "detail"), F.col("node") == F.col("known")).drop("known"), "detailed")
+        inner = common.written(inner.join(common.by_shuffle(details.select(F.col("node").alias("known"), "detail"), details), F.col("node") == F.col("known")).drop("known"), "detailed")
     x, y = (inner.select(*[F.col(c).alias(s if c == "node" else f"{c}_{s}") for c in inner.columns]) for s in "ab")
     unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & near(*[F.col(s if sole else f"mark_{s}") for s in "ab"])
     if details is not None:
         unlike = unlike & possible(F.col("detail_a"), F.col("detail_b"))
-    rest = x.join(y, unlike).select("a", "b").distinct()
+    rest = x.join(common.by_shuffle(y, source), unlike).select("a", "b").distinct()
     rest = common.written(verify(common.written(rest, "near")) if verify else rest, "links")
     common.discard(laid.sparkSession, start, star, rest)
     return edges.unionByName(rest.select(F.col("a").alias("u"), F.col("b").alias("v")))
@@ -230,10 +231,10 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
     nodes = common.written(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "nodes")
     laid = cells(_spread(nodes), tables(blocks or choose_blocks(nodes.count(), radius), radius))
     roots = common.written(smallest_reachable(connected(laid, _linked(radius))), "roots")
-    classed = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root"), "least")
+    classed = nodes.join(common.by_shuffle(roots), nodes["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root"), "least")
     ids = common.written(classed.groupBy("root").agg(F.min("least").alias("component_id")), "classes")
-    classed = common.written(classed.select("fp", "root").join(ids, "root").select(F.col("fp").alias("class_fp"), "component_id"), "components")
-    return prints.join(classed, prints["fp"] == classed["class_fp"]).select("doc_id", "fp", "component_id")
+    classed = common.written(classed.select("fp", "root").join(common.by_shuffle(ids), "root").select(F.col("fp").alias("class_fp"), "component_id"), "components")
+    return prints.join(common.by_shuffle(classed), prints["fp"] == classed["class_fp"]).select("doc_id", "fp", "component_id")
 
 
 def chosen_bits(n: int, words: int = WORDS, recall: float = RECALL) -> list[list[int]]:
@@ -319,14 +320,14 @@ def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE)
 
     def sides(pairs: DataFrame, of: DataFrame, *columns: str) -> DataFrame:
         for s in "ab":
-            pairs = pairs.join(of.select(F.col("node").alias(s), *[F.col(c).alias(f"{c}_{s}") for c in columns]), s)
+            pairs = pairs.join(common.by_shuffle(of.select(F.col("node").alias(s), *[F.col(c).alias(f"{c}_{s}") for c in columns]), of), s)
         return pairs
 
     def verify(pairs: DataFrame) -> DataFrame:
         pairs = common.written(sides(pairs, nodes, "detail").where(possible(F.col("detail_a"), F.col("detail_b"))).select("a", "b"), "candidates")
         used = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-        wanted = common.written(nodes.join(used, "node", "left_semi").select(F.col("first_id").alias("wanted_id")).distinct(), "wanted")
-        found = F.broadcast(wanted) if wanted.count() <= SHIPPED else wanted
+        wanted = common.written(nodes.join(common.by_shuffle(used, pairs), "node", "left_semi").select(F.col("first_id").alias("wanted_id")).distinct(), "wanted")
+        found = F.broadcast(wanted) if wanted.count() <= SHIPPED else common.by_shuffle(wanted)
         sets = common.written(shingle_sets(docs.join(found, docs["doc_id"].cast("long") == wanted["wanted_id"], "left_semi"), size), "sets")
         both = F.size(F.array_intersect("sh_a", "sh_b"))
         return sides(pairs, sets, "n", "sh").where(COMMON * both >= SIZES * (F.col("n_a") + F.col("n_b"))).select("a", "b")
@@ -342,7 +343,7 @@ def keep_one(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
     rows = common.written(similar_rows(known, size), "similar-rows")
     roots = common.written(smallest_reachable(similar_links(known, rows, size)), "roots")
     held = rows.groupBy("node", "doc_id", "k1", "k2").agg(F.count("*").alias("times"))
-    held = held.join(roots.withColumnRenamed("node", "known"), F.col("node") == F.col("known"), "left")
+    held = held.join(common.by_shuffle(roots.withColumnRenamed("node", "known"), roots), F.col("node") == F.col("known"), "left")
     first = F.min(F.struct("doc_id", "k1", "k2", "times")).alias("one")
     kept = held.groupBy(F.coalesce("root", "node").alias("root")).agg(first)
     kept = common.written(kept.select(F.col("one.doc_id").alias("kept_id"), F.col("one.k1").alias("kept_1"), F.col("one.k2").alias("kept_2"), (F.col("one.times") > 1).alias("repeats")), "kept")
@@ -350,7 +351,7 @@ def keep_one(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
 
     def chosen(which: DataFrame) -> DataFrame:
         same = (known["doc_id"].cast("long") == which["kept_id"]) & (k1 == which["kept_1"]) & (k2 == which["kept_2"])
-        return known.join(which, same, "left_semi")
+        return known.join(common.by_shuffle(which, kept), same, "left_semi")
 
     alone = chosen(kept.where("not repeats"))
     # rows that agree in doc_id and text: whichever comes first, other columns and all
