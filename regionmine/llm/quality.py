@@ -214,6 +214,8 @@ def keep_good(docs: DataFrame, model: Model, cut: float = CUT) -> DataFrame:
         import pyarrow as pa
         import pyarrow.compute as pc
 
+        common.begin()
+        common.let_go()
         m = shared.value
         vectors = Vectors(m.context)
         for batch in batches:
