@@ -280,21 +280,23 @@ def w16(spark, d):
 
 
 def w17(spark, d):
-    """The worked examples: stamps of the chord, the bad case for hull search, the two splits."""
-    rows = []
-    stamps = {"left": (150, 95), "middle": (200, 100), "right": (350, 170)}
-    rows += [("w17", f"chord:{k}", "3/8", "gain", "range", *s, gain(s, fraction("3/8")) / 8, 0, 0) for k, s in stamps.items()]
-    n = np.full((13, 1), 50)
-    h = np.array([0, 39, 38, 0, 0, 24, 30, 24, 0, 20, 20, 20, 20]).reshape(-1, 1)
-    region, _ = mine.find(n, h, "widest", "range", theta="1/2")
-    rows.append(("w17", "bad:widest", "1/2", "widest", "range", *stamp(n, h, region), 0, 0, 1))
-    s = hull.Searcher(n, h, "range")
-    rows += [("w17", f"bad:corner{k}", "-", "corners", "range", *c.stamp, None, 0, s.calls) for k, c in enumerate(hull.corners(s))]
-    for kind in ("gini", "entropy"):
-        rows.append(("w17", f"credit:{kind}", kind, "split", "orthoconvex", 969, 797, splits.split_impurity((2072, 1036), (969, 797), kind), 0, 0))
-    within = (157 * 1118 + 227 * 1489) / 384
-    rows.append(("w17", "market:within", "variance", "split", "orthoconvex", 157, 157 * 391, within, 0, 0))
-    return _rows(spark, rows)
+    """Ranges of balance: the exact widest one beside the hull corners that a search would see, each corner with
+    its gain at 1/5. Splits of customers by balance and nation under two impurities, and of parts by the
+    variance of their price that is left."""
+    c, p = load(spark, d, "customer"), load(spark, d, "part")
+    target = {"building": F.col("c_mktsegment") == "BUILDING"}
+    h = grid.histogram(c, "c_acctbal", target, make_cuts(c, ["c_acctbal"], 13))
+    line = h.select("task", F.col("b").alias("bx"), F.lit(0).alias("by"), "n", "h")
+    out = [_named(mine.regions(line, "widest", "range", theta="1/5"), "w17")]
+    corners = mine.hull_corners(line, "range").select("task", F.concat(F.lit("corner"), "rank").alias("param"), F.lit("corners").alias("objective"), F.lit("range").alias("cls"), "n", "h", (5 * F.col("h") - F.col("n")).alias("gain"), F.lit(1).alias("calls"))
+    out.append(_named(corners, "w17"))
+    attrs, sized = ["c_acctbal", "c_nationkey"], ["p_partkey", "p_size"]
+    plane = grid.build(c, *attrs, target, make_cuts(c, attrs, 8))
+    prices = grid.build_numeric(p, *sized, F.round(F.col("p_retailprice") * 10), make_cuts(p, sized, 10)).select("task", "bx", "by", "n", F.col("sy").cast("long").alias("h"), "syy")
+    for g, kind in ((plane, "gini"), (plane, "entropy"), (prices, "variance")):
+        split = mine.best_splits(g, kind, "orthoconvex")
+        out.append(_named(split.select("task", F.col("kind").alias("param"), F.lit("split").alias("objective"), "cls", "n", "h", F.col("impurity").alias("gain"), "calls"), "w17"))
+    return _union(out)
 
 
 def approximation_gap(spark, d):
