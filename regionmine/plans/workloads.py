@@ -5,12 +5,11 @@ from __future__ import annotations
 
 import time
 
-import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import features, measures
-from ..kernels import exact, hull, splits
+from ..kernels import exact, hull
 from ..kernels.core import fraction, gain, stamp
 from ..operators import baselines, grid, mine, tree
 from ..operators.bucketing import make_cuts
@@ -144,12 +143,14 @@ w10 = _sized("w10", SIDES, [("purest", ("1/2",), ["rect", "xmono"]), ("widest",
 
 
 def w4(spark, d):
-    """The spiral grid: size, tuples and confidence near 1/3."""
-    rows = []
+    """Grids of line items by price and ship date, 5 to 100 a side: tuples, hits and confidence."""
+    items = load(spark, d, "lineitem").withColumn("ship_day", F.datediff("l_shipdate", F.lit("1995-01-01")))
+    attrs, out = ["l_extendedprice", "ship_day"], []
     for size in (5, 20, 50, 100):
-        n, h = synth.spiral(size)
-        rows.append(("w4", f"spiral{size}", size, "all", "grid", n.sum(), h.sum(), None, 0, 0))
-    return _rows(spark, rows)
+        g = grid.build(items, *attrs, {"dear": F.expr("l_extendedprice > 2000 * l_quantity")}, make_cuts(items, attrs, size))
+        sums = g.groupBy("task").agg(F.sum("n").alias("n"), F.sum("h").alias("h"))
+        out.append(_named(sums.select(F.concat("task", F.lit(f"#{size}")).alias("task"), F.lit(str(size)).alias("param"), F.lit("all").alias("objective"), F.lit("grid").alias("cls"), "n", "h", F.lit(None).alias("gain"), F.lit(0).alias("calls")), "w4"))
+    return _union(out)
 
 
 def w7(spark, d):
