@@ -16,9 +16,10 @@ only the classes are wanted, so a cell's nodes are first compared with its small
 largest; only members that this has not brought together meet one another (``connected``).
 
 ``keep_one`` removes near copies of 0.8 Jaccard similarity over five-word shingles. Such pairs
-lie 10 of 64 bits apart, too far for a complete search in 64 bits; there the fingerprint has
-four words of 64 bits, the cells are the bits of one-bit segments chosen at random for each of
-many tables, and links are verified exactly on the shingles (see ``similar_links``).
+lie 10 of 64 bits apart, too far for a complete search in 64 bits. There the fingerprint has four
+words of 64 bits, so the point has 128 bit counts; a table's cells are the counts of segments
+chosen at random, of many tables, and pairs of a cell pass the Manhattan and the Hamming distance
+as above. Links are then verified exactly on the shingles (see ``similar_links``).
 
 Null text counts as empty; texts without words have fingerprint zero and link like others.
 """
@@ -27,6 +28,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
@@ -47,8 +49,12 @@ COMMON, SIZES = 9, 4
 #: Words of its fingerprint, share of bits by which a pair of similarity 0.8 differs on average
 #: (the angle whose cosine is 8/9, over pi), and the share of such pairs that must share a cell.
 WORDS, APART, RECALL = 4, math.acos(8 / 9) / math.pi, 0.98
-#: Longs of the sketch of a set.
-SKETCH = 16
+#: Chance neighbours of a point in a cell, about, by which the segments of a table are counted.
+NEIGHBOURS = 12
+#: Tables of the first round; rounds of those that follow, at most; cells a round, unless these are too few.
+FIRST, ROUNDS, CELLS = 8, 4, 8_000_000
+#: Longs of the sketch of a set, and of the one that goes with every cell.
+SKETCH, FOLDED = 16, 4
 #: Bits that a similar pair differs by in one word and in all words, at most: means plus 3.5
 #: standard deviations; of unlike pairs one in some hundreds passes the first, none the second.
 WORD_RADIUS = round(64 * APART + 3.5 * math.sqrt(64 * APART * (1 - APART)))
@@ -116,8 +122,11 @@ HALF = 0x5555555555555555
 
 def unary_counts(fp: str = "fp") -> Column:
     """The point of a fingerprint: 32 two-bit counts in unary, packed in one long."""
-    x, half = F.col(fp), F.lit(HALF)
-    high = F.shiftrightunsigned(x, 1)
+    return _unary(F.col(fp))
+
+
+def _unary(x: Column) -> Column:
+    high, half = F.shiftrightunsigned(x, 1), F.lit(HALF)
     some, both = x.bitwiseOR(high).bitwiseAND(half), x.bitwiseAND(high).bitwiseAND(half)
     return some.bitwiseOR(F.shiftleft(both, 1))
 
@@ -153,11 +162,7 @@ def _linked(radius: int) -> Callable[[Column, Column], Column]:
     """Whether two fingerprints link: the embedding's lower bound, then the exact distance."""
 
     def near(a: Column, b: Column) -> Column:
-        def point(x: Column) -> Column:
-            high, half = F.shiftrightunsigned(x, 1), F.lit(HALF)
-            return x.bitwiseOR(high).bitwiseAND(half).bitwiseOR(F.shiftleft(x.bitwiseAND(high).bitwiseAND(half), 1))
-
-        return (F.bit_count(point(a).bitwiseXOR(point(b))) <= radius) & (F.bit_count(a.bitwiseXOR(b)) <= radius)
+        return (F.bit_count(_unary(a).bitwiseXOR(_unary(b))) <= radius) & (F.bit_count(a.bitwiseXOR(b)) <= radius)
 
     return near
 
@@ -171,45 +176,61 @@ def links(points: DataFrame, radius: int = RADIUS, blocks: int | None = None) ->
     return a.join(common.by_shuffle(b), met & _linked(radius)(F.col("a"), F.col("b"))).select("a", "b").distinct()
 
 
-def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None, details: DataFrame | None = None, possible: Callable[[Column, Column], Column] | None = None) -> DataFrame:
+def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None, points: DataFrame | None = None, known: DataFrame | None = None) -> DataFrame:
     """Links u, v of nodes that join all nodes which near pairs of a cell join.
 
-    ``laid`` has cell, node and, if it is not the node, mark: what ``near`` compares. ``verify`` keeps the true ones of
-    pairs a, b; ``possible`` compares two ``detail`` structs of the table ``details`` (by node), so that
-pairs which cannot be true are not even made. First every node meets the smallest and the largest of its cells; then only the
-    nodes of a cell that are not connected by that meet one another. So a group of copies takes
+    ``laid`` has cell, node and, if it is not the node, mark: what ``near`` compares; ``points`` is the written table
+    of nodes with their marks. ``verify`` keeps the true ones of
+    pairs a, b. ``known`` has links u, v found before; then ``laid`` has the root that they give each
+    node, and no pair of one root is made. First every node meets the smallest and the largest of its cells; then only the
+    nodes of a cell that are not connected by that meet one another: those of the smallest root, which is that of a large
+    group if there is one, meet the others only. So a group of copies takes
     about two comparisons a node and cell, and no pair of different components is left out. Sides
     of joins are written tables and none but small ones are broadcast: a cell with very many nodes can be split between tasks,
     and the driver holds no large table.
     """
     start = common.marker()
     # without a mark the nodes themselves are compared
-    sole = "mark" not in laid.columns
-    shown = ["node"] if sole else ["node", "mark"]
-    pivot = lambda f: f(F.struct(*shown))
-    ends = laid.groupBy("cell").agg(pivot(F.min).alias("least"), pivot(F.max).alias("most")).where("least.node < most.node")
-    ends = common.written(ends.select(F.col("cell").alias("shared"), "least", "most"), "cells")
-    met = common.written(laid.join(common.by_shuffle(ends), laid["cell"] == ends["shared"]).select("cell", *shown, "least", "most"), "met")
+    sole = points is None
+    shown = [c for c in ("node", "mark", "root") if c in laid.columns]
+    mark = "node" if sole else "mark"
+    by = "node" if known is None else "root"
+    ends = laid.groupBy("cell").agg(F.min("node").alias("least"), F.max("node").alias("most"), F.min(by).alias("low"), F.max(by).alias("high"))
+    ends = common.written(ends.where("low < high").select(F.col("cell").alias("shared"), "least", "most"), "cells")
+    source = ends
+    if sole:
+        ends = ends.withColumns({p: F.struct(F.col(p).alias("node")) for p in ("least", "most")})
+    else:
+        for p in ("least", "most"):
+            other = points.select(F.struct("node", *shown[1:]).alias("point"))
+            ends = common.written(ends.join(common.by_shuffle(other, points), F.col(p) == F.col("point.node")).withColumn(p, F.col("point")).drop("point"), "cells")
+
     # only pairs that are near come out as rows
-    other = lambda p: (p["node"] != F.col("node")) & near(p[shown[-1]], F.col(shown[-1]))
-    star = met.select(F.explode(F.filter(F.array("least", "most"), other)).alias("p"), "node")
-    star = star.select(F.least("p.node", "node").alias("a"), F.greatest("p.node", "node").alias("b")).distinct()
+    def hit(p: str) -> Column:
+        other = F.col(f"{p}.node") != F.col("node")
+        if known is not None:
+            other = other & (F.col(f"{p}.root") != F.col("root"))
+        return F.when(other & near(F.col(f"{p}.{mark}"), F.col(mark)), F.col(f"{p}.node"))
+
+    inner = (F.col("node") != F.col("least.node")) & (F.col("node") != F.col("most.node"))
+    met = laid.join(common.by_shuffle(ends, source), F.col("cell") == F.col("shared")).select("cell", *shown, hit("least").alias("first"), hit("most").alias("last"), inner.alias("inner"))
+    met = common.written(met.where("inner or first is not null or last is not null"), "met")
+    star = met.select(F.explode(F.array("first", "last")).alias("p"), "node").where("p is not null")
+    star = star.select(F.least("p", "node").alias("a"), F.greatest("p", "node").alias("b")).distinct()
     star = common.written(verify(common.written(star, "near")) if verify else star, "links")
     edges = star.select(F.col("a").alias("u"), F.col("b").alias("v"))
-    roots = common.written(smallest_reachable(edges), "roots")
-    inner = met.where((F.col("node") != F.col("least.node")) & (F.col("node") != F.col("most.node"))).select("cell", *shown)
-    inner = inner.join(common.by_shuffle(roots.withColumnRenamed("node", "known"), roots), F.col("node") == F.col("known"), "left").select("cell", *shown, F.coalesce("root", "node").alias("root"))
-    source = inner = common.written(inner, "inner")
+    roots = common.written(smallest_reachable(edges if known is None else edges.unionByName(known)), "roots")
+    carried = [c for c in shown if c != "root"]
+    inner = met.where("inner").select("cell", *carried)
+    inner = inner.join(common.by_shuffle(roots.withColumnRenamed("node", "known"), roots), F.col("node") == F.col("known"), "left").select("cell", *carried, F.coalesce("root", "node").alias("root"))
+    inner = common.written(inner, "inner")
     mixed = inner.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
-    mixed = common.written(mixed.select(F.col("cell").alias("shared")), "mixed")
-    inner = inner.join(common.by_shuffle(mixed), inner["cell"] == mixed["shared"], "left_semi")
-    if details is not None:
-        inner = common.written(inner.join(common.by_shuffle(details.select(F.col("node").alias("known"), "detail"), details), F.col("node") == F.col("known")).drop("known"), "detailed")
+    mixed = common.written(mixed.select(F.col("cell").alias("shared"), "low"), "mixed")
+    inner = common.written(inner.join(common.by_shuffle(mixed), inner["cell"] == mixed["shared"]).select("cell", *carried, "root", (F.col("root") == F.col("low")).alias("lowest")), "unlike")
     x, y = (inner.select(*[F.col(c).alias(s if c == "node" else f"{c}_{s}") for c in inner.columns]) for s in "ab")
-    unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("a") < F.col("b")) & (F.col("root_a") != F.col("root_b")) & near(*[F.col(s if sole else f"mark_{s}") for s in "ab"])
-    if details is not None:
-        unlike = unlike & possible(F.col("detail_a"), F.col("detail_b"))
-    rest = x.join(common.by_shuffle(y, source), unlike).select("a", "b").distinct()
+    met_once = F.col("lowest_b") | (F.col("a") < F.col("b"))
+    unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("root_a") != F.col("root_b")) & met_once & near(*[F.col(s if sole else f"mark_{s}") for s in "ab"])
+    rest = x.where("not lowest_a").join(common.by_shuffle(y, inner), unlike).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     rest = common.written(verify(common.written(rest, "near")) if verify else rest, "links")
     common.discard(laid.sparkSession, start, star, rest)
     return edges.unionByName(rest.select(F.col("a").alias("u"), F.col("b").alias("v")))
@@ -238,16 +259,45 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
 
 
 def chosen_bits(n: int, words: int = WORDS, recall: float = RECALL) -> list[list[int]]:
-    """One-bit segments of each table of the wide fingerprint: as many bits as tell n points apart,
-    and so many tables that a pair of similarity 0.8 shares a cell with probability ``recall``."""
-    width = max(10, math.ceil(math.log2(max(n, 2))))
-    count = math.ceil(math.log(1 - recall) / math.log(1 - (1 - APART) ** width))
+    """The bits of the segments of each table of the wide point: as many segments as leave NEIGHBOURS of
+    n points in a cell by chance (two random counts agree in 3 of 8 cases), and so many tables that a
+    pair of similarity 0.8 shares a cell with probability ``recall``, even if only segments without
+    any turned bit counted as equal."""
+    width = max(6, round(math.log(max(n / NEIGHBOURS, 2)) / math.log(8 / 3)))
+    count = math.ceil(math.log(1 - recall) / math.log(1 - (1 - APART) ** (2 * width)))
     rng = np.random.default_rng(SEED)
-    return [sorted(rng.choice(64 * words, width, replace=False).tolist()) for _ in range(count)]
+    return [[b for s in sorted(rng.choice(32 * words, width, replace=False).tolist()) for b in (2 * s, 2 * s + 1)] for _ in range(count)]
+
+
+def rounds(tables: list[list[int]], n: int) -> list[list[tuple[int, list[int]]]]:
+    """The tables of n points with their numbers, dealt to rounds: few to begin with, which connect most
+    copies, then equal parts, so that the cells of one part only are held at a time. A small number
+    of cells is one round."""
+    numbered, cells = list(enumerate(tables)), n * len(tables)
+    if cells <= CELLS // 64 or len(tables) <= FIRST:
+        return [numbered]
+    cuts = [0, *np.linspace(FIRST, len(tables), min(ROUNDS, -(-cells // CELLS)) + 1).astype(int).tolist()]
+    return [numbered[a:b] for a, b in zip(cuts, cuts[1:]) if a < b]
+
+
+def similar_points(nodes: DataFrame, roots: DataFrame) -> DataFrame:
+    """node, mark (for ``alike``) and root (the node itself, where ``roots`` has none) of ``nodes`` with detail."""
+    d = F.col("detail")
+    folded = [reduce(Column.bitwiseXOR, [d["sketch"][j] for j in range(k, SKETCH, FOLDED)]).alias(f"s{k}") for k in range(FOLDED)]
+    mark = F.struct(d["n"].alias("n"), *[d["words"][k].alias(f"w{k}") for k in range(WORDS)], *folded).alias("mark")
+    placed = nodes.join(common.by_shuffle(roots.withColumnRenamed("node", "known"), roots), F.col("node") == F.col("known"), "left")
+    return common.written(placed.select("node", mark, F.coalesce("root", "node").alias("root")), "points")
+
+
+def similar_cells(points: DataFrame, tables: list[tuple[int, list[int]]]) -> DataFrame:
+    """cell (of the table and the counts of its segments), node, mark and root of every point and table."""
+    counts = F.array(*[_unary(F.col("mark")[f"w{k}"]) for k in range(WORDS)]).alias("counts")
+    each = [F.xxhash64(F.lit(k), *_bits_of("counts", bits)) for k, bits in tables]
+    return _spread(points.select("*", counts)).select("node", F.explode(F.array(*each)).alias("cell"), "mark", "root")
 
 
 def _bits_of(words: str, bits: list[int]) -> list[Column]:
-    """The words of a fingerprint, masked to the bits."""
+    """The words of a point, masked to the bits."""
     of = {}
     for b in bits:
         of[b // 64] = of.get(b // 64, 0) | 1 << b % 64
@@ -279,12 +329,19 @@ def sketch(hashes: np.ndarray, longs: int = SKETCH) -> np.ndarray:
     return np.packbits(odd.astype(bool), bitorder="little").view(np.int64)
 
 
-def possible(a: Column, b: Column) -> Column:
-    """Whether a pair with details n (size of the set), words and sketch can be similar: sizes and
-    sketches exclude no similar pair, fingerprints next to none."""
-    turned = lambda c, n: sum((F.bit_count(a[c][k].bitwiseXOR(b[c][k])) for k in range(n)), F.lit(0))
+def alike(a: Column, b: Column) -> Column:
+    """Whether a pair with marks n (size of the set), w0, w1, ... (words) and s0, s1, ... (folded sketch) can be
+    similar: sizes and sketches exclude no similar pair; points, whose distance is the lesser one, and
+    fingerprints next to none."""
+    turned = lambda f: sum((F.bit_count(f(a[f"w{k}"]).bitwiseXOR(f(b[f"w{k}"]))) for k in range(WORDS)), F.lit(0))
     sized = (5 * a["n"] >= 4 * b["n"]) & (5 * b["n"] >= 4 * a["n"])
-    return sized & (turned("words", WORDS) <= WIDE_RADIUS) & (9 * turned("sketch", SKETCH) <= a["n"] + b["n"])
+    sketched = 9 * sum((F.bit_count(a[f"s{k}"].bitwiseXOR(b[f"s{k}"])) for k in range(FOLDED)), F.lit(0)) <= a["n"] + b["n"]
+    return _linked(WORD_RADIUS)(a["w0"], b["w0"]) & sized & sketched & (turned(_unary) <= WIDE_RADIUS) & (turned(lambda x: x) <= WIDE_RADIUS)
+
+
+def possible(a: Column, b: Column) -> Column:
+    """Whether sketches leave a pair with details n and sketch possible; they exclude no similar pair."""
+    return 9 * sum((F.bit_count(a["sketch"][k].bitwiseXOR(b["sketch"][k])) for k in range(SKETCH)), F.lit(0)) <= a["n"] + b["n"]
 
 
 def similar_rows(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
@@ -311,12 +368,11 @@ def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE)
     """Links u, v that join the nodes of ``similar_rows`` whose sets of shingles are 0.8 similar.
 
     Candidates share a cell of some table and lie within WORD_RADIUS in the first word and
-    WIDE_RADIUS in all; each is then verified on the shingles. A pair of just 0.8 shares a cell
-    with probability RECALL, more similar ones with more; copies often meet through others.
+    WIDE_RADIUS in all, points and then fingerprints; each is then verified on the shingles. A pair of just 0.8 shares a cell
+    with probability RECALL, more similar ones with more; copies often meet through others. The
+    tables come in rounds: what one has connected is not compared in those that follow.
     """
     nodes = common.written(rows.groupBy("node").agg(F.first("detail").alias("detail"), F.min("doc_id").alias("first_id")), "nodes")
-    each = [F.xxhash64(F.lit(k), *_bits_of("words", bits)) for k, bits in enumerate(chosen_bits(nodes.count()))]
-    laid = _spread(nodes.select("node", "detail.words")).select("node", F.explode(F.array(*each)).alias("cell"), F.col("words")[0].alias("mark"))
 
     def sides(pairs: DataFrame, of: DataFrame, *columns: str) -> DataFrame:
         for s in "ab":
@@ -332,7 +388,14 @@ def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE)
         both = F.size(F.array_intersect("sh_a", "sh_b"))
         return sides(pairs, sets, "n", "sh").where(COMMON * both >= SIZES * (F.col("n_a") + F.col("n_b"))).select("a", "b")
 
-    return connected(laid, lambda a, b: F.bit_count(a.bitwiseXOR(b)) <= WORD_RADIUS, verify, nodes, possible)
+    start, count, known = common.marker(), nodes.count(), common.written(nodes.where("false").select("node", F.col("node").alias("root")), "roots")
+    for tables in rounds(chosen_bits(count), count):
+        links = known.select(F.col("node").alias("u"), F.col("root").alias("v")).where("u <> v")
+        points = similar_points(nodes, known)
+        links = links.unionByName(connected(similar_cells(points, tables), alike, verify, points, links))
+        known = common.written(smallest_reachable(links), "roots")
+        common.discard(nodes.sparkSession, start, known)
+    return known.select(F.col("node").alias("u"), F.col("root").alias("v")).where("u <> v")
 
 
 def keep_one(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
