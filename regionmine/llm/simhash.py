@@ -16,10 +16,14 @@ only the classes are wanted, so a cell's nodes are first compared with its small
 largest; only members that this has not brought together meet one another (``connected``).
 
 ``keep_one`` removes near copies of 0.8 Jaccard similarity over five-word shingles. Such pairs
-lie 10 of 64 bits apart, too far for a complete search in 64 bits. There the fingerprint has four
-words of 64 bits, so the point has 128 bit counts; a table's cells are the counts of segments
-chosen at random, of many tables, and pairs of a cell pass the Manhattan and the Hamming distance
-as above. Links are then verified exactly on the shingles (see ``similar_links``).
+lie 10 of 64 bits apart, too far for a complete search in 64 bits: tables of the whole corpus would
+grow in number with it. There the corpus is first parted by shared shingles: a part holds the texts
+whose least shingle by one of ANCHORS hashes is the same, so a text lies in ANCHORS parts however
+many texts there are, and a pair of similarity 0.8 misses them all in one case of 600. Inside a part
+the range join goes on as above, with a fingerprint of four words of 64 bits, so that the point has
+128 bit counts: pairs pass the Manhattan and then the Hamming distance. A part in which too many
+texts stay apart (a passage that many share) is cut by tables whose cells are the counts of segments
+chosen at random. Links are then verified exactly on the shingles (see ``similar_links``).
 
 Null text counts as empty; texts without words have fingerprint zero and link like others.
 """
@@ -51,8 +55,11 @@ COMMON, SIZES = 9, 4
 WORDS, APART, RECALL = 4, math.acos(8 / 9) / math.pi, 0.98
 #: Chance neighbours of a point in a cell, about, by which the segments of a table are counted.
 NEIGHBOURS = 12
-#: Tables of the first round; rounds of those that follow, at most; cells a round, unless these are too few.
-FIRST, ROUNDS, CELLS = 8, 4, 8_000_000
+#: Hashes of which a set's least are its parts; nodes of a part that stay apart from its lowest class and are
+#: compared one by one, at most; and chance neighbours of a point in a cell where there are more.
+ANCHORS, CROWD, CROWD_NEIGHBOURS = 4, 1024, 256
+#: Rounds of the tables of crowds, at most; cells a round, unless these are too few.
+ROUNDS, CELLS = 4, 8_000_000
 #: Longs of the sketch of a set, and of the one that goes with every cell.
 SKETCH, FOLDED = 16, 4
 #: Bits that a similar pair differs by in one word and in all words, at most: means plus 3.5
@@ -96,15 +103,23 @@ def wide_fingerprint(hashes: np.ndarray, words: int = WORDS) -> list[int]:
     """``words`` SimHashes of 64 bits; all but the first mix the hashes anew."""
     out = []
     for k in range(words):
-        h = hashes
-        if k:
-            h = (h ^ (h >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15 + 2 * k)
-            h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
-            h = h ^ (h >> np.uint64(32))
-        out.append(majority(h))
+        out.append(majority(mixed(hashes, 0x9E3779B97F4A7C15 + 2 * k) if k else hashes))
     return out
 
 
+def mixed(h: np.ndarray, multiplier: int) -> np.ndarray:
+    """The hashes, hashed anew."""
+    h = (h ^ (h >> np.uint64(31))) * np.uint64(multiplier)
+    h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return h ^ (h >> np.uint64(32))
+
+
+def anchors(hashes: np.ndarray) -> list[int]:
+    """The least of a set of hashes by each of ANCHORS hash functions: two sets agree in each with the
+    probability of their similarity. The empty set has zeros."""
+    return [_signed(int(mixed(hashes, 0xD6E8FEB86659FD93 + 2 * k).min())) if len(hashes) else 0 for k in range(ANCHORS)]
+
+
 def fingerprints(docs: DataFrame, size: int = SHINGLE) -> DataFrame:
     """doc_id, fp (the fingerprint as a signed long)."""
 
@@ -176,7 +191,7 @@ def links(points: DataFrame, radius: int = RADIUS, blocks: int | None = None) ->
     return a.join(common.by_shuffle(b), met & _linked(radius)(F.col("a"), F.col("b"))).select("a", "b").distinct()
 
 
-def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None, points: DataFrame | None = None, known: DataFrame | None = None) -> DataFrame:
+def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify: Callable[[DataFrame], DataFrame] | None = None, points: DataFrame | None = None, known: DataFrame | None = None, crowd: int | None = None) -> DataFrame | tuple[DataFrame, DataFrame]:
     """Links u, v of nodes that join all nodes which near pairs of a cell join.
 
     ``laid`` has cell, node and, if it is not the node, mark: what ``near`` compares; ``points`` is the written table
@@ -188,6 +203,10 @@ def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify:
     about two comparisons a node and cell, and no pair of different components is left out. Sides
     of joins are written tables and none but small ones are broadcast: a cell with very many nodes can be split between tasks,
     and the driver holds no large table.
+
+    With ``crowd``, cells of which more than so many nodes stay apart from those of the smallest root are left to the
+    caller: the result is then a pair, the links and the written table of such cells' nodes (crowd, members, node). Their
+    smallest and largest nodes are done.
     """
     start = common.marker()
     # without a mark the nodes themselves are compared
@@ -215,7 +234,7 @@ def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify:
     inner = (F.col("node") != F.col("least.node")) & (F.col("node") != F.col("most.node"))
     met = laid.join(common.by_shuffle(ends, source), F.col("cell") == F.col("shared")).select("cell", *shown, hit("least").alias("first"), hit("most").alias("last"), inner.alias("inner"))
     met = common.written(met.where("inner or first is not null or last is not null"), "met")
-    star = met.select(F.explode(F.array("first", "last")).alias("p"), "node").where("p is not null")
+    star = met.select(F.explode(F.array_compact(F.array("first", "last"))).alias("p"), "node")
     star = star.select(F.least("p", "node").alias("a"), F.greatest("p", "node").alias("b")).distinct()
     star = common.written(verify(common.written(star, "near")) if verify else star, "links")
     edges = star.select(F.col("a").alias("u"), F.col("b").alias("v"))
@@ -227,13 +246,21 @@ def connected(laid: DataFrame, near: Callable[[Column, Column], Column], verify:
     mixed = inner.groupBy("cell").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
     mixed = common.written(mixed.select(F.col("cell").alias("shared"), "low"), "mixed")
     inner = common.written(inner.join(common.by_shuffle(mixed), inner["cell"] == mixed["shared"]).select("cell", *carried, "root", (F.col("root") == F.col("low")).alias("lowest")), "unlike")
+    left = []
+    if crowd is not None:
+        crowds = inner.groupBy(F.col("cell").alias("crowd")).agg(F.count("*").alias("members"), F.count_if(~F.col("lowest")).alias("apart"))
+        crowds = common.written(crowds.where(F.col("apart") > crowd).drop("apart"), "crowds")
+        together = inner["cell"] == crowds["crowd"]
+        left = [common.written(inner.join(common.by_shuffle(crowds), together).select("crowd", "members", "node"), "crowded")]
+        inner = common.written(inner.join(common.by_shuffle(crowds), together, "left_anti"), "unlike")
     x, y = (inner.select(*[F.col(c).alias(s if c == "node" else f"{c}_{s}") for c in inner.columns]) for s in "ab")
     met_once = F.col("lowest_b") | (F.col("a") < F.col("b"))
     unlike = (F.col("cell_a") == F.col("cell_b")) & (F.col("root_a") != F.col("root_b")) & met_once & near(*[F.col(s if sole else f"mark_{s}") for s in "ab"])
     rest = x.where("not lowest_a").join(common.by_shuffle(y, inner), unlike).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     rest = common.written(verify(common.written(rest, "near")) if verify else rest, "links")
-    common.discard(laid.sparkSession, start, star, rest)
-    return edges.unionByName(rest.select(F.col("a").alias("u"), F.col("b").alias("v")))
+    common.discard(laid.sparkSession, start, star, rest, *left)
+    edges = edges.unionByName(rest.select(F.col("a").alias("u"), F.col("b").alias("v")))
+    return (edges, *left) if left else edges
 
 
 def _spread(nodes: DataFrame) -> DataFrame:
@@ -258,41 +285,45 @@ def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, size: int = SHI
     return prints.join(common.by_shuffle(classed), prints["fp"] == classed["class_fp"]).select("doc_id", "fp", "component_id")
 
 
-def chosen_bits(n: int, words: int = WORDS, recall: float = RECALL) -> list[list[int]]:
-    """The bits of the segments of each table of the wide point: as many segments as leave NEIGHBOURS of
+def chosen_bits(n: int, words: int = WORDS, recall: float = RECALL, neighbours: int = NEIGHBOURS, least: int = 6) -> list[list[int]]:
+    """The bits of the segments of each table of the wide point: as many segments, ``least`` at least, as leave ``neighbours`` of
     n points in a cell by chance (two random counts agree in 3 of 8 cases), and so many tables that a
     pair of similarity 0.8 shares a cell with probability ``recall``, even if only segments without
     any turned bit counted as equal."""
-    width = max(6, round(math.log(max(n / NEIGHBOURS, 2)) / math.log(8 / 3)))
+    width = max(least, round(math.log(max(n / neighbours, 2)) / math.log(8 / 3)))
     count = math.ceil(math.log(1 - recall) / math.log(1 - (1 - APART) ** (2 * width)))
     rng = np.random.default_rng(SEED)
     return [[b for s in sorted(rng.choice(32 * words, width, replace=False).tolist()) for b in (2 * s, 2 * s + 1)] for _ in range(count)]
 
 
 def rounds(tables: list[list[int]], n: int) -> list[list[tuple[int, list[int]]]]:
-    """The tables of n points with their numbers, dealt to rounds: few to begin with, which connect most
-    copies, then equal parts, so that the cells of one part only are held at a time. A small number
-    of cells is one round."""
-    numbered, cells = list(enumerate(tables)), n * len(tables)
-    if cells <= CELLS // 64 or len(tables) <= FIRST:
-        return [numbered]
-    cuts = [0, *np.linspace(FIRST, len(tables), min(ROUNDS, -(-cells // CELLS)) + 1).astype(int).tolist()]
+    """The tables of n points with their numbers, dealt to rounds in equal parts, so that the cells of one
+    part only are held at a time."""
+    numbered = list(enumerate(tables))
+    cuts = np.linspace(0, len(tables), min(ROUNDS, max(1, -(-n * len(tables) // CELLS))) + 1).astype(int).tolist()
     return [numbered[a:b] for a, b in zip(cuts, cuts[1:]) if a < b]
 
 
-def similar_points(nodes: DataFrame, roots: DataFrame) -> DataFrame:
-    """node, mark (for ``alike``) and root (the node itself, where ``roots`` has none) of ``nodes`` with detail."""
+def similar_points(nodes: DataFrame, roots: DataFrame, *extra: Column) -> DataFrame:
+    """node, mark (for ``alike``), root (the node itself, where ``roots`` has none) and what else is asked for of ``nodes`` with detail."""
     d = F.col("detail")
     folded = [reduce(Column.bitwiseXOR, [d["sketch"][j] for j in range(k, SKETCH, FOLDED)]).alias(f"s{k}") for k in range(FOLDED)]
     mark = F.struct(d["n"].alias("n"), *[d["words"][k].alias(f"w{k}") for k in range(WORDS)], *folded).alias("mark")
     placed = nodes.join(common.by_shuffle(roots.withColumnRenamed("node", "known"), roots), F.col("node") == F.col("known"), "left")
-    return common.written(placed.select("node", mark, F.coalesce("root", "node").alias("root")), "points")
+    return common.written(placed.select("node", mark, F.coalesce("root", "node").alias("root"), *extra), "points")
+
+
+def anchored(points: DataFrame) -> DataFrame:
+    """cell (a part: place and value of the anchor), node, mark and root of every point and anchor."""
+    each = [F.xxhash64(F.lit(k), F.col("anchors")[k]) for k in range(ANCHORS)]
+    return points.select("node", F.explode(F.array(*each)).alias("cell"), "mark", "root")
 
 
 def similar_cells(points: DataFrame, tables: list[tuple[int, list[int]]]) -> DataFrame:
-    """cell (of the table and the counts of its segments), node, mark and root of every point and table."""
+    """cell (of the table, the counts of its segments and, if there is one, the crowd), node, mark and root of every point and table."""
+    within = [F.col(c) for c in points.columns if c == "crowd"]
     counts = F.array(*[_unary(F.col("mark")[f"w{k}"]) for k in range(WORDS)]).alias("counts")
-    each = [F.xxhash64(F.lit(k), *_bits_of("counts", bits)) for k, bits in tables]
+    each = [F.xxhash64(F.lit(k), *within, *_bits_of("counts", bits)) for k, bits in tables]
     return _spread(points.select("*", counts)).select("node", F.explode(F.array(*each)).alias("cell"), "mark", "root")
 
 
@@ -346,7 +377,7 @@ def possible(a: Column, b: Column) -> Column:
 
 def similar_rows(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
     """doc_id, k1, k2 (hashes of the text), node (of the set of shingles), and detail: n (its size),
-    words (fingerprint), sketch."""
+    words (fingerprint), sketch, anchors."""
     keyed = common.text_of(docs, *common.text_key(F.coalesce(F.col("text"), F.lit(""))))
 
     def make():
@@ -356,21 +387,29 @@ def similar_rows(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
                 h = shingle_hashes(t, size)
                 distinct = np.unique(h)
                 out["node"].append(node_of(distinct))
-                out["detail"].append({"n": len(distinct), "words": [_signed(w) for w in wide_fingerprint(h)], "sketch": sketch(distinct)})
+                out["detail"].append({"n": len(distinct), "words": [_signed(w) for w in wide_fingerprint(h)], "sketch": sketch(distinct), "anchors": anchors(distinct)})
             return out
 
         return work
 
-    return common.arrow_map(keyed, make, "doc_id long, k1 long, k2 long, node long, detail struct<n:long,words:array<long>,sketch:array<long>>")
+    return common.arrow_map(keyed, make, "doc_id long, k1 long, k2 long, node long, detail struct<n:long,words:array<long>,sketch:array<long>,anchors:array<long>>")
+
+
+def crowd_levels(crowded: DataFrame) -> list[tuple[DataFrame, list[list[int]]]]:
+    """The nodes of crowds (crowd, members, node) by the size of the crowd, in steps of eight, with the tables for that size."""
+    level = F.ceil(F.log(F.col("members") / CROWD_NEIGHBOURS) / F.log(F.lit(8.0))).cast("int")
+    found = sorted(r[0] for r in crowded.select(level).distinct().collect())
+    return [(crowded.where(level == k), chosen_bits(CROWD_NEIGHBOURS * 8 ** max(k, 1), neighbours=CROWD_NEIGHBOURS, least=1)) for k in found]
 
 
 def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
     """Links u, v that join the nodes of ``similar_rows`` whose sets of shingles are 0.8 similar.
 
-    Candidates share a cell of some table and lie within WORD_RADIUS in the first word and
-    WIDE_RADIUS in all, points and then fingerprints; each is then verified on the shingles. A pair of just 0.8 shares a cell
-    with probability RECALL, more similar ones with more; copies often meet through others. The
-    tables come in rounds: what one has connected is not compared in those that follow.
+    Candidates share an anchor, so a pair of just 0.8 is found with probability 0.998, more similar ones with more, and lie
+    within WORD_RADIUS in the first word and WIDE_RADIUS in all, points and then fingerprints; each is then verified on
+    the shingles. Copies often meet through others. Where an anchor is shared by a crowd, candidates share the
+    anchor and a cell of some table, with probability 0.8 * RECALL for each anchor. The tables come in rounds: what one
+    has connected is not compared in those that follow.
     """
     nodes = common.written(rows.groupBy("node").agg(F.first("detail").alias("detail"), F.min("doc_id").alias("first_id")), "nodes")
 
@@ -379,22 +418,38 @@ def similar_links(docs: DataFrame, rows: DataFrame, size: int = SIMILAR_SHINGLE)
             pairs = pairs.join(common.by_shuffle(of.select(F.col("node").alias(s), *[F.col(c).alias(f"{c}_{s}") for c in columns]), of), s)
         return pairs
 
+    def of_pairs(pairs: DataFrame, which: DataFrame) -> DataFrame:
+        used = common.written(pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct(), "used")
+        return which.join(common.by_shuffle(used), "node", "left_semi")
+
     def verify(pairs: DataFrame) -> DataFrame:
-        pairs = common.written(sides(pairs, nodes, "detail").where(possible(F.col("detail_a"), F.col("detail_b"))).select("a", "b"), "candidates")
-        used = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-        wanted = common.written(nodes.join(common.by_shuffle(used, pairs), "node", "left_semi").select(F.col("first_id").alias("wanted_id")).distinct(), "wanted")
+        if pairs.isEmpty():
+            return pairs
+        some = common.written(of_pairs(pairs, nodes), "some")
+        pairs = common.written(sides(pairs, some, "detail").where(possible(F.col("detail_a"), F.col("detail_b"))).select("a", "b"), "candidates")
+        if pairs.isEmpty():
+            return pairs
+        wanted = common.written(of_pairs(pairs, some).select(F.col("first_id").alias("wanted_id")).distinct(), "wanted")
         found = F.broadcast(wanted) if wanted.count() <= SHIPPED else common.by_shuffle(wanted)
         sets = common.written(shingle_sets(docs.join(found, docs["doc_id"].cast("long") == wanted["wanted_id"], "left_semi"), size), "sets")
         both = F.size(F.array_intersect("sh_a", "sh_b"))
         return sides(pairs, sets, "n", "sh").where(COMMON * both >= SIZES * (F.col("n_a") + F.col("n_b"))).select("a", "b")
 
-    start, count, known = common.marker(), nodes.count(), common.written(nodes.where("false").select("node", F.col("node").alias("root")), "roots")
-    for tables in rounds(chosen_bits(count), count):
-        links = known.select(F.col("node").alias("u"), F.col("root").alias("v")).where("u <> v")
-        points = similar_points(nodes, known)
-        links = links.unionByName(connected(similar_cells(points, tables), alike, verify, points, links))
-        known = common.written(smallest_reachable(links), "roots")
-        common.discard(nodes.sparkSession, start, known)
+    start, none = common.marker(), nodes.where("false").select("node", F.col("node").alias("root"))
+    points = similar_points(nodes, none, F.col("detail")["anchors"].alias("anchors"))
+    links, crowded = connected(anchored(points), alike, verify, points, none.select(F.col("node").alias("u"), F.col("root").alias("v")), CROWD)
+    known = common.written(smallest_reachable(links), "roots")
+    common.discard(nodes.sparkSession, start, known, crowded)
+    start = common.marker()
+    for members, bits in crowd_levels(crowded):
+        for tables in rounds(bits, members.count()):
+            used = common.written(members.select("node").distinct(), "used")
+            points = similar_points(nodes.join(common.by_shuffle(used), "node", "left_semi"), known)
+            placed = common.written(members.select("crowd", F.col("node").alias("member")).join(common.by_shuffle(points), F.col("member") == F.col("node")).drop("member"), "members")
+            links = known.select(F.col("node").alias("u"), F.col("root").alias("v")).where("u <> v")
+            links = links.unionByName(connected(similar_cells(placed, tables), alike, verify, points, links))
+            known = common.written(smallest_reachable(links), "roots")
+            common.discard(nodes.sparkSession, start, known)
     return known.select(F.col("node").alias("u"), F.col("root").alias("v")).where("u <> v")
 
 
@@ -410,15 +465,16 @@ def keep_one(docs: DataFrame, size: int = SIMILAR_SHINGLE) -> DataFrame:
     first = F.min(F.struct("doc_id", "k1", "k2", "times")).alias("one")
     kept = held.groupBy(F.coalesce("root", "node").alias("root")).agg(first)
     kept = common.written(kept.select(F.col("one.doc_id").alias("kept_id"), F.col("one.k1").alias("kept_1"), F.col("one.k2").alias("kept_2"), (F.col("one.times") > 1).alias("repeats")), "kept")
+    repeats = common.written(kept.where("repeats"), "repeats")
     k1, k2 = common.text_key(F.coalesce(docs["text"], F.lit("")))
 
     def chosen(which: DataFrame) -> DataFrame:
         same = (known["doc_id"].cast("long") == which["kept_id"]) & (k1 == which["kept_1"]) & (k2 == which["kept_2"])
-        return known.join(common.by_shuffle(which, kept), same, "left_semi")
+        return known.join(common.by_shuffle(which, repeats if which is repeats else kept), same, "left_semi")
 
     alone = chosen(kept.where("not repeats"))
     # rows that agree in doc_id and text: whichever comes first, other columns and all
     key = common.unused(docs, "text_key")
-    repeated = chosen(kept.where("repeats")).withColumn(key, F.struct(*common.text_key(F.coalesce(F.col("text"), F.lit(""))))).dropDuplicates(["doc_id", key]).drop(key)
+    repeated = chosen(repeats).withColumn(key, F.struct(*common.text_key(F.coalesce(F.col("text"), F.lit(""))))).dropDuplicates(["doc_id", key]).drop(key)
     return alone.unionByName(repeated).unionByName(docs.where(F.col("doc_id").isNull()))
 

@@ -216,3 +216,36 @@ def test_connected_copies_are_not_compared_again(spark, monkeypatch):
     assert [r["doc_id"] for r in simhash.keep_one(docs).collect()] == [0]
     # two comparisons a node and cell in the first round of eight tables, next to none later
     assert sum(made) < 2 * 8 * 400 and sum(made[2:]) < 400, made
+
+
+def test_cells_of_a_text_do_not_grow_with_the_corpus(spark, monkeypatch):
+    """A text lies in ANCHORS parts and few cells of crowds, not in tables that grow with the number of
+    texts (pipeline)."""
+    rng, laid, connected = random.Random(11), [], simhash.connected
+    texts = [" ".join(f"w{rng.randrange(5000)}" for _ in range(30)) for _ in range(600)]
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts + [t + " end" for t in texts[:50]])], "doc_id long, text string")
+    monkeypatch.setattr(simhash, "connected", lambda cells, *a, **b: laid.append(cells.count()) or connected(cells, *a, **b))
+    assert sorted(r["doc_id"] for r in simhash.keep_one(docs).collect()) == list(range(600))
+    assert sum(laid) <= 4 * 650, laid
+
+
+def test_crowds_that_share_a_passage(spark, monkeypatch):
+    """Many unlike texts share a passage and so a part: near copies among them are found by tables of
+    segments, without all pairs of the part (pipeline)."""
+    rng = random.Random(12)
+    passage = [f"p{i}" for i in range(60)]
+    texts = {i: " ".join(passage + [f"w{rng.randrange(5000)}" for _ in range(60)]) for i in range(150)}
+    texts |= {1000 + i: " ".join(edited(rng, texts[i].split(), 1)) for i in range(0, 150, 5)}
+    crowds, connected = [], simhash.connected
+
+    def seen(cells, *a, **b):
+        out = connected(cells, *a, **b)
+        crowds.extend([out[1].count()] if isinstance(out, tuple) else [])
+        return out
+
+    monkeypatch.setattr(simhash, "connected", seen)
+    monkeypatch.setattr(simhash, "CROWD", 20, raising=False)
+    monkeypatch.setattr(simhash, "CROWD_NEIGHBOURS", 4, raising=False)
+    kept = {r["doc_id"] for r in simhash.keep_one(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert kept == brute_kept(texts) and len(kept) == 150
+    assert crowds and crowds[0] > 100, crowds
