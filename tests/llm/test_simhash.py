@@ -249,3 +249,14 @@ def test_crowds_that_share_a_passage(spark, monkeypatch):
     kept = {r["doc_id"] for r in simhash.keep_one(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
     assert kept == brute_kept(texts) and len(kept) == 150
     assert crowds and crowds[0] > 100, crowds
+
+
+def test_units_encoded_in_runs(monkeypatch):
+    """The pipeline's encoder hands on at most so many new units at once; ids stay the same (pipeline)."""
+    from regionmine.llm import bpe, queries
+
+    texts, sizes, solve = [" ".join(f"w{i * k}x" for i in range(40)) for k in (1, 7)] + ["", " \n a  b"], [], bpe.Codec._solve
+    whole = [x.tolist() for x in bpe.codec_of(queries.RANKS, queries.PATTERN).encode(texts)]
+    monkeypatch.setattr(bpe.Codec, "_solve", lambda self, units: sizes.append(len(units)) or solve(self, units))
+    runs = [x.tolist() for x in bpe.codec_of(queries.RANKS, queries.PATTERN, 9).encode(texts)]
+    assert runs == whole and max(sizes) <= 9
